@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import line_dedup, mixing
+from . import line_dedup, mixing, simhash
 
 QUERIES = {
     "op5_line_dedup": line_dedup.op5_line_dedup,
+    "op8_simhash": simhash.op8_simhash,
     "op10_mixing": mixing.op10_mixing,
 }
 ORACLE_SQL = {"op5_line_dedup": line_dedup.OP5_SQL}
