@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
-from . import line_dedup, mixing, simhash
+from . import line_dedup, mixing, quality, simhash, warc
 
 QUERIES = {
+    "op1_quality": quality.op1_quality,
+    "op3_warc": warc.op3_warc,
     "op5_line_dedup": line_dedup.op5_line_dedup,
     "op8_simhash": simhash.op8_simhash,
     "op10_mixing": mixing.op10_mixing,
 }
-ORACLE_SQL = {"op5_line_dedup": line_dedup.OP5_SQL}
+ORACLE_SQL = {"op3_warc": warc.OP3_SQL, "op5_line_dedup": line_dedup.OP5_SQL}
