@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from . import line_dedup, mixing, quality, simhash, warc
+from . import line_dedup, mixing, pii, quality, simhash, toxicity, warc
 
 QUERIES = {
     "op1_quality": quality.op1_quality,
+    "op2_pii": pii.op2_pii,
     "op3_warc": warc.op3_warc,
     "op5_line_dedup": line_dedup.op5_line_dedup,
     "op8_simhash": simhash.op8_simhash,
+    "op9_toxicity": toxicity.op9_toxicity,
     "op10_mixing": mixing.op10_mixing,
 }
 ORACLE_SQL = {"op3_warc": warc.OP3_SQL, "op5_line_dedup": line_dedup.OP5_SQL}
