@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import line_dedup, mixing, pii, quality, simhash, toxicity, warc
+from . import ctw, line_dedup, mixing, pii, quality, simhash, toxicity, warc
 
 QUERIES = {
     "op1_quality": quality.op1_quality,
     "op2_pii": pii.op2_pii,
     "op3_warc": warc.op3_warc,
     "op5_line_dedup": line_dedup.op5_line_dedup,
+    "op7_ctw": ctw.op7_ctw,
     "op8_simhash": simhash.op8_simhash,
     "op9_toxicity": toxicity.op9_toxicity,
     "op10_mixing": mixing.op10_mixing,
