@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import ctw, line_dedup, mixing, pii, quality, simhash, toxicity, warc
+from . import ctw, line_dedup, mixing, pii, quality, simhash, suffix_dedup, toxicity, warc
 
 QUERIES = {
     "op1_quality": quality.op1_quality,
     "op2_pii": pii.op2_pii,
     "op3_warc": warc.op3_warc,
+    "op4_suffix_dedup": suffix_dedup.op4_suffix_dedup,
     "op5_line_dedup": line_dedup.op5_line_dedup,
     "op7_ctw": ctw.op7_ctw,
     "op8_simhash": simhash.op8_simhash,
