@@ -21,10 +21,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batch, slices, table
+from .common import batch, checked_broadcast, slices, staged, table
 
 #: Entries of the lexicon and of its exceptions, rows for the calibration: bounds of what is broadcast and collected.
 MAX_ENTRIES, MAX_EXCEPTIONS, CALIBRATION_ROWS = 5_000, 2_000, 20_000
+#: Rows of (doc_id, toxic) that may be broadcast to the texts: 24 bytes each.
+BROADCAST_ROWS = 1_000_000
 MIN_DOCS, MIN_LOG_ODDS = 3, 2.5
 PREFIXES = (4, 5, 6)
 SEED = 11
@@ -71,6 +73,7 @@ def units(words: list[str]) -> set[str]:
 def _labelled(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """doc_id, text, toxic of training rows."""
     marks = labels.where("doc_id is not null and toxic is not null").where(F.crc32(F.col("doc_id").cast("string")) % 4 != 2).groupBy(F.col("doc_id").alias("l_doc")).agg(F.max("toxic").alias("toxic"))
+    marks = checked_broadcast(staged(marks, "tox-labels"), BROADCAST_ROWS)
     return docs.select("doc_id", "text").join(marks, F.col("doc_id") == F.col("l_doc")).select("doc_id", "text", "toxic")
 
 
@@ -130,7 +133,7 @@ class Lexicon:
 
 def learn(docs: DataFrame, labels: DataFrame) -> dict:
     """Entries with weights, exceptions and the calibration."""
-    rows = _labelled(docs, labels)
+    rows = staged(_labelled(docs, labels), "tox-training")
     sizes = {r["toxic"] > 0: r["n"] for r in rows.groupBy("toxic").agg(F.count("*").alias("n")).collect()}
     n0, n1 = sizes.get(False, 0), sizes.get(True, 0)
     if not n1:
