@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import ctw, line_dedup, mixing, pii, quality, simhash, suffix_dedup, toxicity, warc
+from . import ctw, decontamination, line_dedup, mixing, pii, quality, simhash, suffix_dedup, toxicity, warc
 
 QUERIES = {
     "op1_quality": quality.op1_quality,
@@ -10,6 +10,7 @@ QUERIES = {
     "op3_warc": warc.op3_warc,
     "op4_suffix_dedup": suffix_dedup.op4_suffix_dedup,
     "op5_line_dedup": line_dedup.op5_line_dedup,
+    "op6_decontamination": decontamination.op6_decontamination,
     "op7_ctw": ctw.op7_ctw,
     "op8_simhash": simhash.op8_simhash,
     "op9_toxicity": toxicity.op9_toxicity,
