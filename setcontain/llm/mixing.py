@@ -27,6 +27,8 @@ BUCKETS = 4096
 KNAPSACK_WORDS = 16_384
 #: Sources whose totals the driver handles at once; far more than any mixture names.
 MAX_SOURCES = 1_000_000
+#: Rows of (doc_id, copies) that may be broadcast to the texts: 24 bytes each.
+BROADCAST_ROWS = 1_000_000
 SEED = 20_240_501
 
 
@@ -142,6 +144,7 @@ def _planned(rows: DataFrame, weights: Sequence[float], max_epochs: int, seed: i
 def mixed_documents(docs: DataFrame, weights: Sequence[float] = (5, 2, 1), max_epochs: int = 3, seed: int = SEED) -> DataFrame:
     """The documents that the mixture takes at least once, with their columns and ``mix_copies``."""
     picked = mix(docs, weights, max_epochs, seed).where("copies > 0").groupBy(F.col("doc_id").alias("mix_doc_id")).agg(F.max("copies").alias("mix_copies"))
+    picked = checked_broadcast(staged(picked, "mix-picked"), BROADCAST_ROWS)
     return docs.join(picked, docs["doc_id"].eqNullSafe(picked["mix_doc_id"])).drop("mix_doc_id")
 
 

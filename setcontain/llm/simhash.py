@@ -238,8 +238,17 @@ def near_duplicate_links(docs: DataFrame, n: int = 5, similarity: float = 0.8, r
     they are verified by the exact Jaccard similarity of their sets of n-word shingles.
     """
     texts = docs.select("doc_id", "text").where("doc_id is not null")
-    digests = texts.groupBy(F.sha2(F.coalesce("text", F.lit("")), 256).alias("digest")).agg(F.min("doc_id").alias("rep"))
-    reps = digests.select("rep")
+    return _verified_links(texts, _text_groups(texts).select(F.col("group_rep").alias("rep")).distinct(), n, similarity, radius)
+
+
+def _text_groups(texts: DataFrame) -> DataFrame:
+    """group_doc, group_rep: for every doc_id the smallest one with an equal text."""
+    digests = staged(texts.select(F.col("doc_id").alias("group_doc"), F.sha2(F.coalesce("text", F.lit("")), 256).alias("digest")), "near-digests")
+    first = digests.groupBy("digest").agg(F.min("group_doc").alias("group_rep"))
+    return staged(digests.join(first, "digest").select("group_doc", "group_rep").distinct(), "near-groups")
+
+
+def _verified_links(texts: DataFrame, reps: DataFrame, n: int, similarity: float, radius: int) -> DataFrame:
     prints = staged(fingerprints(texts, 1, WIDE_LANES, distinct=True), "wide-prints")
     lanes = [f"lane{i}" for i in range(WIDE_LANES)]
     points = staged(prints.join(reps, F.col("fp_doc") == F.col("rep"), "left_semi").select(F.col("fp_doc").alias("rep"), *lanes).dropDuplicates(["rep"]), "wide-points")
@@ -267,15 +276,17 @@ def shingle_sets(docs: DataFrame, n: int) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, set array<long>")
 
 
-def near_duplicate_groups(docs: DataFrame, n: int = 5, similarity: float = 0.8) -> DataFrame:
-    """ng_digest, ng_keeper: for each text digest the smallest doc_id of its group."""
-    verified = near_duplicate_links(docs, n, similarity)
+def near_duplicate_groups(docs: DataFrame, n: int = 5, similarity: float = 0.8, radius: int = 28) -> DataFrame:
+    """doc_id, keeper: for every doc_id the smallest one of its group of equal and near-duplicate texts."""
+    texts = docs.select("doc_id", "text").where("doc_id is not null")
+    groups = _text_groups(texts)
+    verified = _verified_links(texts, groups.select(F.col("group_rep").alias("rep")).distinct(), n, similarity, radius)
     roots = components(verified.select("a", "b"))
-    digests = docs.where("doc_id is not null").groupBy(F.sha2(F.coalesce("text", F.lit("")), 256).alias("ng_digest")).agg(F.min("doc_id").alias("ng_rep"))
-    return digests.join(roots, F.col("ng_rep") == F.col("node"), "left").select("ng_digest", F.coalesce("root", "ng_rep").alias("ng_keeper"))
+    return groups.join(roots, F.col("group_rep") == F.col("node"), "left").select(F.col("group_doc").alias("doc_id"), F.coalesce("root", "group_rep").alias("keeper"))
 
 
 def drop_near_duplicates(docs: DataFrame, n: int = 5, similarity: float = 0.8) -> DataFrame:
     """One document of each near-duplicate group stays, the one with the smallest doc_id; rows without doc_id all stay."""
-    keepers = near_duplicate_groups(docs, n, similarity).select(F.col("ng_keeper").alias("keep")).distinct()
-    return docs.join(keepers, docs["doc_id"] == keepers["keep"], "left_semi").unionByName(docs.where("doc_id is null"))
+    groups = near_duplicate_groups(docs, n, similarity)
+    gone = staged(groups.where("doc_id <> keeper").select(F.col("doc_id").alias("gone_doc")).distinct(), "near-gone")
+    return docs.join(checked_broadcast(gone, BROADCAST_ROWS), docs["doc_id"] == gone["gone_doc"], "left_anti")
