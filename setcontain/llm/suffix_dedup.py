@@ -8,12 +8,13 @@ Sorting all suffixes of a corpus at once would move every byte many times, so th
 bytes belongs to its anchor, the leftmost smallest hash among the `GRAM`-byte grams inside it.  Equal windows have equal
 anchors at equal offsets, so
 
+0. documents whose whole text an earlier one has go at once;
 1. only anchors whose gram occurs more than once can matter (one shuffle of about 2.5 % of the positions);
 2. anchors with equal surroundings (the bytes of all their windows) are one case: the earliest stands for them, the windows of all others go;
-3. where one gram has several surroundings, these are brought together by gram and their suffixes sorted.
+3. where one gram has several surroundings, their windows are brought together by the stretch that a range of windows shares, and their suffixes sorted.
 
-A gram with very many surroundings is split by window offset and leading bytes, never gathered in one task.  Hashes have 64 bits for grams
-and, beside the gram's, 64 for surroundings; strings in step 3 are compared byte by byte.
+A stretch that very many surroundings share is never gathered in one task: its windows are grouped one by one, with map-side partial
+aggregation.  Hashes have 64 bits for grams and, beside the gram's, 64 for surroundings; strings in step 3 are compared byte by byte.
 
 Defined results: null text is empty; texts shorter than the width lose nothing; rows with null doc_id lose nothing and don't count as earlier ones; rows that
 share a doc_id are taken as the same row repeated and lose the same bytes; empty table, no rows; other columns are ignored.
@@ -30,34 +31,43 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batch, bytes_of, slices, small_enough, staged, table
+from .common import batch, bytes_of, checked_broadcast, slices, small_enough, staged, table
 
 WIDTH, GRAM = 100, 24
 #: Window starts that are hashed at once in a long text.
 PIECE = 1 << 18
-#: Bytes of surroundings that are suffix-sorted at once, and surroundings of one gram beyond which it is split.
-CHUNK, HOT_GRAM = 1 << 20, 4_000
+#: Bytes of surroundings that are suffix-sorted at once, and surroundings of one stretch beyond which it is split.
+CHUNK, HOT_KEY = 1 << 20, 4_000
+#: Ranges of window offsets; the windows of a range share a stretch of about width - (width - GRAM) / SIDES bytes.
+SIDES = 4
 #: Anchors or removed runs that may be broadcast to the texts: 40 bytes each.
 BROADCAST_ROWS = 1_000_000
 
 
-def _mixed(a: np.ndarray, b: np.ndarray, level: int) -> np.ndarray:
-    x = a * np.uint64(0x9E3779B97F4A7C15)
-    x ^= b * np.uint64(0xC2B2AE3D27D4EB4F) + np.uint64(level)
-    x ^= x >> np.uint64(29)
-    x *= np.uint64(0xBF58476D1CE4E5B9)
-    x ^= x >> np.uint64(32)
-    return x
+_RNG = np.random.default_rng(20_240_607)
+_BYTE = _RNG.integers(0, 1 << 63, 256, np.int64).astype(np.uint64) << np.uint64(1) | np.uint64(1)
+_BASE = int(_RNG.integers(1 << 61, 1 << 62)) * 8 + 3
+_LEVELS = 19  # PIECE and a window fit into so many bits
 
 
-def gram_hashes(data: np.ndarray) -> np.ndarray:
-    """Hash of the GRAM bytes at each position: 1, 2, 4, 8, 16 bytes by doubling, then 16 + 8."""
-    h = (data.astype(np.uint64) + np.uint64(1)) * np.uint64(0xD6E8FEB86659FD93)
-    parts = {1: h}
-    for k in (1, 2, 4, 8):
-        h = _mixed(h[:-k], h[k:], k)
-        parts[2 * k] = h
-    return _mixed(h[:-8], parts[8][16:], 16)
+def _powers(base: int, n: int) -> np.ndarray:
+    """base^0 .. base^(n-1) modulo 2^64."""
+    out = np.ones(n, np.uint64)
+    k, step = 1, base
+    while k < n:
+        out[k : 2 * k] = out[: min(k, n - k)] * np.uint64(step & (2**64 - 1))
+        k, step = 2 * k, step * step
+    return out
+
+
+_UP = _powers(_BASE, PIECE + 2 * WIDTH)
+_DOWN = _powers(pow(_BASE, -1, 1 << 64), PIECE + 2 * WIDTH)
+
+
+def _finish(x: np.ndarray) -> np.ndarray:
+    x = x ^ (x >> np.uint64(31))
+    x = x * np.uint64(0xBF58476D1CE4E5B9)
+    return x ^ (x >> np.uint64(29))
 
 
 def _window_minima(h: np.ndarray, size: int) -> np.ndarray:
@@ -67,47 +77,51 @@ def _window_minima(h: np.ndarray, size: int) -> np.ndarray:
     return m if k == size else np.minimum(m[: len(m) - (size - k)], m[size - k :])
 
 
-def anchors(text: bytes, width: int = WIDTH) -> list[tuple[np.ndarray, ...]]:
-    """Gram hash, first window start, last window start and anchor position of every anchor, for pieces of the text."""
-    data, size, out = np.frombuffer(text, np.uint8), width - GRAM + 1, []
-    for at in range(0, max(0, len(data) - width + 1), PIECE):
-        h = gram_hashes(data[at : at + PIECE + width - 1])
-        low = _window_minima(h, size)
-        # The leftmost position of each window's minimum: the next position from the start with that value.
-        first = np.flatnonzero(np.r_[True, low[1:] != low[:-1]])
-        last = np.r_[first[1:], len(low)] - 1
-        place = _leftmost(h, low, first, last, size)
-        out.append((low[place[:, 0]], place[:, 0] + at, place[:, 1] + at, place[:, 2] + at))
-    return out
+def anchors(texts: list[bytes], width: int = WIDTH) -> Iterator[tuple[np.ndarray, ...]]:
+    """(text number, gram hash, hash of the surroundings, first window start, last less first, anchor less first) of all anchors.
 
-
-def _leftmost(h: np.ndarray, low: np.ndarray, first: np.ndarray, last: np.ndarray, size: int) -> np.ndarray:
-    """(first start, last start, anchor) rows; a run of windows with one minimum is cut where its leftmost place moves on."""
-    rows = []
-    for s, e in zip(first.tolist(), last.tolist(), strict=True):
-        same = s + np.flatnonzero(h[s : e + size] == low[s])
-        for p in same.tolist():
-            if p >= s:
-                rows.append((s, min(p, e), p))
-                s = p + 1
-                if s > e:
-                    break
-    return np.array(rows, np.int64).reshape(-1, 3)
+    The texts are hashed as one string in pieces; windows that would cross from one text into the next are left out.  Prefix sums of a
+    polynomial give the hash of any stretch of bytes; a gram's place in the piece stands in its hash's lowest
+    bits, so that the least value of a window is its leftmost smallest gram.
+    """
+    lengths = np.array([len(t) for t in texts], np.int64)
+    ends = np.cumsum(lengths)
+    data = np.frombuffer(b"".join(texts), np.uint8)
+    for at in range(0, max(0, len(data) - width + 1), PIECE):
+        part = data[at : at + PIECE + width - 1]
+        n = len(part) - width + 1
+        if n <= 0:
+            break
+        starts = np.arange(at, at + n)
+        which = np.searchsorted(ends, starts, side="right")
+        valid = np.flatnonzero(starts + width <= ends[which])
+        if not len(valid):
+            continue
+        sums = np.zeros(len(part) + 1, np.uint64)
+        np.cumsum(_BYTE[part] * _UP[: len(part)], out=sums[1:])
+        gram = _finish((sums[GRAM:] - sums[:-GRAM]) * _DOWN[: len(part) - GRAM + 1])
+        low = np.uint64((1 << _LEVELS) - 1)
+        place = (_window_minima(gram & ~low | np.arange(len(gram), dtype=np.uint64), width - GRAM + 1) & low).astype(np.int64)[valid]
+        cut = np.flatnonzero(np.r_[True, place[1:] != place[:-1]])
+        first, last, place = valid[cut], valid[np.r_[cut[1:], len(valid)] - 1], place[cut]
+        shape = (last - first) << 8 | (place - first)
+        around = _finish((sums[last + width] - sums[first]) * _DOWN[first] + shape.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+        text = which[first]
+        yield text, gram[place], around, first + at - (ends[text] - lengths[text]), last - first, place - first
 
 
 def anchor_table(docs: DataFrame, width: int = WIDTH) -> DataFrame:
-    """gram, around (hash of the surroundings), doc_id, lo (first window start), span (last less first), ahead (anchor less first)."""
-    schema = pa.schema([("gram", pa.int64()), ("around", pa.int64()), ("doc_id", pa.int64()), ("lo", pa.int32()), ("span", pa.int16()), ("ahead", pa.int16())])
+    """gram, around (hash of the surroundings), doc_id, lo (first window start), shape (last start less first, anchor less first; a byte each)."""
+    schema = pa.schema([("gram", pa.int64()), ("around", pa.int64()), ("doc_id", pa.int64()), ("lo", pa.int32()), ("shape", pa.int32())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches, max_bytes=1 << 20):
-            for doc, text in zip(b.column(0).to_pylist(), bytes_of(b.column(1)), strict=True):
-                for gram, lo, hi, place in anchors(text, width):
-                    around = np.array([xxhash.xxh64_intdigest(text[s : e + width], p - s) for s, e, p in zip(lo.tolist(), hi.tolist(), place.tolist(), strict=True)], np.uint64)
-                    yield batch(schema, pa.array(gram.view(np.int64)), pa.array(around.view(np.int64)), pa.array(np.full(len(lo), doc)), pa.array(lo.astype(np.int32)), pa.array((hi - lo).astype(np.int16)), pa.array((place - lo).astype(np.int16)))
+            ids = b.column(0).to_numpy(zero_copy_only=False)
+            for text, gram, around, lo, span, ahead in anchors(bytes_of(b.column(1)), width):
+                yield batch(schema, pa.array(gram.view(np.int64)), pa.array(around.view(np.int64)), pa.array(ids[text]), pa.array(lo.astype(np.int32)), pa.array((span << 8 | ahead).astype(np.int32)))
 
     rows = docs.where("doc_id is not null").select("doc_id", "text")
-    return rows.mapInArrow(run, "gram long, around long, doc_id long, lo int, span short, ahead short")
+    return rows.mapInArrow(run, "gram long, around long, doc_id long, lo int, shape int")
 
 
 def suffix_order(codes: np.ndarray) -> np.ndarray:
@@ -188,33 +202,81 @@ def _repeats(doc: np.ndarray, lo: np.ndarray, span: np.ndarray, texts: list[byte
     return list(zip(d[cut].tolist(), s[cut].tolist(), (s[ends] + width).tolist(), strict=True))
 
 
+def _sides(text: bytes, lo: int, span: int, ahead: int, width: int) -> Iterator[tuple[int, int, int]]:
+    """(key, first start, last start): the windows of an anchor in `SIDES` ranges of their offset.
+
+    All windows of a range hold the same stretch around the anchor, whose hash is the key: equal windows have
+    equal keys, and a key that occurs once has no equal windows.
+    """
+    step = -(-(width - GRAM + 1) // SIDES)
+    place = lo + ahead
+    for side in range(SIDES):
+        near, far = side * step, side * step + step - 1
+        s, e = max(lo, place - far), min(lo + span, place - near)
+        if s <= e:
+            yield xxhash.xxh64_intdigest(text[place - near : place - far + width], side) >> 1, s, e
+
+
 def _surroundings(docs: DataFrame, reps: DataFrame, width: int) -> DataFrame:
-    """gram, sub, doc_id, lo, span, bytes of the surroundings in ``reps``; those of hot grams window by window."""
-    wanted = reps.groupBy(F.col("doc_id").alias("w_doc")).agg(F.collect_list(F.struct("gram", "lo", "span", "hot")).alias("wanted"))
-    if small_enough(reps, BROADCAST_ROWS):
+    """gram, sub, doc_id, lo, span, bytes of the surroundings in ``reps``, by ranges of the window offset."""
+    wanted = reps.groupBy(F.col("doc_id").alias("w_doc")).agg(F.collect_list(F.struct("gram", "lo", "shape")).alias("wanted"))
+    if small_enough(reps, 2 * BROADCAST_ROWS):
         wanted = F.broadcast(wanted)
     joined = docs.select("doc_id", "text").join(wanted, F.col("doc_id") == F.col("w_doc")).select("doc_id", "text", "wanted")
-    schema = pa.schema([("gram", pa.int64()), ("sub", pa.int64()), ("doc_id", pa.int64()), ("lo", pa.int32()), ("span", pa.int32()), ("bytes", pa.binary())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches, max_bytes=1 << 20):
             out: tuple[list, ...] = ([], [], [], [], [], [])
             for doc, text, want in zip(b.column(0).to_pylist(), bytes_of(b.column(1)), b.column(2).to_pylist(), strict=True):
                 for w in want:
-                    lo, span = w["lo"], w["span"]
+                    lo, span, ahead = w["lo"], w["shape"] >> 8, w["shape"] & 255
                     if lo + span + width > len(text):
                         continue
-                    if w["hot"]:
-                        rows = [(w["gram"], xxhash.xxh64_intdigest(text[s : s + width]) >> 1, doc, s, 0, text[s : s + width]) for s in range(lo, lo + span + 1)]
-                    else:
-                        rows = [(w["gram"], 0, doc, lo, span, text[lo : lo + span + width])]
-                    for row in rows:
-                        for c, x in zip(out, row, strict=True):
+                    for sub, s, e in _sides(text, lo, span, ahead, width):
+                        for c, x in zip(out, (w["gram"], sub, doc, s, e - s, text[s : e + width]), strict=True):
                             c.append(x)
             if out[0]:
-                yield batch(schema, *out)
+                yield batch(_AROUND, *out)
+
+    return joined.mapInArrow(run, _AROUND_SQL)
+
+
+_AROUND = pa.schema([("gram", pa.int64()), ("sub", pa.int64()), ("doc_id", pa.int64()), ("lo", pa.int32()), ("span", pa.int32()), ("bytes", pa.binary())])
+_AROUND_SQL = "gram long, sub long, doc_id long, lo int, span int, bytes binary"
 
-    return joined.mapInArrow(run, "gram long, sub long, doc_id long, lo int, span int, bytes binary")
+
+def _window_rows(around: DataFrame, width: int) -> DataFrame:
+    """The same surroundings window by window, under a hash of the window."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for at in range(0, whole.num_rows, 1000):
+                out: tuple[list, ...] = ([], [], [], [], [], [])
+                for gram, _, doc, lo, span, data in zip(*(c.to_pylist() for c in whole.slice(at, 1000).columns), strict=True):
+                    for k in range(span + 1):
+                        window = data[k : k + width]
+                        for c, x in zip(out, (gram, xxhash.xxh64_intdigest(window, SIDES) >> 1, doc, lo + k, 0, window), strict=True):
+                            c.append(x)
+                yield batch(_AROUND, *out)
+
+    # Equal windows of a very common stretch: the earliest in each task stands for the task, and then for all.
+    rows = around.mapInArrow(run, _AROUND_SQL)
+    return rows.groupBy("gram", "sub", "bytes").agg(F.min(F.struct("doc_id", "lo")).alias("first"), F.count("*").alias("n"))
+
+
+def sorted_repeats(docs: DataFrame, reps: DataFrame, width: int) -> DataFrame:
+    """doc_id, start, stop of windows in ``reps`` that also start earlier."""
+    around = staged(_surroundings(docs, reps, width), "sa-around")
+    keys = staged(around.groupBy(F.col("gram").alias("k_gram"), F.col("sub").alias("k_sub")).agg(F.count("*").alias("k_n")).where("k_n > 1"), "sa-keys")
+    met = lambda few: around.join(checked_broadcast(keys.where(F.col("k_n") <= HOT_KEY if few else F.col("k_n") > HOT_KEY), BROADCAST_ROWS), (F.col("gram") == F.col("k_gram")) & (F.col("sub") == F.col("k_sub"))).select(*around.columns)
+    found = _sorted_repeats(met(True), width)
+    if not keys.where(F.col("k_n") > HOT_KEY).limit(1).count():
+        return found
+    hot = staged(met(False), "sa-hot")
+    heads = _window_rows(hot, width).where("n > 1").select(F.col("gram").alias("h_gram"), F.col("bytes").alias("h_bytes"), "first")
+    each = hot.select("gram", "doc_id", F.explode(F.expr(f"transform(sequence(0, span), k -> struct(lo + k as lo, substring(bytes, k + 1, {width}) as bytes))")).alias("w")).select("gram", "doc_id", "w.lo", "w.bytes")
+    late = each.join(heads, (F.col("gram") == F.col("h_gram")) & (F.col("bytes") == F.col("h_bytes"))).where("doc_id <> first.doc_id or lo <> first.lo")
+    return found.unionByName(late.select("doc_id", F.col("lo").cast("long").alias("start"), (F.col("lo") + width).cast("long").alias("stop")))
 
 
 def _sorted_repeats(around: DataFrame, width: int) -> DataFrame:
@@ -248,21 +310,30 @@ def _sorted_repeats(around: DataFrame, width: int) -> DataFrame:
     return dealt.mapInArrow(run, "doc_id long, start long, stop long")
 
 
+def later_copies(docs: DataFrame, width: int = WIDTH) -> DataFrame:
+    """copy_doc, copy_bytes: documents whose whole text, of at least ``width`` bytes, an earlier document has."""
+    rows = docs.where("doc_id is not null").select("doc_id", F.octet_length("text").cast("long").alias("size"), F.sha2("text", 256).alias("digest")).where(F.col("size") >= width)
+    first = rows.groupBy(F.col("digest").alias("f_digest")).agg(F.min("doc_id").alias("f_doc"), F.count("*").alias("n")).where("n > 1")
+    return rows.join(first, F.col("digest") == F.col("f_digest")).where("doc_id <> f_doc").select(F.col("doc_id").alias("copy_doc"), F.col("size").alias("copy_bytes")).distinct()
+
+
 def removed_runs(docs: DataFrame, width: int = WIDTH) -> DataFrame:
     """doc_id, start, stop: byte runs to remove; runs of one document may overlap or touch."""
+    copies = staged(later_copies(docs, width), "sa-copies")
+    docs = docs.join(checked_broadcast(copies.select("copy_doc"), BROADCAST_ROWS), F.col("doc_id") == F.col("copy_doc"), "left_anti")
     found = staged(anchor_table(docs, width), "sa-anchors")
     shared = found.groupBy(F.col("gram").alias("s_gram")).agg(F.count("*").alias("n")).where("n > 1").select("s_gram")
     alike = staged(found.join(shared, F.col("gram") == F.col("s_gram")).drop("s_gram"), "sa-shared")
     # Equal surroundings: the earliest stands for all; the others' windows all have an earlier equal.
-    cases = staged(alike.groupBy("gram", "around", "span", "ahead").agg(F.min(F.struct("doc_id", "lo")).alias("first"), F.count("*").alias("n")), "sa-cases")
-    several = cases.groupBy(F.col("gram").alias("m_gram")).agg(F.count("*").alias("m")).where("m > 1")
-    reps = cases.join(several, F.col("gram") == F.col("m_gram")).select("gram", "first.doc_id", "first.lo", "span", (F.col("m") > HOT_GRAM).alias("hot"))
-    reps = staged(reps, "sa-reps")
-    heads = cases.where("n > 1").select(F.col("gram").alias("c_gram"), F.col("around").alias("c_around"), F.col("span").alias("c_span"), F.col("ahead").alias("c_ahead"), "first")
-    same = (F.col("gram") == F.col("c_gram")) & (F.col("around") == F.col("c_around")) & (F.col("span") == F.col("c_span")) & (F.col("ahead") == F.col("c_ahead"))
+    cases = staged(alike.groupBy("gram", "around", "shape").agg(F.min(F.struct("doc_id", "lo")).alias("first"), F.count("*").alias("n")), "sa-cases")
+    several = cases.groupBy(F.col("gram").alias("m_gram")).agg(F.count("*").alias("m")).where("m > 1").select("m_gram")
+    reps = staged(cases.join(several, F.col("gram") == F.col("m_gram")).select("gram", "first.doc_id", "first.lo", "shape"), "sa-reps")
+    heads = cases.where("n > 1").select(F.col("gram").alias("c_gram"), F.col("around").alias("c_around"), F.col("shape").alias("c_shape"), "first")
+    same = (F.col("gram") == F.col("c_gram")) & (F.col("around") == F.col("c_around")) & (F.col("shape") == F.col("c_shape"))
     later = alike.join(heads, same).where("doc_id <> first.doc_id or lo <> first.lo")
-    whole = later.select("doc_id", F.col("lo").cast("long").alias("start"), (F.col("lo") + F.col("span") + width).cast("long").alias("stop"))
-    return whole.unionByName(_sorted_repeats(_surroundings(docs, reps, width), width))
+    whole = later.select("doc_id", F.col("lo").cast("long").alias("start"), (F.col("lo") + F.shiftright("shape", 8) + width).cast("long").alias("stop"))
+    copied = copies.select(F.col("copy_doc").alias("doc_id"), F.lit(0).cast("long").alias("start"), F.col("copy_bytes").alias("stop"))
+    return whole.unionByName(sorted_repeats(docs, reps, width)).unionByName(copied)
 
 
 def remove_repeats(docs: DataFrame, width: int = WIDTH) -> DataFrame:
