@@ -83,3 +83,20 @@ def small_enough(df: DataFrame, max_rows: int) -> bool:
 def checked_broadcast(df: DataFrame, max_rows: int) -> DataFrame:
     """``df`` marked for broadcast if it is proven small, else left to a shuffled join that AQE can split."""
     return F.broadcast(df) if small_enough(df, max_rows) else df
+
+
+def hot_split_join(left: DataFrame, right: DataFrame, keys: list[tuple[str, str]], weight: str, total: int) -> DataFrame:
+    """Inner join where few keys may hold much of ``left``: each row of ``right`` knows by ``weight`` how many rows it meets.
+
+    Keys with more than a ten-thousandth of ``left``'s ``total`` rows are fewer than ten thousand whatever the size, so their
+    rows of ``right`` are broadcast and ``left``'s stay where they are; all others meet in a shuffled join without hot keys.
+    """
+    limit = max(1_000, total // 10_000)
+    same = None
+    for a, b in keys:
+        one = F.col(a) == F.col(b)
+        same = one if same is None else same & one
+    hot = F.broadcast(right.where(F.col(weight) > limit))
+    names = [b for _, b in keys]
+    cool = left.join(F.broadcast(right.where(F.col(weight) > limit).select(*names)), same, "left_anti").join(right.where(F.col(weight) <= limit), same)
+    return left.join(hot, same).unionByName(cool)

@@ -31,13 +31,13 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batch, bytes_of, checked_broadcast, slices, small_enough, staged, table
+from .common import batch, bytes_of, checked_broadcast, hot_split_join, slices, small_enough, staged, table
 
 WIDTH, GRAM = 100, 24
 #: Window starts that are hashed at once in a long text.
 PIECE = 1 << 18
 #: Bytes of surroundings that are suffix-sorted at once, and surroundings of one stretch beyond which it is split.
-CHUNK, HOT_KEY = 1 << 20, 4_000
+CHUNK, HOT_KEY = 1 << 19, 4_000
 #: Ranges of window offsets; the windows of a range share a stretch of about width - (width - GRAM) / SIDES bytes.
 SIDES = 4
 #: Anchors or removed runs that may be broadcast to the texts: 40 bytes each.
@@ -312,9 +312,11 @@ def _sorted_repeats(around: DataFrame, width: int) -> DataFrame:
 
 def later_copies(docs: DataFrame, width: int = WIDTH) -> DataFrame:
     """copy_doc, copy_bytes: documents whose whole text, of at least ``width`` bytes, an earlier document has."""
-    rows = docs.where("doc_id is not null").select("doc_id", F.octet_length("text").cast("long").alias("size"), F.sha2("text", 256).alias("digest")).where(F.col("size") >= width)
-    first = rows.groupBy(F.col("digest").alias("f_digest")).agg(F.min("doc_id").alias("f_doc"), F.count("*").alias("n")).where("n > 1")
-    return rows.join(first, F.col("digest") == F.col("f_digest")).where("doc_id <> f_doc").select(F.col("doc_id").alias("copy_doc"), F.col("size").alias("copy_bytes")).distinct()
+    rows = docs.where("doc_id is not null").select("doc_id", F.octet_length("text").cast("long").alias("size"), F.unhex(F.sha2("text", 256)).alias("digest")).where(F.col("size") >= width)
+    rows = staged(rows, "sa-digests")
+    first = rows.groupBy(F.col("digest").alias("f_digest")).agg(F.min("doc_id").alias("f_doc"), F.count("*").alias("f_n")).where("f_n > 1")
+    first = staged(first, "sa-firsts")
+    return hot_split_join(rows, first, [("digest", "f_digest")], "f_n", rows.count()).where("doc_id <> f_doc").select(F.col("doc_id").alias("copy_doc"), F.col("size").alias("copy_bytes")).distinct()
 
 
 def removed_runs(docs: DataFrame, width: int = WIDTH) -> DataFrame:
@@ -322,15 +324,14 @@ def removed_runs(docs: DataFrame, width: int = WIDTH) -> DataFrame:
     copies = staged(later_copies(docs, width), "sa-copies")
     docs = docs.join(checked_broadcast(copies.select("copy_doc"), BROADCAST_ROWS), F.col("doc_id") == F.col("copy_doc"), "left_anti")
     found = staged(anchor_table(docs, width), "sa-anchors")
-    shared = found.groupBy(F.col("gram").alias("s_gram")).agg(F.count("*").alias("n")).where("n > 1").select("s_gram")
-    alike = staged(found.join(shared, F.col("gram") == F.col("s_gram")).drop("s_gram"), "sa-shared")
+    shared = staged(found.groupBy(F.col("gram").alias("s_gram")).agg(F.count("*").alias("s_n")).where("s_n > 1"), "sa-grams")
+    alike = staged(hot_split_join(found, shared, [("gram", "s_gram")], "s_n", found.count()).drop("s_gram", "s_n"), "sa-shared")
     # Equal surroundings: the earliest stands for all; the others' windows all have an earlier equal.
     cases = staged(alike.groupBy("gram", "around", "shape").agg(F.min(F.struct("doc_id", "lo")).alias("first"), F.count("*").alias("n")), "sa-cases")
     several = cases.groupBy(F.col("gram").alias("m_gram")).agg(F.count("*").alias("m")).where("m > 1").select("m_gram")
     reps = staged(cases.join(several, F.col("gram") == F.col("m_gram")).select("gram", "first.doc_id", "first.lo", "shape"), "sa-reps")
-    heads = cases.where("n > 1").select(F.col("gram").alias("c_gram"), F.col("around").alias("c_around"), F.col("shape").alias("c_shape"), "first")
-    same = (F.col("gram") == F.col("c_gram")) & (F.col("around") == F.col("c_around")) & (F.col("shape") == F.col("c_shape"))
-    later = alike.join(heads, same).where("doc_id <> first.doc_id or lo <> first.lo")
+    heads = cases.where("n > 1").select(F.col("gram").alias("c_gram"), F.col("around").alias("c_around"), F.col("shape").alias("c_shape"), "first", F.col("n").alias("c_n"))
+    later = hot_split_join(alike, heads, [("gram", "c_gram"), ("around", "c_around"), ("shape", "c_shape")], "c_n", alike.count()).where("doc_id <> first.doc_id or lo <> first.lo")
     whole = later.select("doc_id", F.col("lo").cast("long").alias("start"), (F.col("lo") + F.shiftright("shape", 8) + width).cast("long").alias("stop"))
     copied = copies.select(F.col("copy_doc").alias("doc_id"), F.lit(0).cast("long").alias("start"), F.col("copy_bytes").alias("stop"))
     return whole.unionByName(sorted_repeats(docs, reps, width)).unionByName(copied)
