@@ -26,7 +26,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batch, bytes_of, checked_broadcast, slices, staged, table
+from .common import batch, bytes_of, checked_broadcast, hot_split_join, slices, staged, table
 from .components import components
 
 SEED = 42
@@ -216,11 +216,11 @@ def links(points: DataFrame, lanes: int, radius: int, every: bool = False) -> Da
 def simhash_components(docs: DataFrame, n: int = 3, radius: int = 3) -> DataFrame:
     """doc_id, fingerprint (16 hexadecimal digits), component_id for every row of ``docs``."""
     prints = staged(fingerprints(docs, n), "fingerprints")
-    points = staged(prints.groupBy("lane0").agg(F.min("fp_doc").alias("rep")), "points")
+    points = staged(prints.groupBy("lane0").agg(F.min("fp_doc").alias("rep"), F.count("*").alias("p_n")), "points")
     roots = components(links(points.where("rep is not null"), 1, radius))
-    named = points.join(roots, F.col("rep") == F.col("node"), "left").select(F.col("lane0").alias("p_lane"), F.coalesce("root", "rep").alias("component_id"))
+    named = staged(points.join(roots, F.col("rep") == F.col("node"), "left").select(F.col("lane0").alias("p_lane"), F.coalesce("root", "rep").alias("component_id"), "p_n"), "named-points")
     hexed = F.lower(F.lpad(F.hex("lane0"), 16, "0"))
-    return prints.join(named, F.col("lane0") == F.col("p_lane")).select(F.col("fp_doc").alias("doc_id"), hexed.alias("fingerprint"), "component_id")
+    return hot_split_join(prints, named, [("lane0", "p_lane")], "p_n", prints.count()).select(F.col("fp_doc").alias("doc_id"), hexed.alias("fingerprint"), "component_id")
 
 
 def op8_simhash(spark, sf_dir: str) -> DataFrame:
@@ -243,9 +243,10 @@ def near_duplicate_links(docs: DataFrame, n: int = 5, similarity: float = 0.8, r
 
 def _text_groups(texts: DataFrame) -> DataFrame:
     """group_doc, group_rep: for every doc_id the smallest one with an equal text."""
-    digests = staged(texts.select(F.col("doc_id").alias("group_doc"), F.sha2(F.coalesce("text", F.lit("")), 256).alias("digest")), "near-digests")
-    first = digests.groupBy("digest").agg(F.min("group_doc").alias("group_rep"))
-    return staged(digests.join(first, "digest").select("group_doc", "group_rep").distinct(), "near-groups")
+    digests = staged(texts.select(F.col("doc_id").alias("group_doc"), F.unhex(F.sha2(F.coalesce("text", F.lit("")), 256)).alias("digest")), "near-digests")
+    first = staged(digests.groupBy(F.col("digest").alias("f_digest")).agg(F.min("group_doc").alias("group_rep"), F.count("*").alias("f_n")), "near-first")
+    met = hot_split_join(digests, first, [("digest", "f_digest")], "f_n", digests.count())
+    return staged(met.select("group_doc", "group_rep").distinct(), "near-groups")
 
 
 def _verified_links(texts: DataFrame, reps: DataFrame, n: int, similarity: float, radius: int) -> DataFrame:
