@@ -29,7 +29,7 @@ import pyarrow.fs as pafs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import batch, staged_path, table
+from .common import batch, hot_split_join, staged, staged_path, table
 
 END = b"\r\n\r\n"
 #: Records in one archive file at most, so that an archive stays a modest piece of work.
@@ -164,11 +164,15 @@ def read_archives(archives: DataFrame, out: str) -> DataFrame:
 
 
 def with_revisits(found: DataFrame, min_bytes: int = 0) -> DataFrame:
-    """Adds record_type and refers_to: of equal payloads the largest page_id is the response."""
-    first = found.where(F.col("payload_bytes") >= min_bytes).groupBy(F.col("payload_digest").alias("r_digest")).agg(F.max("page_id").alias("r_page"), F.count("*").alias("r_n")).where("r_n > 1")
-    joined = found.join(first, (F.col("payload_digest") == F.col("r_digest")) & (F.col("payload_bytes") >= min_bytes), "left")
+    """Adds record_type and refers_to to a staged table: of equal payloads the largest page_id is the response."""
+    first = found.where(F.col("payload_bytes") >= min_bytes).groupBy(F.col("payload_digest").alias("r_digest")).agg(F.max("page_id").alias("r_page"), F.count("*").alias("r_n"))
+    first = staged(first, "warc-first")
+    large = found.where(F.col("payload_bytes") >= min_bytes)
+    joined = hot_split_join(large, first, [("payload_digest", "r_digest")], "r_n", found.count())
+    small = found.where(F.col("payload_bytes") < min_bytes).withColumn("r_page", F.col("page_id"))
     revisit = F.col("r_page").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("r_page"))
-    return joined.select("page_id", "payload_bytes", "payload_digest", F.when(revisit, "revisit").otherwise("response").alias("record_type"), F.when(revisit, F.col("r_page")).alias("refers_to"))
+    kept = ["page_id", "payload_bytes", "payload_digest", "r_page"]
+    return joined.select(*kept).unionByName(small.select(*kept)).select("page_id", "payload_bytes", "payload_digest", F.when(revisit, "revisit").otherwise("response").alias("record_type"), F.when(revisit, F.col("r_page")).alias("refers_to"))
 
 
 def round_trip(pages: DataFrame) -> DataFrame:
