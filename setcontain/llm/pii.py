@@ -38,10 +38,11 @@ _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])++")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 # Key formats, and words beside secrets and telephone numbers.
 _KNOWN_KEY = re.compile(r"(?:AKIA|ASIA)[0-9A-Z]{16}|gh[pousr]_[A-Za-z0-9]{30,}|sk-[A-Za-z0-9-]{20,}|xox[abp]-[A-Za-z0-9-]{10,}|eyJ[A-Za-z0-9_-]{20,}|AIza[A-Za-z0-9_-]{30,}")
+_KEY_STARTS = ("AKIA", "ASIA", "ghp_", "gho_", "ghu_", "ghs_", "ghr_", "sk-", "xox", "eyJ", "AIza")
 _SECRET_WORDS = re.compile(r"(?i)(?:pass(?:word|wd|phrase)?|pwd|token|secret|api[_-]?key|access[_-]?key|auth|bearer|credential|private[_-]?key)\W{0,6}$")
 _PHONE_WORDS = re.compile(r"(?i)(?:tel(?:ephone|efon|éfono|éphone)?|phone|call|mobile|cell|fax)\W{0,4}$")
 _HEX = re.compile(r"[0-9a-f]{16,}|[0-9A-F]{16,}")
-_TAME = re.compile(r"(?i)v?[0-9]+(?:st|nd|rd|th|px|km|kg|mb|gb|s|m)?|[a-z]+[0-9]{1,4}|[0-9]{1,4}[a-z]+|[0-9:.,/-]+")
+_TAME = re.compile(r"(?i)v?[0-9]+(?:st|nd|rd|th|px|km|kg|mb|gb|s|m)?|[a-z]{1,12}[0-9]{1,4}[a-z]?|[0-9]{1,4}[a-z]{1,12}|[0-9:.,/-]+")
 _RUN = re.compile(r"[A-Za-z0-9_+/-]+")
 _DIGITS = re.compile(r"[0-9]+")
 _ASSIGN = re.compile(r"[=:]")
@@ -117,6 +118,8 @@ def candidates(text: str, taken: list[tuple[int, int]]) -> list[tuple[str, int,
             value = text[start:at]
             if at - start >= 8 and not value.isdigit() and re.search("[A-Za-z]", value) and _free(taken, start, at):
                 found[start, at] = "secret"
+    if any(p in text for p in _KEY_STARTS):
+        found.update((m.span(), "secret") for m in _KNOWN_KEY.finditer(text) if _free(taken, *m.span()))
     for m in _ASSIGN.finditer(text):
         if (v := _VALUE.match(text, m.end())) and _SECRET_WORDS.search(text[max(0, m.start() - 24) : m.end()]) and _free(taken, *v.span(1)):
             found[v.span(1)] = "secret"
@@ -170,29 +173,25 @@ def found_spans(docs: DataFrame) -> DataFrame:
 
 
 def reliabilities(patterns: list[tuple[str, int]], rounds: int = 60) -> tuple[dict[str, float], np.ndarray, float]:
-    """EM over (votes, count): the probability of each pattern, P(vote | class, labeler), prior.
+    """EM over (votes, count): the probability of each pattern, each labeler's reliability, the prior.
 
-    The start is the majority of the votes; counts get a small prior so that no vote is impossible.
+    Reliability is the chance that a vote, where one is cast, is right; abstaining says nothing.  The start is the majority of the
+    votes; counts get a small prior, and no labeler is taken for worse than a coin.  Without a vote for it a span is unlikely.
     """
     if not patterns:
-        return {}, np.zeros((2, VOTERS, 3)), 0.5
-    v = np.array([["-0+".index(c) for c in votes] for votes, _ in patterns])
+        return {}, np.zeros(VOTERS), 0.5
+    v = np.array([["-0+".index(c) - 1 for c in votes] for votes, _ in patterns])
     n = np.array([c for _, c in patterns], float)
-    p = 1 / (1 + np.exp(-((v - 1).sum(1) - 0.5)))
+    p = 1 / (1 + np.exp(-2.0 * v.sum(1)))
     for _ in range(rounds):
-        prior = (1 + (n * p).sum()) / (2 + n.sum())
-        table_ = np.full((2, VOTERS, 3), 0.5)
-        for y, w in ((1, n * p), (0, n * (1 - p))):
-            for j in range(VOTERS):
-                table_[y, j] += np.bincount(v[:, j], weights=w, minlength=3)
-        # A labeler that votes for (against) must not be read as evidence the other way round.
-        table_ /= table_.sum(2, keepdims=True)
-        for side, y in ((2, 1), (0, 0)):
-            low = table_[y, :, side] < table_[1 - y, :, side]
-            table_[:, low, side] = table_[:, low, side].mean(0)
-        logit = np.log(prior) - np.log1p(-prior) + sum(np.log(table_[1, j, v[:, j]]) - np.log(table_[0, j, v[:, j]]) for j in range(VOTERS))
-        p = 1 / (1 + np.exp(-np.clip(logit, -30, 30)))
-    return dict(zip((votes for votes, _ in patterns), p.tolist(), strict=True)), table_, float(prior)
+        prior = min(0.9, max(0.1, (1 + (n * p).sum()) / (2 + n.sum())))
+        right = np.where(v > 0, p[:, None], 1 - p[:, None]) * (v != 0) * n[:, None]
+        cast = (v != 0) * n[:, None]
+        trust = np.clip((right.sum(0) + 8) / (cast.sum(0) + 10), 0.5, 0.99)
+        logit = np.log(prior) - np.log1p(-prior) + (v * (np.log(trust) - np.log1p(-trust))).sum(1)
+        p = 1 / (1 + np.exp(-logit))
+        p = np.where((v > 0).any(1), p, np.minimum(p, 0.2))
+    return dict(zip((votes for votes, _ in patterns), p.tolist(), strict=True)), trust, float(prior)
 
 
 def _features(votes: str, shape: str) -> list[str]:
