@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batch, bytes_of, checked_broadcast, hot_split_join, slices, small_enough, staged, table
+from .common import batch, bytes_of, checked_broadcast, discard, hot_split_join, slices, small_enough, staged, table
 
 WIDTH, GRAM = 100, 24
 #: Window starts that are hashed at once in a long text.
@@ -326,6 +326,7 @@ def removed_runs(docs: DataFrame, width: int = WIDTH) -> DataFrame:
     found = staged(anchor_table(docs, width), "sa-anchors")
     shared = staged(found.groupBy(F.col("gram").alias("s_gram")).agg(F.count("*").alias("s_n")).where("s_n > 1"), "sa-grams")
     alike = staged(hot_split_join(found, shared, [("gram", "s_gram")], "s_n", found.count()).drop("s_gram", "s_n"), "sa-shared")
+    discard(found, shared)
     # Equal surroundings: the earliest stands for all; the others' windows all have an earlier equal.
     cases = staged(alike.groupBy("gram", "around", "shape").agg(F.min(F.struct("doc_id", "lo")).alias("first"), F.count("*").alias("n")), "sa-cases")
     several = cases.groupBy(F.col("gram").alias("m_gram")).agg(F.count("*").alias("m")).where("m > 1").select("m_gram")
