@@ -12,6 +12,7 @@ training labels: score 0; labels with null doc_id or toxic are ignored; repeated
 
 from __future__ import annotations
 
+import math
 from collections import Counter
 from collections.abc import Iterator
 
@@ -27,7 +28,9 @@ from .common import batch, checked_broadcast, slices, staged, table
 MAX_ENTRIES, MAX_EXCEPTIONS, CALIBRATION_ROWS = 5_000, 2_000, 20_000
 #: Rows of (doc_id, toxic) that may be broadcast to the texts: 24 bytes each.
 BROADCAST_ROWS = 1_000_000
-MIN_DOCS, MIN_LOG_ODDS = 3, 2.5
+MIN_DOCS, MIN_LOG_ODDS = 3, 2.0
+#: Of the logarithm of the number of units, how much an entry's likelihood ratio must reach.
+CAUTION = 0.6
 PREFIXES = (4, 5, 6)
 SEED = 11
 
@@ -36,6 +39,9 @@ _LOOKS = {"а": "a", "е": "e", "о": "o", "р": "p", "с": "c", "у": "y", "х"
 _SIGNS = {"0": "o", "1": "i", "3": "e", "4": "a", "5": "s", "7": "t", "8": "b", "@": "a", "$": "s", "!": "i"}
 
 
+_EDGE = "\"'.,;:?()[]{}*#%&|<>-_=+/~^`"
+
+
 class _Folding(dict):
     """Translation table that fills itself: a letter stays (lower case), what is none becomes a space."""
 
@@ -52,10 +58,10 @@ _FOLD = _Folding()
 
 
 def folded(text: str) -> str:
-    """Words separated by single spaces, with one space at either end.  A sign at a word's edge is punctuation."""
+    """Words separated by single spaces, with one space at either end.  A sign at a word's end is punctuation."""
     out = []
     for w in text.split():
-        core = w.strip("!$@\"'.,;:?()[]{}*#%&|<>-_=+/~^`") if not w.isalpha() else w
+        core = w if w.isalpha() else w.lstrip(_EDGE).rstrip(_EDGE + "!$@")
         if core and not core.isdigit():
             out.append(core)
     return " " + " ".join(" ".join(out).translate(_FOLD).split()) + " "
@@ -131,6 +137,17 @@ class Lexicon:
         return total, 100 * total / max(text.count(" ") - 1, 1), max(hits.values(), default=0.0)
 
 
+def _surprise(of: str, other: str, n_of: int, n_other: int):
+    """Log likelihood ratio of a unit's documents lying with one label as they do, against lying as all documents do.
+
+    Held against the logarithm of the number of units: of so many, some lie oddly by chance.
+    """
+    a, b = F.col(of).cast("double"), F.col(other).cast("double")
+    share = n_of / (n_of + n_other)
+    part = lambda x, p: F.when(x > 0, x * F.log(x / ((a + b) * p))).otherwise(0.0) if p > 0 else F.lit(0.0)
+    return part(a, share) + part(b, 1 - share)
+
+
 def learn(docs: DataFrame, labels: DataFrame) -> dict:
     """Entries with weights, exceptions and the calibration."""
     rows = staged(_labelled(docs, labels), "tox-training")
@@ -139,11 +156,13 @@ def learn(docs: DataFrame, labels: DataFrame) -> dict:
     if not n1:
         return {"entries": {}, "exceptions": [], "calibration": None}
     odds = F.log((F.col("n1") + 0.5) / (n1 + 1)) - F.log((F.col("n0") + 0.5) / (n0 + 1))
-    kept = _frequencies(rows, lambda t: units(t.split())).where(F.col("n1") >= MIN_DOCS).withColumn("weight", odds).where(F.col("weight") >= MIN_LOG_ODDS).orderBy((F.col("n1") * F.col("weight")).desc(), "unit").limit(MAX_ENTRIES)
+    seen = staged(_frequencies(rows, lambda t: units(t.split())), "tox-units")
+    enough = CAUTION * math.log(max(seen.count(), 1))
+    kept = seen.where((F.col("n1") >= MIN_DOCS) & (_surprise("n1", "n0", n1, n0) >= enough)).withColumn("weight", odds).where(F.col("weight") >= MIN_LOG_ODDS).orderBy((F.col("n1") * F.col("weight")).desc(), "unit").limit(MAX_ENTRIES)
     entries = {r["unit"]: r["weight"] for r in kept.select("unit", "weight").collect()}
     # A phrase is an exception if its documents are harmless clearly more often than all are.
     spare = F.log((F.col("n0") + 0.5) / (n0 + 1)) - F.log((F.col("n1") + 0.5) / (n1 + 1))
-    found = _frequencies(rows, _Phrases(entries)).where(F.col("n0") >= MIN_DOCS).where(spare >= MIN_LOG_ODDS).orderBy(F.col("n0").desc(), "unit").limit(MAX_EXCEPTIONS)
+    found = _frequencies(rows, _Phrases(entries)).where((F.col("n0") >= MIN_DOCS) & (_surprise("n0", "n1", n0, n1) >= enough)).where(spare >= MIN_LOG_ODDS).orderBy(F.col("n0").desc(), "unit").limit(MAX_EXCEPTIONS)
     exceptions = [r["unit"] for r in found.select("unit").collect()]
     sample = rows.join(F.broadcast(rows.select("doc_id").distinct().orderBy(F.xxhash64(F.lit(SEED), "doc_id"), "doc_id").limit(CALIBRATION_ROWS).withColumnRenamed("doc_id", "s_doc")), F.col("doc_id") == F.col("s_doc"))
     state = {"entries": entries, "exceptions": exceptions, "calibration": None}
