@@ -19,8 +19,8 @@ from .sources.generate import planted_subsets, uniform_sets
 
 #: Registered queries that the benchmark times.
 HEADLINE = [
-    "sighash_direct_flagship", "sighash_auto_tuned_flagship", "sighash_masks_grouped_flagship", "division_flagship", "auto_flagship", "nl_signature_flagship500", "nl_naive_flagship500",
-    "nl_sorted_flagship500", "sighash_direct_contam", "division_contam", "auto_jobmatch", "division_jobmatch", "equal_customer_brands", "overlap_order_brands", "tune_bits_by_b", "tune_chain_by_b",
+    "sighash_direct_flagship", "sighash_auto_tuned_flagship", "sighash_masks_grouped_flagship", "auto_flagship", "nl_signature_flagship500", "nl_naive_flagship500",
+    "nl_sorted_flagship500", "sighash_direct_contam", "division_contam", "auto_jobmatch", "division_jobmatch", "equal_customer_brands", "op_overlap_suppliers", "tune_bits_by_b", "tune_chain_by_b",
     "sets_from_text", "rank_covering_suppliers", "window_sets_tumbling", "stream_tumbling_rules",
 ]
 #: Relation sizes and cardinalities of the grid; elements are uniform below the universe.
@@ -49,9 +49,11 @@ def cell(spark: SparkSession, n: int, low: int, high: int) -> tuple[DataFrame, D
 
 
 def tuned(n: int, low: int, high: int) -> dict[str, int]:
-    """b and d for Spark: d two bits and more below log2 n, b for few submasks."""
+    """b and d for Spark: signatures longer than half-full, for few submasks and false drops, and longer addresses with them; large sets pay for every word."""
     r = (low + high) / 2
-    return {"b": round(4 * tuning.b_opt(r)), "d": max(2, tuning.d_opt(n) - 2)}
+    factor, more = (4, 5) if r <= 32 else (2, 1)
+    b = round(factor * tuning.b_opt(r))
+    return {"b": b, "d": min(b, max(2, tuning.d_opt(n) + more))}
 
 
 def grid(spark: SparkSession, sizes=SIZES, cards=CARDS, runs: int = 3) -> list[dict]:

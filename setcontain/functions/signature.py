@@ -68,14 +68,22 @@ def _shift(bit: Column) -> Column:
     return F.call_function("shiftleft", F.lit(1).cast("bigint"), bit.bitwiseAND(F.lit(63).cast("bigint")).cast("int"))
 
 
+def _gather(word: int, of: int) -> Callable[[Column, Column], Column]:
+    return lambda acc, bit: acc.bitwiseOR(_word([bit], word, of))
+
+
 def of_array(elems: Column, b: int, msig: str = "mod", k: int = 1, code: Callable[[Column], Column] = encode.identity) -> Column:
-    """Signature of an array column; zero for an empty set."""
+    """Signature of an array column; zero for an empty set.  Bits are computed once and then gathered word by word."""
     zero = F.lit(0).cast("bigint")
 
-    def word(w: int) -> Column:
-        return F.aggregate(elems, zero, lambda acc, x: acc.bitwiseOR(_word(bits_k(code(x), b, k, msig), w, n_words(b))))
+    def words(bits: Column) -> Column:
+        return F.struct(*(F.aggregate(bits, zero, _gather(w, n_words(b))).alias(f"w{w}") for w in range(n_words(b))))
 
-    return F.struct(*(word(w).alias(f"w{w}") for w in range(n_words(b))))
+    if n_words(b) == 1:
+        return F.struct(F.aggregate(elems, zero, lambda acc, x: acc.bitwiseOR(_word(bits_k(code(x), b, k, msig), 0, 1))).alias("w0"))
+    bits = F.transform(elems, lambda x: bits_k(code(x), b, 1, msig)[0]) if k == 1 else F.flatten(F.transform(elems, lambda x: F.array(*bits_k(code(x), b, k, msig))))
+    # A one-element array binds the bits to a name for all words.
+    return F.get(F.transform(F.array(bits), words), F.lit(0))
 
 
 def of_rows(df: DataFrame, id_: str, elem: str, b: int, msig: str = "mod", k: int = 1, code: Callable[[Column], Column] = encode.identity, arrays: bool = True) -> DataFrame:

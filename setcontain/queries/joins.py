@@ -49,7 +49,7 @@ def _work(name: str, work: str, join) -> None:
 # Methods; all of one workload have the same oracle.
 _hash = sighash.signature_hash
 for work in ("flagship", "contam"):
-    wide = {"flagship": {"b": 30, "d": 6}, "contam": {"b": 512, "d": 8, "carry": False}}[work]
+    wide = {"flagship": {"b": 30, "d": 6}, "contam": {"b": 1024, "d": 4, "carry": False}}[work]
     _work(f"sighash_direct_{work}", work, lambda a, b, o=wide: _hash(a, b, **o))
     _work(f"sighash_auto_tuned_{work}", work, lambda a, b, c=work: _hash(a, b, carry=c != "contam"))
     _work(f"sighash_masks_grouped_{work}", work, lambda a, b, o=wide: _hash(a, b, group_masks=True, **o))
