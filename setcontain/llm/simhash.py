@@ -17,6 +17,7 @@ a component; empty table, no rows; other columns are ignored.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 from itertools import repeat
 
@@ -26,7 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batch, bytes_of, checked_broadcast, hot_split_join, slices, staged, table
+from .common import batch, bytes_of, checked_broadcast, discard, hot_split_join, slices, staged, table
 from .components import components
 
 SEED = 42
@@ -227,18 +228,20 @@ def op8_simhash(spark, sf_dir: str) -> DataFrame:
     return simhash_components(table(spark, sf_dir, "documents"))
 
 
-#: Lanes of the wide fingerprint of distinct words, from which near-duplicate candidates come.
-WIDE_LANES = 3
+#: Texts, shingles in that many of them, and number of shingles, from which the common ones are known.
+SAMPLE_DOCS, COMMON_DOCS, COMMON_SHINGLES = 20_000, 3, 200_000
+#: Pairs for each row at which keys are compared in full, and rounds of stars before that is done in any case.
+PAIRS_PER_ROW, STAR_ROUNDS = 4, 6
 
 
-def near_duplicate_links(docs: DataFrame, n: int = 5, similarity: float = 0.8, radius: int = 28) -> DataFrame:
-    """a, b, similarity: verified links between different texts, named by their smallest doc_id.
+def near_duplicate_links(docs: DataFrame, n: int = 5, similarity: float = 0.8) -> DataFrame:
+    """a, b, similarity: verified links between different texts, named by their smallest doc_id, that keep all components.
 
-    Candidates come from fingerprints of distinct words, six blocks of 32 bits, some of which differs in one bit at most;
-    they are verified by the exact Jaccard similarity of their sets of n-word shingles.
+    Candidates come from an exact prefix filter: of two sets of shingles in one global order, rare ones first, that are similar
+    enough, the first few meet in at least one.  They are verified by the exact Jaccard similarity of the sets of n-word shingles.
     """
     texts = docs.select("doc_id", "text").where("doc_id is not null")
-    return _verified_links(texts, _text_groups(texts).select(F.col("group_rep").alias("rep")).distinct(), n, similarity, radius)
+    return _verified_links(texts, _text_groups(texts).select(F.col("group_rep").alias("rep")).distinct(), n, similarity)
 
 
 def _text_groups(texts: DataFrame) -> DataFrame:
@@ -249,11 +252,92 @@ def _text_groups(texts: DataFrame) -> DataFrame:
     return staged(met.select("group_doc", "group_rep").distinct(), "near-groups")
 
 
-def _verified_links(texts: DataFrame, reps: DataFrame, n: int, similarity: float, radius: int) -> DataFrame:
-    prints = staged(fingerprints(texts, 1, WIDE_LANES, distinct=True), "wide-prints")
-    lanes = [f"lane{i}" for i in range(WIDE_LANES)]
-    points = staged(prints.join(reps, F.col("fp_doc") == F.col("rep"), "left_semi").select(F.col("fp_doc").alias("rep"), *lanes).dropDuplicates(["rep"]), "wide-points")
-    found = staged(links(points, WIDE_LANES, radius, every=True), "near-candidates")
+def _common_shingles(texts: DataFrame, n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes, ascending, and counts of the shingles that a sample of the texts often has.  They only shape the order, so any sample is right."""
+    share = max(1, texts.count() // SAMPLE_DOCS)
+    some = shingle_sets(texts.where(F.pmod(F.xxhash64("doc_id"), F.lit(share)) == 0), n).select(F.explode("set").alias("shingle"))
+    often = some.groupBy("shingle").agg(F.count("*").alias("n")).where(F.col("n") >= COMMON_DOCS).orderBy(F.desc("n"), "shingle").limit(COMMON_SHINGLES).collect()
+    hashes, counts = (np.array([r[i] for r in often], np.int64) for i in range(2))
+    order = np.argsort(hashes)
+    return hashes[order], counts[order]
+
+
+def _prefixes(texts: DataFrame, n: int, similarity: float) -> DataFrame:
+    """rep, size, keys: number of distinct shingles and the first of them, common ones last, of which similar sets share one."""
+    known = texts.sparkSession.sparkContext.broadcast(_common_shingles(texts, n))
+    schema = pa.schema([("rep", pa.int64()), ("size", pa.int32()), ("keys", pa.list_(pa.int64()))])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hashes, counts = known.value
+        for b in slices(batches):
+            sizes, keys = [], []
+            for text in bytes_of(b.column(1)):
+                own = _shingle_set(text, n)
+                if len(hashes):
+                    at = np.minimum(np.searchsorted(hashes, own), len(hashes) - 1)
+                    own = own[np.argsort(np.where(hashes[at] == own, counts[at], 0), kind="stable")]
+                sizes.append(len(own))
+                keys.append(own[: len(own) - math.ceil(similarity * len(own) - 1e-9) + 1])
+            yield batch(schema, b.column(0).cast(pa.int64()), sizes, pa.array(keys, type=pa.list_(pa.int64())))
+
+    return texts.select("doc_id", "text").mapInArrow(run, "rep long, size int, keys array<long>")
+
+
+def _open_rows(rows: DataFrame, roots: DataFrame, turn: int) -> DataFrame:
+    """The rows of keys whose texts aren't all of one component, with ``comp``, rows of the key ``k_n``, and a ``pivot`` that changes with the turn."""
+    named = rows.join(roots, F.col("rep") == F.col("node"), "left").select("key", "rep", "size", "pos", F.coalesce("root", "rep").alias("comp"))
+    named = staged(named, "near-named")
+    chosen = F.min(F.struct(F.xxhash64("rep", F.lit(turn)).alias("h"), "rep", "size", "pos", "comp")).alias("pivot")
+    keys = named.groupBy(F.col("key").alias("k_key")).agg(F.count("*").alias("k_n"), chosen, F.min("comp").alias("lo"), F.max("comp").alias("hi"))
+    keys = staged(keys.where("lo < hi").drop("lo", "hi"), "near-keys")
+    out = staged(hot_split_join(named, keys, [("key", "k_key")], "k_n", named.count()).drop("k_key"), "near-open")
+    discard(named, keys)
+    return out
+
+
+def _may_be_similar(a: str, b: str, similarity: float):
+    """Whether two sets whose first shared shingle is at these places can be similar enough: they share what follows at most."""
+    need = (F.col(f"{a}size") + F.col(f"{b}size")) * (similarity / (1 + similarity)) - 1e-9
+    return F.least(F.col(f"{a}size") - F.col(f"{a}pos"), F.col(f"{b}size") - F.col(f"{b}pos")) >= need
+
+
+def _verified_links(texts: DataFrame, reps: DataFrame, n: int, similarity: float) -> DataFrame:
+    """Every pair that shares a key is verified unless verified links connect it already.
+
+    While keys hold too many texts to compare them all with each other, one of each key's is compared with the others and leaves
+    the key; what that connects needs no further comparison.
+    """
+    spark = texts.sparkSession
+    lists = staged(_prefixes(texts, n, similarity).join(reps.toDF("only"), F.col("rep") == F.col("only"), "left_semi").dropDuplicates(["rep"]), "near-prefixes")
+    rows = lists.select("rep", "size", F.posexplode("keys").alias("pos", "key"))
+    twice = staged(rows.groupBy(F.col("key").alias("k_key")).agg(F.count("*").alias("k_n")).where("k_n > 1"), "near-shared")
+    rows = staged(hot_split_join(rows, twice, [("key", "k_key")], "k_n", rows.count()).select("key", "rep", "size", "pos"), "near-rows")
+    discard(lists, twice)
+    verified = spark.createDataFrame([], "a long, b long, similarity double")
+    roots = spark.createDataFrame([], "node long, root long")
+    for turn in range(STAR_ROUNDS + 1):
+        rows = _open_rows(rows, roots, turn)
+        held, pairs = rows.agg(F.count("*"), F.sum(F.col("k_n") - 1) / 2).first()
+        if not held:
+            break
+        last = turn == STAR_ROUNDS or pairs <= PAIRS_PER_ROW * held
+        if last:
+            one, two = (rows.select(*(F.col(c).alias(f"{x}_{c}") for c in ("key", "rep", "size", "pos", "comp"))) for x in "xy")
+            met = one.join(two, (F.col("x_key") == F.col("y_key")) & (F.col("x_rep") < F.col("y_rep")))
+        else:
+            met = rows.where("rep <> pivot.rep").select(*(F.col(c).alias(f"x_{c}") for c in ("rep", "size", "pos", "comp")), *(F.col(f"pivot.{c}").alias(f"y_{c}") for c in ("rep", "size", "pos", "comp")))
+        met = met.where((F.col("x_comp") != F.col("y_comp")) & _may_be_similar("x_", "y_", similarity))
+        found = staged(met.select(F.least("x_rep", "y_rep").alias("a"), F.greatest("x_rep", "y_rep").alias("b")).distinct(), "near-candidates")
+        verified = staged(verified.unionByName(_similar(found, texts, n, similarity)), "near-verified")
+        if last:
+            break
+        roots = components(verified.select("a", "b"))
+        rows = rows.where("rep <> pivot.rep").select("key", "rep", "size", "pos")
+    return verified
+
+
+def _similar(found: DataFrame, texts: DataFrame, n: int, similarity: float) -> DataFrame:
+    """a, b, similarity: the pairs whose sets of shingles are similar enough."""
     nodes = found.select(F.explode(F.array("a", "b")).alias("node")).distinct()
     sets = staged(shingle_sets(texts.join(checked_broadcast(nodes, BROADCAST_ROWS), F.col("doc_id") == F.col("node"), "left_semi").dropDuplicates(["doc_id"]), n), "near-sets")
     left, right = sets.toDF("a", "set_a"), sets.toDF("b", "set_b")
@@ -262,26 +346,28 @@ def _verified_links(texts: DataFrame, reps: DataFrame, n: int, similarity: float
     return found.join(left, "a").join(right, "b").select("a", "b", score.alias("similarity")).where(F.col("similarity") >= similarity)
 
 
+def _shingle_set(text: bytes, n: int) -> np.ndarray:
+    s = shingles(text.lower().split(), n) or [b""]
+    return np.unique(np.fromiter(map(xxhash.xxh64_intdigest, s, repeat(SEED)), np.uint64, len(s)).view(np.int64))
+
+
 def shingle_sets(docs: DataFrame, n: int) -> DataFrame:
     """doc_id, set: distinct 64-bit hashes of the n-word shingles (a text without words has one, of nothing)."""
     schema = pa.schema([("doc_id", pa.int64()), ("set", pa.list_(pa.int64()))])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches):
-            sets = []
-            for text in bytes_of(b.column(1)):
-                s = shingles(text.lower().split(), n) or [b""]
-                sets.append(np.unique(np.fromiter(map(xxhash.xxh64_intdigest, s, repeat(SEED)), np.uint64, len(s)).view(np.int64)))
+            sets = [_shingle_set(text, n) for text in bytes_of(b.column(1))]
             yield batch(schema, b.column(0).cast(pa.int64()), pa.array(sets, type=pa.list_(pa.int64())))
 
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, set array<long>")
 
 
-def near_duplicate_groups(docs: DataFrame, n: int = 5, similarity: float = 0.8, radius: int = 28) -> DataFrame:
+def near_duplicate_groups(docs: DataFrame, n: int = 5, similarity: float = 0.8) -> DataFrame:
     """doc_id, keeper: for every doc_id the smallest one of its group of equal and near-duplicate texts."""
     texts = docs.select("doc_id", "text").where("doc_id is not null")
     groups = _text_groups(texts)
-    verified = _verified_links(texts, groups.select(F.col("group_rep").alias("rep")).distinct(), n, similarity, radius)
+    verified = _verified_links(texts, groups.select(F.col("group_rep").alias("rep")).distinct(), n, similarity)
     roots = components(verified.select("a", "b"))
     return groups.join(roots, F.col("group_rep") == F.col("node"), "left").select(F.col("group_doc").alias("doc_id"), F.coalesce("root", "group_rep").alias("keeper"))
 

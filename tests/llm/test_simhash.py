@@ -99,3 +99,32 @@ def test_near_duplicates(spark):
     # Texts that differ only in case or white space are near-duplicates, too.
     assert sorted(r["doc_id"] for r in kept.collect() if r["doc_id"] is not None) == want
     assert kept.where("doc_id is null").count() == 1 and s.drop_near_duplicates(docs(spark, [])).count() == 0
+
+
+def _kept(rows):
+    """Documents that brute force keeps, and the similarities of the pairs that it links."""
+    sets = {i: set(s.shingles((t or "").encode().lower().split(), 5) or [b""]) for i, t in rows}
+    groups, linked = Groups(sets), []
+    for i in sets:
+        for j in sets:
+            both = len(sets[i] & sets[j])
+            if i < j and both >= 0.8 * (len(sets[i]) + len(sets[j]) - both):
+                groups.join(i, j)
+                linked.append(both / (len(sets[i]) + len(sets[j]) - both))
+    return sorted(i for i in sets if groups.find(i) == i), linked
+
+
+@pytest.mark.parametrize("pairs_per_row", [4, 0])
+def test_contiguous_edits(spark, monkeypatch, pairs_per_row):
+    """Near copies of similarity 0.80 to 0.95 whose tail was replaced or that got a paragraph."""
+    monkeypatch.setattr(s, "PAIRS_PER_ROW", pairs_per_row)
+    rows = []
+    for k in range(60):
+        base, other = prose(1000 + k, 120 + 4 * k, 4000).split(), prose(2000 + k, 120, 4000).split()
+        part = (k % 12 * 1.5 + 4) / 100
+        cut = int(len(base) * (1 - part / 2))
+        edited = base[:cut] + other[: len(base) - cut] if k % 2 else base + other[: int(len(base) * part)]
+        rows += [(2 * k, " ".join(base)), (2 * k + 1, " ".join(edited))]
+    want, linked = _kept(rows)
+    assert sum(x < 0.85 for x in linked) >= 5 and sum(x > 0.85 for x in linked) >= 30
+    assert sorted(r["doc_id"] for r in s.drop_near_duplicates(docs(spark, rows)).collect()) == want
