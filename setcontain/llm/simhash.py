@@ -138,42 +138,28 @@ def _with_sub_keys(visits: DataFrame, lanes: int, radius: int) -> DataFrame:
     return marked.withColumn("sub", F.explode(subs)).drop("hot_key")
 
 
-def _links_at_anchor(rep: np.ndarray, words: np.ndarray, home: np.ndarray, radius: int, every: bool) -> list[tuple[int, int]]:
-    """Links among the points of one anchor: a spanning forest, or for each point its first and its nearest home point."""
+def _links_at_anchor(rep: np.ndarray, words: np.ndarray, home: np.ndarray, radius: int) -> list[tuple[int, int]]:
+    """Links among the points of one anchor: a spanning forest."""
     order = np.argsort(rep, kind="stable")
     rep, words, home = rep[order], words[order], home[order]
     out, label = [], np.arange(len(rep))
-    best = np.full(len(rep), 1 << 30)
-    first, nearest = np.full(len(rep), -1), np.full(len(rep), -1)
     for i in np.flatnonzero(home):
         gap = np.bitwise_count(words ^ words[i]).sum(1, dtype=np.int64)
         near = gap <= radius
         near[i] = False
         if not near.any():
             continue
-        if every:
-            later = near & (np.arange(len(rep)) != i)
-            first[later & (first < 0)] = i
-            closer = later & (gap < best)
-            best[closer], nearest[closer] = gap[closer], i
-        else:
-            others = np.flatnonzero(near & (label != label[i]))
-            if len(others):
-                _, at = np.unique(label[others], return_index=True)
-                out += [(rep[i], rep[j]) for j in others[at]]
-                label[np.isin(label, label[others])] = label[i]
-    if every:
-        out = [(rep[x], rep[j]) for by in (first, nearest) for j, x in enumerate(by) if x >= 0]
+        others = np.flatnonzero(near & (label != label[i]))
+        if len(others):
+            _, at = np.unique(label[others], return_index=True)
+            out += [(rep[i], rep[j]) for j in others[at]]
+            label[np.isin(label, label[others])] = label[i]
     return [(int(min(a, b)), int(max(a, b))) for a, b in out if a != b]
 
 
-def links(points: DataFrame, lanes: int, radius: int, every: bool = False) -> DataFrame:
-    """a, b (a < b): links between points (rep, lane0, ...) that differ in ``radius`` bits or fewer.
-
-    ``every`` false: a forest that keeps the components.  True: candidates for a later exact check,
-    for each point the first and the nearest point at each of its anchors.
-    """
-    if not every and radius >= 4 * lanes:
+def links(points: DataFrame, lanes: int, radius: int) -> DataFrame:
+    """a, b (a < b): links between points (rep, lane0, ...) that differ in ``radius`` bits or fewer, a forest that keeps the components."""
+    if radius >= 4 * lanes:
         raise ValueError("the covering guarantees radii below twice the number of blocks")
     visits = _with_sub_keys(_visits(points, lanes), lanes, radius)
     schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
@@ -188,7 +174,7 @@ def links(points: DataFrame, lanes: int, radius: int, every: bool = False) -> Da
             busy = (ends - cut >= 2) & (np.add.reduceat(home.astype(np.int64), cut) > 0)
             found = set()
             for s, e in zip(cut[busy], ends[busy], strict=True):
-                found.update(_links_at_anchor(rep[s:e], words[s:e], home[s:e], radius, every))
+                found.update(_links_at_anchor(rep[s:e], words[s:e], home[s:e], radius))
             if found:
                 pairs = np.array(sorted(found), np.int64)
                 return batch(schema, pa.array(pairs[:, 0]), pa.array(pairs[:, 1]))

@@ -128,3 +128,15 @@ def test_contiguous_edits(spark, monkeypatch, pairs_per_row):
     want, linked = _kept(rows)
     assert sum(x < 0.85 for x in linked) >= 5 and sum(x > 0.85 for x in linked) >= 30
     assert sorted(r["doc_id"] for r in s.drop_near_duplicates(docs(spark, rows)).collect()) == want
+
+
+@pytest.mark.parametrize("pairs_per_row", [4, 0])
+def test_reordered_words_hide_no_pair(spark, monkeypatch, pairs_per_row):
+    """Documents 3 and 4 are near copies; 1 and 2 hold the words of 4 in another order, and so are like neither."""
+    monkeypatch.setattr(s, "PAIRS_PER_ROW", pairs_per_row)
+    base = list(dict.fromkeys(prose(77, 300, 4000).split()))
+    order = lambda seed: " ".join(random.Random(seed).sample(base, len(base)))
+    shared = " ".join(base[:12])  # all four meet at these shingles
+    rows = [(1, order(1) + " " + shared), (2, order(2) + " " + shared), (3, " ".join(base + base[-1:])), (4, " ".join(base))]
+    assert _kept(rows)[0] == [1, 2, 3]
+    assert sorted(r["doc_id"] for r in s.drop_near_duplicates(docs(spark, rows)).collect()) == [1, 2, 3]
