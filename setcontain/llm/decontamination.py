@@ -1,7 +1,8 @@
 """Benchmark decontamination with native DataFrame operations only.
 
 A document is contaminated by an item if some window of as many words as the item has a weighted similarity of at least
-`similarity` with it, over five-word shingles counted with repeats (shared counts over joint counts).
+`similarity` with it, over five-word shingles counted with repeats (shared counts over joint counts).  A document of fewer words than the
+item has one window, its whole text.
 
 1. Windows.  Only windows that share shingles with some item can be similar, so the shingles of all documents meet the items' shingles first
    (a broadcast of checked size, else a shuffled join).  Of the windows of an item's length those stay in which enough shingles
@@ -83,13 +84,13 @@ def _weighted(a: str, b: str) -> str:
 
 
 def _hits(docs: DataFrame, items: DataFrame, widths: list[int]) -> DataFrame:
-    """doc_id, length, width, pos: positions in whole texts of shingles that some item of that length has; distinct."""
+    """doc_id, length, width, total, pos: number of shingles, and positions in whole texts of shingles that some item of that length has; distinct."""
     keys = items.select("length", "width", F.explode("shingles").alias("shingle")).distinct()
     keys = checked_broadcast(staged(keys, "decon-keys"), BROADCAST_ROWS)
     rows = _words(docs, ["doc_id"]).select("doc_id", F.transform("words", lambda w: F.xxhash64(w)).alias("hashes"))
     found = None
     for n in widths:
-        one = rows.select("doc_id", F.posexplode(F.expr(_shingles(n))).alias("pos", "h")).join(keys.where(F.col("width") == n), F.col("h") == F.col("shingle")).select("doc_id", "length", "width", "pos")
+        one = rows.select("doc_id", (F.size("hashes") - n + 1).alias("total"), F.posexplode(F.expr(_shingles(n))).alias("pos", "h")).join(keys.where(F.col("width") == n), F.col("h") == F.col("shingle")).select("doc_id", "length", "width", "total", "pos")
         found = one if found is None else found.unionByName(one)
     return found
 
@@ -97,20 +98,23 @@ def _hits(docs: DataFrame, items: DataFrame, widths: list[int]) -> DataFrame:
 def _starts(hits: DataFrame, similarity: float) -> DataFrame:
     """doc_id, length, width, start: windows in which enough positions are hits.
 
-    A window and an item of S shingles each have similarity c / (2 S - c) for c shared ones, so c must reach 2 S t / (1 + t).
+    A window of S shingles and an item of I have similarity c / (S + I - c) for c shared ones, so c must reach (S + I) t / (1 + t).
+    S is I, or all shingles of a document that has fewer.
     Each hit stands in the windows that start up to S - 1 before it; counting them per start finds the windows that hold enough.
     """
-    size = F.col("length") - F.col("width") + 1
-    need = F.ceil(2 * size * similarity / (1 + similarity) - 1e-9)
+    whole = F.col("length") - F.col("width") + 1
+    size = F.least(whole, F.col("total"))
+    need = F.ceil((size + whole) * similarity / (1 + similarity) - 1e-9)
     # Runs of hits first: a hit needs a close enough hit need - 1 places on, so lonely ones leave before they are spread out.
-    line = Window.partitionBy("doc_id", "length", "width").orderBy("pos")
+    line = Window.partitionBy("doc_id", "length", "width", "total").orderBy("pos")
     counted = hits.withColumn("size", size).withColumn("need", need.cast("int")).withColumn("row", F.row_number().over(line))
-    ahead = counted.select(F.col("doc_id").alias("a_doc"), F.col("length").alias("a_length"), F.col("width").alias("a_width"), (F.col("row") - F.col("need") + 1).alias("a_row"), F.col("pos").alias("a_pos"))
-    same = F.col("doc_id").eqNullSafe(F.col("a_doc")) & (F.col("length") == F.col("a_length")) & (F.col("width") == F.col("a_width")) & (F.col("row") == F.col("a_row"))
+    ahead = counted.select(F.col("doc_id").alias("a_doc"), F.col("length").alias("a_length"), F.col("width").alias("a_width"), F.col("total").alias("a_total"), (F.col("row") - F.col("need") + 1).alias("a_row"), F.col("pos").alias("a_pos"))
+    same = F.col("doc_id").eqNullSafe(F.col("a_doc")) & (F.col("length") == F.col("a_length")) & (F.col("width") == F.col("a_width")) & (F.col("total") == F.col("a_total")) & (F.col("row") == F.col("a_row"))
     good = counted.join(ahead, same).where(F.col("a_pos") - F.col("pos") < F.col("size"))
     # The first `need` hits of a window start at pos, so the window starts after the hit before pos's predecessors and covers a_pos.
     first = F.greatest(F.lit(0), F.col("a_pos") - F.col("size") + 1)
-    return good.select("doc_id", "length", "width", F.explode(F.sequence(first, F.col("pos"))).alias("start")).distinct()
+    last = F.least(F.col("pos"), F.col("total") - F.col("size"))
+    return good.where(first <= last).select("doc_id", "length", "width", F.explode(F.sequence(first, last)).alias("start")).distinct()
 
 
 def contaminated(docs: DataFrame, benchmark: DataFrame, similarity: float = 0.8, radius: int | None = None) -> DataFrame:
@@ -127,7 +131,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, similarity: float = 0.8,
     rows = docs.select("doc_id", "text").join(wanted, F.col("doc_id").eqNullSafe(F.col("w_doc")))
     hashed = _words(rows, ["doc_id", "windows"]).select("doc_id", "windows", F.transform("words", lambda w: F.xxhash64(w)).alias("hashes"))
     arrays = [F.expr(_shingles(n)).alias(f"s{n}") for n in widths]
-    each = hashed.select("doc_id", *arrays, F.explode("windows").alias("w")).where(F.coalesce(*(F.when(F.col("w.width") == n, F.size(f"s{n}") >= F.col("w.start") + F.col("w.length") - n + 1) for n in widths)))
+    each = hashed.select("doc_id", *arrays, F.explode("windows").alias("w")).where(F.coalesce(*(F.when(F.col("w.width") == n, (F.col("w.start") == 0) | (F.size(f"s{n}") >= F.col("w.start") + F.col("w.length") - n + 1)) for n in widths)))
     part = F.coalesce(*(F.when(F.col("w.width") == n, F.expr(f"slice(s{n}, w.start + 1, w.length - {n} + 1)")) for n in widths))
     windows = each.select("doc_id", "w.length", "w.width", "w.start", part.alias("window")).withColumn("w_print", F.expr(_simhash("window")))
     windows = staged(windows, "decon-windows").withColumn("key", F.explode(F.expr(_blocks("w_print", radius))))

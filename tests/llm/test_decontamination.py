@@ -83,3 +83,22 @@ def test_no_python_in_the_plan(spark):
     bench = spark.createDataFrame(ITEMS, "item_id long, text string")
     plan = d.contaminated(docs(spark, _rows()), bench)._jdf.queryExecution().executedPlan().toString()
     assert not any(x in plan for x in ("Python", "Arrow", "Pandas", "Cartesian"))
+
+
+def test_documents_shorter_than_the_item(spark):
+    """An item with its end or start cut off as a whole document: one window, the whole text."""
+    item = prose(900, 59).split()
+    rows = [(k, " ".join(item[:-k])) for k in range(1, 16)] + [(20 + k, " ".join(item[k:])) for k in range(1, 16)]
+    rows += [(50, " ".join(item[:20] + ["x"] + item[20:56])), (51, " ".join(item[:4])), (52, " ".join(item[:-2] + ["more"])), (53, " ".join(item[:-2] + ["a", "few", "more"]))]
+    small = [(1, " ".join(item)), (2, "aa bb aa bb aa bb aa bb aa bb aa bb"), (3, "four words in all")]
+    rows += [(60, "aa bb aa bb aa bb aa bb aa bb aa"), (61, "aa bb aa bb aa bb"), (62, "four words in")]
+    want = dict(brute(rows, small))
+    for key, text in small:
+        k = min(5, len(_words(text)))
+        full = collections.Counter(_grams(_words(text), k))
+        for doc, body in rows:
+            own = collections.Counter(_grams(_words(body), k))
+            if own.total() < full.total() and own and (own & full).total() >= 0.8 * (own | full).total():
+                want[doc, key] = (0, round((own & full).total() / (own | full).total(), 9))
+    assert {(1, 1), (2, 1), (11, 1), (31, 1), (50, 1), (60, 2)} <= set(want) and not {(12, 1), (32, 1), (51, 1), (61, 2), (62, 3)} & set(want)
+    assert _got(spark, rows, small) == want
