@@ -1,16 +1,24 @@
 """Language-model scores by context-tree weighting over binary-decomposed bytes.
 
-A text is lower-cased (A-Z) and its UTF-8 bytes, ended by one end byte, are coded bit by bit, most significant first.  The context tree
-branches on the classes of the three bytes before (32 classes, fixed), and every context at every depth has a node for
-each of the 255 bit prefixes of the next byte.  A node's Krichevsky-Trofimov estimate and the product of its children are
-mixed half and half at all depths; with the counts of the training texts this gives each byte's probability in each deepest context, one
-table of 32^3 x 256 cells whatever the corpus.  Counting is one bincount per task and one aggregation.
+A text is lower-cased (A-Z) and its UTF-8 bytes, ended by one end byte, are coded bit by bit, most significant first.  A
+context is the `DEPTH` bytes before; at every depth from none to all of them there is a node for each of the 255 bit prefixes of the next byte.  A node's
+Krichevsky-Trofimov estimate and the product of its children are mixed half and half at all depths, which gives each bit's probability.
 
-The base score is a unigram model with add-one smoothing over words.  Its vocabulary grows with the corpus, so only
+What the model holds grows with the corpus, so it is a table and never a broadcast:
+
+1. Texts are dealt into chunks of about `CHUNK` bytes where they lie.  Each chunk is staged with its distinct grams (context and next byte in one long,
+   the nearest byte highest, so that a subtree is a range) and how often its training texts have them.
+2. Grams are added up over all chunks and brought together by the `SPLIT` nearest bytes; each such subtree has at most 256^(DEPTH - SPLIT + 1) grams whatever
+   the corpus.  It is weighted bottom-up and mixed top-down, depth by depth, in arrays.
+3. The subtrees' roots are added up to the nodes of the `SPLIT` upper depths: at most 256^(SPLIT - 1) x 255 rows at the deepest, a proven bound, which the driver
+   weights and broadcasts.  Grams get their final log probability.
+4. Each chunk asks for the grams it holds, once each, and adds them up over its texts.
+
+The base score is a unigram model with add-one smoothing over words.  Its vocabulary grows with the corpus too, so only
 its `HEAD_WORDS` most frequent words are broadcast; the other words of a text meet their counts in a shuffled join.
 
 Defined results: null text is empty; an empty text has the end token and the end byte; null doc_id counts as training (no remainder is 2);
-repeated rows are counted and scored separately; no training rows: uniform bytes, base counts 0; empty table, no rows; other columns are ignored.
+repeated rows are counted and scored separately; no training rows: every bit has probability one half, base counts 0; empty table, no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -21,137 +29,259 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batch, bytes_of, slices, staged, table
+from .common import batch, bytes_of, discard, slices, staged, table
 
-DEPTH, CLASSES, END = 3, 32, 0xFF
+#: Context bytes, and the nearest of them by which subtrees are dealt out.
+DEPTH, SPLIT, END = 5, 3, 0xFF
+#: Bytes of text in a chunk, bytes coded at once, grams of whole subtrees weighted at once.
+CHUNK, PIECE, GROUP = 32 << 20, 1 << 20, 200_000
 HEAD_WORDS = 100_000
 #: The end token: no word holds a space.
 END_TOKEN = b" "
 _FLUSH = 250_000
 
 
-def _classes() -> np.ndarray:
-    """Class of each byte: 26 letters, blank, line end, digits, other ASCII, first and following bytes of other characters."""
-    out = np.full(256, 29, np.int64)
-    out[97:123] = np.arange(26)
-    out[65:91] = np.arange(26)
-    out[[32, 9]] = 26
-    out[[10, 11, 12, 13]] = 27
-    out[48:58] = 28
-    out[128:192] = 30
-    out[192:256] = 31
-    return out
-
-
-_CLASS = _classes()
-
-
-def cells(text: bytes) -> np.ndarray:
-    """Context and byte of every coded byte as one number below 2^23; before the text stand line ends."""
-    data = np.frombuffer(text + bytes([END]), np.uint8).astype(np.int64)
-    c = np.concatenate([np.full(DEPTH, _CLASS[10]), _CLASS[data[:-1]]])
-    n = len(data)
-    context = sum(c[DEPTH - 1 - k : DEPTH - 1 - k + n] << (5 * k) for k in range(DEPTH))
-    return context << 8 | data
+def grams(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """One gram for each coded byte of the texts, and where each text's begin; before a text stand line ends."""
+    start = b"\n" * DEPTH
+    data = np.frombuffer(b"".join(x for t in texts for x in (start, t, bytes([END]))), np.uint8).astype(np.int64)
+    sizes = np.array([len(t) + 1 for t in texts], np.int64)
+    skip = np.repeat(np.arange(1, len(texts) + 1) * DEPTH, sizes)
+    at = np.arange(len(skip)) + skip
+    out = data[at - 1]
+    for back in range(2, DEPTH + 1):
+        out = out << 8 | data[at - back]
+    return out << 8 | data[at], np.cumsum(sizes) - sizes
 
 
-def count_cells(docs: DataFrame) -> DataFrame:
-    """cell, n over all rows of ``docs`` (text in column text)."""
-    schema = pa.schema([("cell", pa.int32()), ("n", pa.int64())])
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros(CLASSES**DEPTH * 256, np.int32)
-        size = 0
-
-        def out():
-            at = np.flatnonzero(total)
-            return batch(schema, pa.array(at.astype(np.int32)), pa.array(total[at].astype(np.int64)))
-
-        for b in slices(batches, 0):
-            found = []
-            for text in bytes_of(b.column(0)):
-                found.append(cells(text.lower()))
-            size += sum(map(len, found))
-            at, times = np.unique(np.concatenate(found), return_counts=True)
-            if size > 2**31 - 2:
-                yield out()
-                total[:], size = 0, sum(map(len, found))
-            total[at] += times.astype(np.int32)
-        yield out()
+def _pieces(texts: list[bytes]) -> Iterator[list[bytes]]:
+    """Texts in lists of about `PIECE` bytes."""
+    held, size = [], 0
+    for t in texts:
+        held.append(t)
+        size += len(t)
+        if size >= PIECE:
+            yield held
+            held, size = [], 0
+    if held:
+        yield held
 
-    return docs.select("text").mapInArrow(run, "cell int, n long").groupBy("cell").agg(F.sum("n").alias("n"))
 
+def _add_up(keys: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct keys, ascending, with the sums of their counts."""
+    order = np.argsort(keys, kind="stable")
+    keys, n = keys[order], n[order]
+    head = np.flatnonzero(np.r_[True, keys[1:] != keys[:-1]])
+    return keys[head], np.add.reduceat(n, head)
 
-def _log_gamma_half(n: np.ndarray) -> np.ndarray:
-    """log of gamma(n + 1/2) / gamma(1/2) for counts, each distinct count once."""
-    values, at = np.unique(n, return_inverse=True)
-    return np.array([math.lgamma(v + 0.5) for v in values.tolist()])[at].reshape(n.shape) - math.lgamma(0.5)
 
+_CHUNKS = "chunk long, doc_id long, text binary, grams array<long>, counts array<long>"
+_CHUNK_SCHEMA = pa.schema([("chunk", pa.int64()), ("doc_id", pa.int64()), ("text", pa.binary()), ("grams", pa.list_(pa.int64())), ("counts", pa.list_(pa.int64()))])
 
-def _log_factorial(n: np.ndarray) -> np.ndarray:
-    values, at = np.unique(n, return_inverse=True)
-    return np.array([math.lgamma(v + 1.0) for v in values.tolist()])[at].reshape(n.shape)
 
+def chunked(docs: DataFrame) -> DataFrame:
+    """Rows of texts (doc_id, lower-cased text) and rows of distinct grams with training counts, both under their chunk's number.
 
-def _nodes(counts: np.ndarray) -> np.ndarray:
-    """Zeros and ones at the 255 bit-prefix nodes: contexts x 256 counts to contexts x 256 x 2 (node 0 is unused)."""
-    out = np.zeros((*counts.shape, 2), counts.dtype)
-    level = counts
-    for bits in range(7, -1, -1):
-        pairs = level.reshape(len(counts), -1, 2)
-        out[:, 1 << bits : 2 << bits] = pairs
-        level = pairs.sum(2)
-    return out
+    ``docs`` has doc_id, text and train (boolean).
+    """
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        chunk, size = TaskContext.get().partitionId() << 24, 0
+        found: list[tuple[np.ndarray, np.ndarray]] = []
 
-def _estimates(counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Log probability of each node's training bits, and its estimate of a one."""
-    nodes = _nodes(counts)
-    total = nodes.sum(2)
-    own = _log_gamma_half(nodes[..., 0]) + _log_gamma_half(nodes[..., 1]) - _log_factorial(total)
-    return own, (nodes[..., 1] + 0.5) / (total + 1.0)
+        def close() -> Iterator[pa.RecordBatch]:
+            if found:
+                keys, n = _add_up(*(np.concatenate(x) for x in zip(*found, strict=True)))
+                for at in range(0, len(keys), 1 << 16):
+                    part = slice(at, at + (1 << 16))
+                    yield batch(_CHUNK_SCHEMA, [chunk], [None], [None], [keys[part]], [n[part]])
 
+        for b in slices(batches):
+            texts = [t.lower() for t in bytes_of(b.column(1))]
+            train = b.column(2).to_numpy(zero_copy_only=False).astype(bool)
+            yield batch(_CHUNK_SCHEMA, [chunk] * len(texts), b.column(0).cast(pa.int64()), texts, [None] * len(texts), [None] * len(texts))
+            for learn in (False, True):
+                for piece in _pieces([t for t, x in zip(texts, train, strict=True) if x == learn]):
+                    keys, n = np.unique(grams(piece)[0], return_counts=True)
+                    found.append((keys, n if learn else np.zeros(len(keys), np.int64)))
+            if len(found) > 16:
+                found = [_add_up(*(np.concatenate(x) for x in zip(*found, strict=True)))]
+            size += sum(map(len, texts))
+            if size >= CHUNK:
+                yield from close()
+                chunk, size, found = chunk + 1, 0, []
+        yield from close()
+
+    return docs.select("doc_id", "text", "train").mapInArrow(run, _CHUNKS)
+
+
+_SMALL = 1 << 12
+_LOG_HALF = np.r_[0.0, np.cumsum(np.log(np.arange(_SMALL) + 0.5))]
+_LOG_FACT = np.r_[0.0, np.cumsum(np.log(np.arange(_SMALL) + 1.0))]
+
+
+def _log_gamma(x: np.ndarray) -> np.ndarray:
+    """log gamma for large arguments, by Stirling's series."""
+    return (x - 0.5) * np.log(x) - x + 0.5 * math.log(2 * math.pi) + 1 / (12 * x) - 1 / (360 * x**3)
+
+
+def log_estimate(zeros: np.ndarray, ones: np.ndarray) -> np.ndarray:
+    """Log of the Krichevsky-Trofimov probability of so many zeros and ones."""
+
+    def half(n):
+        return np.where(n <= _SMALL, _LOG_HALF[np.minimum(n, _SMALL)], _log_gamma(n + 0.5) - math.lgamma(0.5))
+
+    total = zeros + ones
+    return half(zeros) + half(ones) - np.where(total <= _SMALL, _LOG_FACT[np.minimum(total, _SMALL)], _log_gamma(total + 1.0))
+
+
+class Level:
+    """Nodes of one depth and one bit: ascending ids (context and bit prefix), zeros, ones, and each gram's node."""
+
+    def __init__(self, keys: np.ndarray, n: np.ndarray, bit: int):
+        byte = keys & 255
+        node = keys >> 8 << 8 | 1 << bit | byte >> (8 - bit)
+        head = np.r_[True, node[1:] != node[:-1]]
+        self.first = np.flatnonzero(head)
+        self.of = np.cumsum(head) - 1
+        self.ids = node[self.first]
+        one = byte >> (7 - bit) & 1
+        self.ones = np.add.reduceat(n * one, self.first)
+        self.zeros = np.add.reduceat(n, self.first) - self.ones
+
+    def weigh(self, below: np.ndarray | None) -> None:
+        """Log weighted probability, and the share of the own estimate in it; ``below`` is the children's sum, None at the deepest."""
+        own = log_estimate(self.zeros, self.ones)
+        if below is None:
+            self.log, self.share = own, np.ones(len(own))
+        else:
+            self.log = np.logaddexp(own, below) - math.log(2)
+            self.share = np.exp(own - math.log(2) - self.log)
+
+    def estimate(self, bits: np.ndarray, at: np.ndarray) -> np.ndarray:
+        """Probability of the given bits at the nodes of the given grams."""
+        node = self.of[at]
+        return (np.where(bits, self.ones[node], self.zeros[node]) + 0.5) / (self.zeros[node] + self.ones[node] + 1.0)
+
+
+def weigh_subtrees(keys: np.ndarray, n: np.ndarray, depth: int, top: int) -> tuple[np.ndarray, list[Level]]:
+    """From grams of ``depth`` context bytes (ascending, with counts, whole subtrees at ``top``): the probability of each gram's eight
+    bits mixed from ``depth`` up to ``top``, and the eight levels of nodes at ``top``."""
+    rows = [(keys, n, np.arange(len(keys)))]  # per depth: grams, counts, and the place there of each gram of the deepest
+    down: list[np.ndarray] = []
+    for _ in range(depth - top):
+        key, count, place = rows[-1]
+        up, at = np.unique(key >> 16 << 8 | key & 255, return_inverse=True)
+        rows.append((up, np.bincount(at, count, len(up)).astype(np.int64), at[place]))
+        down.append(at)
+    mixed = np.empty((len(keys), 8), np.float64)
+    roots = []
+    for bit in range(8):
+        levels = []
+        for k, (key, count, _) in enumerate(rows):
+            level = Level(key, count, bit)
+            if k:
+                child = levels[-1]
+                level.weigh(np.bincount(level.of[down[k - 1][child.first]], child.log, len(level.ids)))
+            else:
+                level.weigh(None)
+            levels.append(level)
+        bits = keys >> (7 - bit) & 1
+        p = levels[0].estimate(bits, rows[0][2])
+        for level, (_, _, place) in zip(levels[1:], rows[1:], strict=True):
+            share = level.share[level.of[place]]
+            p = share * level.estimate(bits, place) + (1 - share) * p
+        mixed[:, bit] = p
+        roots.append(levels[-1])
+    return mixed, roots
+
+
+_TREE = "gram long, mixed array<float>, node long, zeros long, ones long, log double"
+_TREE_SCHEMA = pa.schema([("gram", pa.int64()), ("mixed", pa.list_(pa.float32())), ("node", pa.int64()), ("zeros", pa.int64()), ("ones", pa.int64()), ("log", pa.float64())])
+
+
+def subtrees(counts: DataFrame) -> DataFrame:
+    """From (gram, n): rows (gram, mixed) and rows of what the subtrees' roots add to the nodes above them."""
+
+    def solve(keys: np.ndarray, n: np.ndarray) -> Iterator[pa.RecordBatch]:
+        mixed, roots = weigh_subtrees(keys, n, DEPTH, SPLIT)
+        for at in range(0, len(keys), 1 << 16):
+            part = mixed[at : at + (1 << 16)].astype(np.float32)
+            m = len(part)
+            offsets = pa.array(np.arange(0, 8 * m + 1, 8, dtype=np.int32))
+            null = pa.nulls(m, pa.int64())
+            yield batch(_TREE_SCHEMA, pa.array(keys[at : at + m]), pa.ListArray.from_arrays(offsets, pa.array(part.reshape(-1))), null, null, null, pa.nulls(m, pa.float64()))
+        ids, zeros, ones, log = (np.concatenate([getattr(r, name) for r in roots]) for name in ("ids", "zeros", "ones", "log"))
+        up, at = np.unique(ids >> 16 << 8 | ids & 255, return_inverse=True)
+        add = lambda x: np.bincount(at, x, len(up))
+        yield batch(_TREE_SCHEMA, pa.nulls(len(up), pa.int64()), pa.nulls(len(up), pa.list_(pa.float32())), pa.array(up), pa.array(add(zeros).astype(np.int64)), pa.array(add(ones).astype(np.int64)), pa.array(add(log)))
 
-def weighted_table(counts: np.ndarray) -> np.ndarray:
-    """log10 of each byte's probability in each deepest context, from counts (32^DEPTH x 256).
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[tuple[np.ndarray, np.ndarray]] = []
+        size = 0
+        for b in batches:
+            if not b.num_rows:
+                continue
+            held.append(tuple(b.column(i).to_numpy(zero_copy_only=False) for i in range(2)))
+            size += b.num_rows
+            if size >= GROUP:
+                keys, n = (np.concatenate(x) for x in zip(*held, strict=True))
+                top = keys >> 8 * (DEPTH - SPLIT + 1)
+                end = int(np.searchsorted(top, top[-1]))  # the last subtree may go on in the next batch
+                if end:
+                    yield from solve(keys[:end], n[:end])
+                held, size = [(keys[end:], n[end:])], 0
+        if held:
+            yield from solve(*(np.concatenate(x) for x in zip(*held, strict=True)))
+
+    dealt = counts.select("gram", "n").repartition(F.shiftright("gram", 8 * (DEPTH - SPLIT + 1))).sortWithinPartitions("gram")
+    return dealt.mapInArrow(run, _TREE)
+
+
+def upper_nodes(sums: tuple[np.ndarray, ...]) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(ids, share of the own estimate, estimate of a one) for depths SPLIT - 1 down to 0, from the nodes of depth SPLIT - 1: ids, zeros, ones, children's logs."""
+    ids, zeros, ones, below = sums
+    out = []
+    while True:
+        own = log_estimate(zeros, ones)
+        log = np.logaddexp(own, below) - math.log(2)
+        out.append((ids, np.exp(own - math.log(2) - log), (ones + 0.5) / (zeros + ones + 1.0)))
+        if len(out) == SPLIT:
+            return out
+        ids, at = np.unique(ids >> 16 << 8 | ids & 255, return_inverse=True)
+        zeros, ones, below = (np.bincount(at, x, len(ids)) for x in (zeros, ones, log))
+        zeros, ones = zeros.astype(np.int64), ones.astype(np.int64)
+
+
+def gram_scores(tree: DataFrame) -> DataFrame:
+    """gram, score: log10 of the next byte's probability, for every gram of the staged :func:`subtrees`."""
+    sums = tree.where("node is not null").groupBy("node").agg(F.sum("zeros").alias("zeros"), F.sum("ones").alias("ones"), F.sum("log").alias("log")).orderBy("node").toArrow()
+    upper = upper_nodes(tuple(sums.column(c).to_numpy() for c in ("node", "zeros", "ones", "log"))) if sums.num_rows else []
+    shared = tree.sparkSession.sparkContext.broadcast(upper)
+    schema = pa.schema([("gram", pa.int64()), ("score", pa.float64())])
 
-    Going up, every node's log probability of its training bits is the half-and-half mixture of its own estimate and its
-    children's product.  Going down, the posterior weights of these mixtures combine the estimates of all depths.
-    The farthest class is the highest digit of a context, so contexts that differ in it alone lie one block apart; the deepest level is taken block by block.
-    """
-    blocks = counts.reshape(CLASSES, -1, 256)
-    children = sum(_estimates(block)[0] for block in blocks)
-    upper, level = [], blocks.sum(0)
-    for _ in range(DEPTH):
-        own, one = _estimates(level)
-        both = np.logaddexp(own, children)
-        upper.append((np.exp(own - both), one))
-        if len(level) > 1:
-            children = (both - math.log(2)).reshape(CLASSES, -1, 256).sum(0)
-            level = level.reshape(CLASSES, -1, 256).sum(0)
-    out = np.zeros(blocks.shape, np.float32)
-    value = np.arange(256)
-    for k, block in enumerate(blocks):
-        mixed = _estimates(block)[1]
-        for share, one in upper:
-            repeat = len(mixed) // len(one)
-            mixed = np.tile(share, (repeat, 1)) * np.tile(one, (repeat, 1)) + np.tile(1 - share, (repeat, 1)) * mixed
-        ones, zeros = np.log10(mixed), np.log10(1 - mixed)
-        for bits in range(8):
-            node = (1 << bits) | (value >> (8 - bits))
-            out[k] += np.where(value >> (7 - bits) & 1, ones[:, node], zeros[:, node])
-    return out.reshape(counts.shape)
-
-
-def train_table(docs: DataFrame) -> np.ndarray:
-    """The table for the texts of ``docs``; at most 32^3 x 256 counts come to the driver."""
-    counts = np.zeros(CLASSES**DEPTH * 256, np.int64)
-    for b in count_cells(docs).toArrow().to_batches():
-        counts[b.column(0).to_numpy()] = b.column(1).to_numpy()
-    return weighted_table(counts.reshape(-1, 256))
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        levels = shared.value
+        for b in batches:
+            if not b.num_rows:
+                continue
+            keys = b.column(0).to_numpy()
+            mixed = b.column(1).flatten().to_numpy().reshape(-1, 8).astype(np.float64)
+            total = np.zeros(len(keys))
+            for bit in range(8):
+                ones, p = keys >> (7 - bit) & 1, mixed[:, bit]
+                prefix = 1 << bit | (keys & 255) >> (8 - bit)
+                for depth, (ids, share, one) in zip(range(SPLIT - 1, -1, -1), levels, strict=True):
+                    at = np.searchsorted(ids, keys >> 8 * (DEPTH - depth + 1) << 8 | prefix)
+                    p = share[at] * np.where(ones, one[at], 1 - one[at]) + (1 - share[at]) * p
+                total += np.log10(p)
+            yield batch(schema, pa.array(keys), pa.array(total))
+
+    return tree.where("gram is not null").select("gram", "mixed").mapInArrow(run, "gram long, score double")
 
 
 def word_counts(docs: DataFrame) -> DataFrame:
@@ -173,50 +303,64 @@ def word_counts(docs: DataFrame) -> DataFrame:
     return docs.select("text").mapInArrow(run, "word binary, c long").groupBy("word").agg(F.sum("c").alias("c"))
 
 
+_ROWS = "doc_id long, n_bytes long, n_tokens long, n_known long, base_score double, score double, rest array<struct<word:binary,n:int>>"
+
+
 def score_documents(docs: DataFrame, held_remainder: int = 2, folds: int = 7) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, bits_per_byte for every row of ``docs``."""
     spark = docs.sparkSession
     held = F.coalesce(F.crc32(F.col("doc_id").cast("string")) % folds == held_remainder, F.lit(False))
-    training = docs.where(~held)
-    vocabulary = staged(word_counts(training), "ctw-words")
+    chunks = staged(chunked(docs.select("doc_id", "text", (~held).alias("train"))), "ctw-chunks")
+    found = chunks.where("grams is not null").select("chunk", F.explode(F.arrays_zip("grams", "counts")).alias("g")).select("chunk", F.col("g.grams").alias("gram"), F.col("g.counts").alias("n"))
+    tree = staged(subtrees(found.groupBy("gram").agg(F.sum("n").alias("n"))), "ctw-tree")
+    scores = staged(gram_scores(tree), "ctw-grams")
+    discard(tree)
+    texts = chunks.where("grams is null").select("chunk", "doc_id", "text")
+
+    vocabulary = staged(word_counts(texts.where(~held)), "ctw-words")
     sums = vocabulary.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
     n, v = sums["n"], sums["v"]
     top = vocabulary.orderBy(F.col("c").desc(), "word").limit(HEAD_WORDS)
     head = {bytes(r["word"]): r["c"] for r in top.toLocalIterator()}
     least = min(head.values(), default=0)
-    shared = spark.sparkContext.broadcast((head, train_table(training)))
+    shared = spark.sparkContext.broadcast(head)
     log_unit = math.log10(n + v + 1)
     rest = pa.list_(pa.struct([("word", pa.binary()), ("n", pa.int32())]))
     schema = pa.schema([("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64()), ("rest", rest)])
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        head, logs = shared.value
-        logs = logs.reshape(-1)
-        scale = {w: math.log10(c + 1) for w, c in head.items()}
-        for b in slices(batches):
+    def solve(mine: pa.Table, known: pa.Table) -> pa.Table:
+        """All rows of one chunk."""
+        keys, logs = known.column("gram").to_numpy(), known.column("score").to_numpy()
+        order = np.argsort(keys)
+        keys, logs = keys[order], logs[order]
+        scale = {w: math.log10(c + 1) for w, c in shared.value.items()}
+        out = []
+        for b in slices(iter(mine.select(["doc_id", "text"]).to_batches()), max_bytes=PIECE):
+            texts = b.column(1).to_pylist()
+            here, starts = grams(texts)
             cols: tuple[list, ...] = ([], [], [], [], [], [])
-            for text in bytes_of(b.column(1)):
-                text = text.lower()
+            for text, score in zip(texts, np.add.reduceat(logs[np.searchsorted(keys, here)], starts).tolist(), strict=True):
                 words = text.split()
                 tokens = Counter(words)
                 tokens[END_TOKEN] += 1
-                known, base, others = 0, 0.0, []
+                n_known, base, others = 0, 0.0, []
                 for w, k in tokens.items():
                     s = scale.get(w)
                     if s is None:
                         others.append({"word": w, "n": k})
                     else:
-                        known += k
+                        n_known += k
                         base += k * s
                 total = len(words) + 1
-                row = (len(text), total, known, base - total * log_unit, float(logs[cells(text)].sum(dtype=np.float64)), others)
-                for c, x in zip(cols, row, strict=True):
+                for c, x in zip(cols, (len(text), total, n_known, base - total * log_unit, score, others), strict=True):
                     c.append(x)
-            yield batch(schema, b.column(0).cast(pa.int64()), *cols)
+            out.append(batch(schema, b.column(0), *cols))
+        return pa.Table.from_batches(out, schema)
 
-    spec = "doc_id long, n_bytes long, n_tokens long, n_known long, base_score double, score double, rest array<struct<word:binary,n:int>>"
-    numbered = docs.select("doc_id", "text").mapInArrow(run, spec).withColumn("row", F.monotonically_increasing_id())
+    asked = found.select("chunk", "gram").join(scores, "gram").select(F.col("chunk").alias("g_chunk"), "gram", "score")
+    numbered = texts.groupBy("chunk").cogroup(asked.groupBy("g_chunk")).applyInArrow(solve, _ROWS).withColumn("row", F.monotonically_increasing_id())
     rows = staged(numbered, "ctw-rows")
+    discard(chunks, scores)
     tail = vocabulary.where(F.col("c") <= least).select(F.col("word").alias("t_word"), "c")
     known = rows.select("row", F.explode("rest").alias("w")).select("row", "w.word", "w.n").join(tail, F.col("word") == F.col("t_word"))
     added = known.groupBy(F.col("row").alias("a_row")).agg(F.sum("n").alias("more"), F.sum(F.col("n") * F.log10(F.col("c") + 1)).alias("gain"))
