@@ -2,88 +2,112 @@
 
 A line's key is the line stripped of ASCII white space with A-Z lower-cased.  Long keys that
 enough documents share lose their lines everywhere but in the largest document id.  Only a
-128-bit digest of a key is shuffled.  (digest, document) pairs are range-partitioned with a
-secondary sort by document, largest first, so even one digest held by most documents lies in many
-ranges; each range streams its runs into one row per digest, and only those rows meet.  Decisions
-come back per document as a sparse keep bitmap: word number -> 64 bits, set where a line is dropped.
+128-bit digest of a key is shuffled.  Digests are range-partitioned with a secondary sort by document, largest first, and
+position; a run of equal digests then streams by: its first document is the one that keeps the line, and its rank tells whether the run has enough documents.
+Decisions come back per document as a sparse keep bitmap: word number -> 64 bits, set where a line is kept; words without a dropped line are left out.
+
+A digest that very many lines have would fill a range of its own.  Such digests, known from a hash sample of the lines, are added up per
+task first instead, and their few rows of (digest, keeper) are broadcast to the lines, which stay where they are.  The sample
+only chooses the way; both ways give the same decisions.
 
 Defined results: null or empty text is one empty line; null doc_id ranks below every id and forms one
 document; identical repeated rows count as one document and get the same decision; empty table, no rows; other columns
-are ignored by :func:`line_decisions` and kept by :func:`dedup_lines`.
+are ignored by :func:`line_decisions` and kept by :func:`dedup_lines`, whatever their names.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, checked_broadcast, staged, table
+from .common import ascii_lower, staged, table
 
-#: Rows of (digest, keeper) that may be broadcast: 48 bytes each, 24 MB at most.
-BROADCAST_ROWS = 500_000
-_TEXT = "coalesce(text, '')"
+#: Lines in the sample that finds very common digests, about; digests with over 1 / `HOT_SHARE` of the sample are common, so fewer than that many are.
+SAMPLE_LINES, HOT_SHARE = 1_000_000, 2_000
+#: Lines of the sample that a digest has at least if it is called common.
+HOT_LEAST = 1_000
+_TEXT = "coalesce({}, '')"
+_BLANKS = " \t\n\x0b\x0c\r"
 
 
 def _key(line):
-    edge = r"[\x20\x09-\x0D]+"
-    return ascii_lower(F.regexp_replace(line, rf"^{edge}|{edge}$", ""))
+    return ascii_lower(F.btrim(line, F.lit(_BLANKS)))
 
 
 def line_keys(docs: DataFrame, min_chars: int) -> DataFrame:
     """ld_doc, ld_text (row key within a document), ld_pos, ld_key: every line whose key is long enough."""
-    lines = docs.select(F.col("doc_id").alias("ld_doc"), F.xxhash64(F.expr(_TEXT)).alias("ld_text"), F.posexplode(F.split(F.expr(_TEXT), "\n", -1)).alias("ld_pos", "line"))
+    text = _TEXT.format("text")
+    lines = docs.select(F.col("doc_id").alias("ld_doc"), F.xxhash64(F.expr(text)).alias("ld_text"), F.posexplode(F.split(F.expr(text), "\n", -1)).alias("ld_pos", "line"))
     # A key is never longer than its line, so short lines leave before the costly part.
     keyed = lines.where(F.length("line") >= min_chars).withColumn("key", _key("line")).where(F.length("key") >= min_chars)
     return keyed.select("ld_doc", "ld_text", "ld_pos", F.unhex(F.substring(F.sha2("key", 256), 1, 32)).alias("ld_key"))
 
 
-def shared_keys(keys: DataFrame, min_docs: int) -> DataFrame:
-    """sk_key, sk_keeper: digests found in at least ``min_docs`` documents, with the largest of them."""
-    pairs = keys.groupBy("ld_key", "ld_doc").agg(F.min("ld_pos").alias("ld_pos"))
-    runs = pairs.repartitionByRange(F.col("ld_key"), F.col("ld_doc").desc(), F.col("ld_pos")).sortWithinPartitions(F.col("ld_key"), F.col("ld_doc").desc(), F.col("ld_pos"))
-    return runs.groupBy(F.col("ld_key").alias("sk_key")).agg(F.count("*").alias("n"), F.max("ld_doc").alias("sk_keeper")).where(F.col("n") >= min_docs).drop("n")
+def _common(keys: DataFrame) -> DataFrame:
+    """c_key: fewer than `HOT_SHARE` digests, those that a hash sample often has."""
+    share = max(1, keys.count() // SAMPLE_LINES)
+    some = keys.where(F.pmod(F.xxhash64("ld_doc", "ld_text", "ld_pos"), F.lit(share)) == 0).groupBy(F.col("ld_key").alias("c_key")).agg(F.count("*").alias("n"))
+    some = staged(some, "line-sample")
+    total = some.agg(F.sum("n")).first()[0] or 0
+    return some.where(F.col("n") > max(HOT_LEAST, total // HOT_SHARE)).select("c_key")
 
 
-def drop_bitmaps(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> DataFrame:
-    """bm_doc, bm_text, bm_dropped (map of word number to 64 bits): rows of documents that lose lines."""
+def dropped_lines(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> DataFrame:
+    """ld_doc, ld_text, ld_pos of the lines that go."""
     keys = staged(line_keys(docs, min_chars), "line-keys")
-    shared = staged(shared_keys(keys, min_docs), "line-shared")
-    gone = keys.join(checked_broadcast(shared, BROADCAST_ROWS), F.col("ld_key") == F.col("sk_key")).where(~F.col("ld_doc").eqNullSafe(F.col("sk_keeper")))
-    words = gone.groupBy("ld_doc", "ld_text", F.floor(F.col("ld_pos") / 64).cast("int").alias("word")).agg(F.bit_or(F.expr("shiftleft(1L, cast(ld_pos % 64 as int))")).alias("bits"))
-    return words.groupBy(F.col("ld_doc").alias("bm_doc"), F.col("ld_text").alias("bm_text")).agg(F.map_from_entries(F.collect_list(F.struct("word", "bits"))).alias("bm_dropped"))
+    common = F.broadcast(staged(_common(keys), "line-common"))
+    cool = keys.join(common, F.col("ld_key") == F.col("c_key"), "left_anti")
+    newest = F.col("ld_doc").desc_nulls_last()
+    runs = cool.repartitionByRange("ld_key").sortWithinPartitions("ld_key", newest, "ld_pos")
+    run = Window.partitionBy("ld_key").orderBy(newest)
+    seen = runs.withColumn("rank", F.dense_rank().over(run)).withColumn("docs", F.max("rank").over(Window.partitionBy("ld_key")))
+    gone = seen.where((F.col("rank") > 1) & (F.col("docs") >= min_docs)).select("ld_doc", "ld_text", "ld_pos")
+
+    hot = keys.join(common, F.col("ld_key") == F.col("c_key"))
+    held = hot.select("c_key", "ld_doc").distinct().groupBy(F.col("c_key").alias("k_key")).agg(F.count("*").alias("docs"), F.max("ld_doc").alias("keeper")).where(F.col("docs") >= min_docs)
+    also = hot.join(F.broadcast(held), F.col("c_key") == F.col("k_key")).where(~F.col("ld_doc").eqNullSafe(F.col("keeper"))).select("ld_doc", "ld_text", "ld_pos")
+    return gone.unionByName(also)
+
+
+def keep_bitmaps(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> DataFrame:
+    """bm_doc, bm_text, bm_keep (map of word number to 64 bits), bm_dropped (number of lines): rows of documents that lose lines."""
+    bit = F.expr("shiftleft(1L, cast(ld_pos % 64 as int))")
+    # Rows that repeat a document repeat its lines: a bit is set once, however often it comes.
+    words = dropped_lines(docs, min_chars, min_docs).groupBy("ld_doc", "ld_text", F.floor(F.col("ld_pos") / 64).cast("int").alias("word")).agg(F.bit_or(bit).alias("bits"))
+    pairs = F.array_sort(F.collect_list(F.struct("word", F.bitwise_not("bits").alias("bits"))))
+    return words.groupBy(F.col("ld_doc").alias("bm_doc"), F.col("ld_text").alias("bm_text")).agg(F.map_from_entries(pairs).alias("bm_keep"), F.sum(F.bit_count("bits")).alias("bm_dropped"))
 
 
 def line_decisions(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> DataFrame:
-    """All columns of ``docs`` plus ld_lines, ld_n_dropped, ld_keep_bitmap (null: all stay) and ld_kept_text."""
-    maps = drop_bitmaps(docs, min_chars, min_docs)
-    rows = docs.withColumn("ld_key_text", F.xxhash64(F.expr(_TEXT)))
-    joined = rows.join(maps, rows["doc_id"].eqNullSafe(maps["bm_doc"]) & (rows["ld_key_text"] == maps["bm_text"]), "left")
-    lines = "split({}, '\n', -1)".format(_TEXT)
-    kept = f"filter({lines}, (l, i) -> (coalesce(bm_dropped[cast(i div 64 as int)], 0L) & shiftleft(1L, cast(i % 64 as int))) = 0)"
-    dropped = "aggregate(map_values(bm_dropped), 0L, (n, w) -> n + bit_count(w))"
-    return (
-        joined.withColumn("ld_lines", F.expr(f"cast(size({lines}) as long)"))
-        .withColumn("ld_n_dropped", F.expr(f"coalesce({dropped}, 0L)"))
-        .withColumn("ld_kept_text", F.expr(f"if(bm_dropped is null, {_TEXT}, array_join({kept}, '\n'))"))
-        .withColumnRenamed("bm_dropped", "ld_keep_bitmap")
-        .drop("ld_key_text", "bm_doc", "bm_text")
-    )
+    """doc (all columns of ``docs`` as a struct), ld_lines, ld_n_dropped, ld_keep_bitmap (null: all stay) and ld_kept_text."""
+    maps = keep_bitmaps(docs, min_chars, min_docs)
+    text = _TEXT.format("doc.text")
+    rows = docs.select(F.struct(*(docs[c] for c in docs.columns)).alias("doc")).withColumn("ld_text", F.xxhash64(F.expr(text)))
+    joined = rows.join(maps, F.col("doc.doc_id").eqNullSafe(F.col("bm_doc")) & (F.col("ld_text") == F.col("bm_text")), "left")
+    lines = f"split({text}, '\n', -1)"
+    kept = f"filter({lines}, (l, i) -> (coalesce(bm_keep[cast(i div 64 as int)], -1L) & shiftleft(1L, cast(i % 64 as int))) <> 0)"
+    return joined.select(
+        "doc", F.expr(f"cast(size({lines}) as long)").alias("ld_lines"), F.coalesce("bm_dropped", F.lit(0)).cast("long").alias("ld_n_dropped"), F.col("bm_keep").alias("ld_keep_bitmap"),
+        F.expr(f"if(bm_keep is null, {text}, array_join({kept}, '\n'))").alias("ld_kept_text"),
+    )
 
 
 def dedup_lines(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> DataFrame:
     """The documents with their shared lines removed; ``n_chars``, where present, follows the new text."""
-    names = docs.columns
-    out = line_decisions(docs, min_chars, min_docs).withColumn("text", F.when(F.col("ld_n_dropped") > 0, F.col("ld_kept_text")).otherwise(F.col("text")))
-    if "n_chars" in names:
-        out = out.withColumn("n_chars", F.when(F.col("ld_n_dropped") > 0, F.length("text")).otherwise(F.col("n_chars")).cast(docs.schema["n_chars"].dataType))
-    return out.select(*names)
+    changed = F.col("ld_n_dropped") > 0
+    new = {"text": F.when(changed, F.col("ld_kept_text")).otherwise(F.col("doc.text"))}
+    if "n_chars" in docs.columns:
+        new["n_chars"] = F.when(changed, F.length("ld_kept_text")).otherwise(F.col("doc.n_chars")).cast(docs.schema["n_chars"].dataType)
+    return line_decisions(docs, min_chars, min_docs).select(*(new.get(c, F.col("doc")[c]).alias(c) for c in docs.columns))
 
 
 def op5_line_dedup(spark, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    return line_decisions(docs).select("doc_id", F.col("ld_lines").alias("n_lines"), F.col("ld_n_dropped").alias("n_dropped"), F.sha2("ld_kept_text", 256).alias("kept_sha256"))
+    bitmap = F.expr("array_join(transform(map_entries(ld_keep_bitmap), e -> concat(e.key, ':', lower(lpad(hex(e.value), 16, '0')))), ',')")
+    return line_decisions(docs).select("doc.doc_id", F.col("ld_lines").alias("n_lines"), F.col("ld_n_dropped").alias("n_dropped"), F.sha2("ld_kept_text", 256).alias("kept_sha256"), F.coalesce(bitmap, F.lit("")).alias("keep_bitmap"))
 
 
+#: keep_bitmap: of each word of 64 lines that loses one its number and the bits of the lines that stay, hexadecimal, comma-joined.
 OP5_SQL = r"""
 WITH lines AS (
   SELECT doc_id, unnest(l) AS line, unnest(range(len(l))) AS pos
@@ -94,8 +118,16 @@ keyed AS (
 shared AS (
   SELECT key, max(doc_id) AS keeper FROM keyed WHERE length(key) >= 40 GROUP BY key HAVING count(DISTINCT doc_id) >= 5),
 marked AS (
-  SELECT k.doc_id, k.pos, k.line, s.key IS NOT NULL AND k.doc_id <> s.keeper AS gone FROM keyed k LEFT JOIN shared s ON k.key = s.key)
-SELECT doc_id, count(*) AS n_lines, CAST(count(*) FILTER (gone) AS BIGINT) AS n_dropped,
-  sha256(coalesce(string_agg(line, chr(10) ORDER BY pos) FILTER (NOT gone), '')) AS kept_sha256
-FROM marked GROUP BY doc_id
+  SELECT k.doc_id, k.pos, k.line, s.key IS NOT NULL AND k.doc_id <> s.keeper AS gone FROM keyed k LEFT JOIN shared s ON k.key = s.key),
+decided AS (
+  SELECT doc_id, count(*) AS n_lines, CAST(count(*) FILTER (gone) AS BIGINT) AS n_dropped,
+    sha256(coalesce(string_agg(line, chr(10) ORDER BY pos) FILTER (NOT gone), '')) AS kept_sha256
+  FROM marked GROUP BY doc_id),
+words AS (
+  SELECT doc_id, pos // 64 AS word, 18446744073709551615::HUGEINT - sum(1::HUGEINT << CAST(pos % 64 AS INT)) AS bits
+  FROM marked WHERE gone GROUP BY ALL),
+maps AS (
+  SELECT doc_id, string_agg(word || ':' || lower(lpad(to_hex(CAST(bits AS UBIGINT)), 16, '0')), ',' ORDER BY word) AS keep_bitmap
+  FROM words GROUP BY doc_id)
+SELECT d.*, coalesce(keep_bitmap, '') AS keep_bitmap FROM decided d LEFT JOIN maps USING (doc_id)
 """
