@@ -5,9 +5,12 @@ all documents, a proportional part of every length class, and a bounded knapsack
 left of the budget.  The knapsack sees only (length, count) classes, never documents; which
 documents of a class are taken follows a seeded hash order.
 
+The knapsack table spans `KNAPSACK_WORDS`; of a larger rest whole documents are taken first, the longest lengths before the shorter ones, until it fits.
+
 Defined results: null text has size 0; null source is a source of its own, ordered last; an empty
 table gives no rows; a source of size 0 has target 0; documents of size 0 may be taken without effect;
-repeated rows count separately; other columns are ignored by :func:`mix` and kept by :func:`mixed_documents`.
+null doc_id is an id like others; repeated rows, and rows that share a doc_id, count and are chosen separately; other columns are ignored by :func:`mix` and kept, whatever their names
+(but ``mix_copies`` and ``mix_row``, which would be replaced), by :func:`mixed_documents`.
 """
 
 from __future__ import annotations
@@ -26,7 +29,7 @@ BUCKETS = 4096
 #: Words of budget that the knapsack table spans.
 KNAPSACK_WORDS = 16_384
 #: Sources whose totals the driver handles at once; far more than any mixture names.
-MAX_SOURCES = 1_000_000
+MAX_SOURCES = 100_000
 #: Rows of (doc_id, copies) that may be broadcast to the texts: 24 bytes each.
 BROADCAST_ROWS = 1_000_000
 SEED = 20_240_501
@@ -92,19 +95,22 @@ def plan_counts(lengths: Sequence[int], counts: Sequence[int], budget: int) -> l
     return [b + e for b, e in zip(base, extra, strict=True)]
 
 
-def sizes(docs: DataFrame) -> DataFrame:
-    """doc_id, source, size: exact words of whole texts."""
+def sizes(docs: DataFrame, *extra: str) -> DataFrame:
+    """doc_id, source, size (exact words of whole texts) and mark (hash of the text), with the columns ``extra``."""
     words = F.coalesce(F.regexp_count(F.col("text"), F.lit(WORD)), F.lit(0)).cast("long")
-    return docs.select("doc_id", "source", words.alias("size"))
+    return docs.select("doc_id", "source", words.alias("size"), F.xxhash64("text").alias("mark"), *extra)
 
 
 def mix(docs: DataFrame, weights: Sequence[float] = (5, 2, 1), max_epochs: int = 3, seed: int = SEED) -> DataFrame:
     """doc_id, source, size, source_size, target, copies, taken: how often the mixture takes each document."""
-    rows = staged(sizes(docs).withColumn("bucket", F.pmod(F.xxhash64(F.lit(seed), "doc_id"), F.lit(BUCKETS))), "mix-sizes")
-    return _planned(rows, weights, max_epochs, seed)
+    return _planned(_sized(docs, seed), weights, max_epochs, seed)
+
+
+def _sized(docs: DataFrame, seed: int, *extra: str) -> DataFrame:
+    return staged(sizes(docs, *extra).withColumn("bucket", F.pmod(F.xxhash64(F.lit(seed), "doc_id", "mark"), F.lit(BUCKETS))), "mix-sizes")
 
 
-def _planned(rows: DataFrame, weights: Sequence[float], max_epochs: int, seed: int) -> DataFrame:
+def _planned(rows: DataFrame, weights: Sequence[float], max_epochs: int, seed: int, *extra: str) -> DataFrame:
     spark = rows.sparkSession
     found = rows.groupBy("source").agg(F.sum("size").alias("n")).limit(MAX_SOURCES + 1).collect()
     if len(found) > MAX_SOURCES:
@@ -131,21 +137,22 @@ def _planned(rows: DataFrame, weights: Sequence[float], max_epochs: int, seed: i
         .join(quotas, same("b_source", "c_source") & (F.col("b_size") == F.col("c_size")))
         .select("b_source", "b_size", "b_bucket", F.greatest(F.lit(0), F.least("n", F.col("quota") - F.col("before"))).alias("chosen"))
     )
-    ranked = Window.partitionBy("source", "size", "bucket").orderBy(F.xxhash64(F.lit(seed + 1), "doc_id"), "doc_id")
+    ranked = Window.partitionBy("source", "size", "bucket").orderBy(F.xxhash64(F.lit(seed + 1), "doc_id", "mark"), "doc_id", "mark")
     return (
         rows.withColumn("place", F.row_number().over(ranked))
         .join(buckets, same("source", "b_source") & (F.col("size") == F.col("b_size")) & (F.col("bucket") == F.col("b_bucket")), "left")
         .join(F.broadcast(per_source), same("source", "p_source"))
         .withColumn("copies", F.col("passes") + F.when(F.col("place") <= F.col("chosen"), 1).otherwise(0))
-        .select("doc_id", "source", "size", "source_size", "target", "copies", (F.col("copies") * F.col("size")).alias("taken"))
+        .select("doc_id", "source", "size", "source_size", "target", "copies", (F.col("copies") * F.col("size")).alias("taken"), *extra)
     )
 
 
 def mixed_documents(docs: DataFrame, weights: Sequence[float] = (5, 2, 1), max_epochs: int = 3, seed: int = SEED) -> DataFrame:
     """The documents that the mixture takes at least once, with their columns and ``mix_copies``."""
-    picked = mix(docs, weights, max_epochs, seed).where("copies > 0").groupBy(F.col("doc_id").alias("mix_doc_id")).agg(F.max("copies").alias("mix_copies"))
+    rows = staged(docs.withColumn("mix_row", F.monotonically_increasing_id()), "mix-rows")
+    picked = _planned(_sized(rows, seed, "mix_row"), weights, max_epochs, seed, "mix_row").where("copies > 0").select("mix_row", F.col("copies").alias("mix_copies"))
     picked = checked_broadcast(staged(picked, "mix-picked"), BROADCAST_ROWS)
-    return docs.join(picked, docs["doc_id"].eqNullSafe(picked["mix_doc_id"])).drop("mix_doc_id")
+    return rows.join(picked, "mix_row").select(*(rows[c] for c in docs.columns if c != "mix_copies"), "mix_copies")
 
 
 def op10_mixing(spark, sf_dir: str) -> DataFrame:

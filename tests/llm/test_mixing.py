@@ -67,3 +67,43 @@ def test_documents_keep_their_columns(spark):
     df = docs(spark, _rows())
     got = m.mixed_documents(df)
     assert got.columns == [*df.columns, "mix_copies"] and 0 < got.count() <= len(_rows()) and got.where("mix_copies < 1").count() == 0
+
+
+def test_rows_that_share_an_id_are_chosen_by_themselves(spark):
+    """Null ids and ids that occur in several sources: every row gets its own copies, and the words meet the targets."""
+    rows = [(None, prose(i, 20 + i % 7), f"s{i % 3}") for i in range(60)] + [(i % 5, prose(100 + i, 30), f"s{i % 2}") for i in range(60)] + [(7, "same row again", "s2")] * 5
+    df = docs(spark, rows).selectExpr("*", "1 AS copies", "2 AS taken", "3 AS bucket", "4 AS place", "5 AS mark")
+    got = m.mixed_documents(df).collect()
+    one = {(r["doc_id"], r["source"], r["size"], r["copies"]) for r in m.mix(df).collect() if r["copies"]}
+    assert {(r["doc_id"], r["source"], len(words(r["text"])), r["mix_copies"]) for r in got} == one
+    size, taken = {}, {}
+    for _, text, source in rows:
+        size[source] = size.get(source, 0) + len(words(text))
+    for r in got:
+        assert (r["copies"], r["taken"], r["bucket"], r["place"], r["mark"]) == (1, 2, 3, 4, 5)
+        taken[r["source"]] = taken.get(r["source"], 0) + r["mix_copies"] * len(words(r["text"]))
+    goal = m.targets(size, (5, 2, 1), 3)
+    assert all(abs(taken[s] - goal[s]) <= 20 for s in size)
+
+
+def test_choice_equals_a_plain_version(spark):
+    """Whole passes and counts per length from the plan, documents of a length in seeded hash order."""
+    from pyspark.sql import functions as F
+
+    rows = _rows()
+    df = docs(spark, rows)
+    keyed = m.sizes(df).select("*", F.pmod(F.xxhash64(F.lit(m.SEED), "doc_id", "mark"), F.lit(m.BUCKETS)).alias("b"), F.xxhash64(F.lit(m.SEED + 1), "doc_id", "mark").alias("h")).collect()
+    totals, classes = {}, {}
+    for r in keyed:
+        totals[r["source"]] = totals.get(r["source"], 0) + r["size"]
+        classes.setdefault(r["source"], {}).setdefault(r["size"], []).append(r)
+    goal, want = m.targets(totals, (5, 2, 1), 3), []
+    for s, by_size in classes.items():
+        n = totals[s]
+        whole = min(3, int(goal[s] // n)) if n else 0
+        budget = 0 if whole == 3 else min(n, max(0, int(goal[s] - whole * n + 0.5)))
+        lengths = sorted(by_size)
+        for length, k in zip(lengths, m.plan_counts(lengths, [len(by_size[x]) for x in lengths], budget), strict=True):
+            for place, r in enumerate(sorted(by_size[length], key=lambda r: (r["b"], r["h"]))):
+                want.append((str(r["doc_id"]), str(s), length, whole + (place < k)))
+    assert sorted((str(r["doc_id"]), str(r["source"]), r["size"], r["copies"]) for r in m.mix(df).collect()) == sorted(want)
