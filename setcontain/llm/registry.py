@@ -16,4 +16,4 @@ QUERIES = {
     "op9_toxicity": toxicity.op9_toxicity,
     "op10_mixing": mixing.op10_mixing,
 }
-ORACLE_SQL = {"op3_warc": warc.OP3_SQL, "op5_line_dedup": line_dedup.OP5_SQL}
+ORACLE_SQL = {"op3_warc": warc.OP3_SQL, "op5_line_dedup": line_dedup.OP5_SQL, "op6_decontamination": decontamination.OP6_SQL}

@@ -50,7 +50,7 @@ def _rows():
 def _got(spark, rows, items, **kw):
     bench = spark.createDataFrame(items, "item_id long, text string").selectExpr("*", "1 AS doc_id")
     found = d.contaminated(docs(spark, rows), bench, **kw).collect()
-    assert all(r["distance"] <= d.radius_for(0.8) for r in found)
+    assert all(r["distance"] <= d.radius_for(0.8) for r in found) and len({(r["doc_id"], r["item_id"]) for r in found}) == len(found)
     return {(r["doc_id"], r["item_id"]): (r["start"], round(r["similarity"], 9)) for r in found}
 
 
@@ -68,7 +68,7 @@ def test_empty_tables(spark):
 
 
 def test_radius():
-    assert d.radius_for(0.8) == 22 and d.radius_for(1.0) == 0 and d.radius_for(0.01) <= 63
+    assert d.radius_for(0.8) == 62 and d.radius_for(1.0) == 0 and d.radius_for(0.01) <= 255 and d.radius_for(0.8, 64) == 22
 
 
 def test_clean_documents_stay(spark):
@@ -102,3 +102,47 @@ def test_documents_shorter_than_the_item(spark):
                 want[doc, key] = (0, round((own & full).total() / (own | full).total(), 9))
     assert {(1, 1), (2, 1), (11, 1), (31, 1), (50, 1), (60, 2)} <= set(want) and not {(12, 1), (32, 1), (51, 1), (61, 2), (62, 3)} & set(want)
     assert _got(spark, rows, small) == want
+
+
+@pytest.mark.parametrize("split", [(3, 0), (2, 1), (0, 3)])
+def test_index_finds_all_within_the_radius(spark, monkeypatch, split):
+    """Against all pairs of one length, and far fewer pairs meet than there are."""
+    import random
+
+    from pyspark.sql import functions as F
+
+    monkeypatch.setattr(d, "shared_flips", lambda *_: split)
+    r = random.Random(4)
+    prints = [[r.getrandbits(64) for _ in range(4)] for _ in range(60)]
+    near = []
+    for i, p in enumerate(prints):
+        whole = sum(x << 64 * k for k, x in enumerate(p))
+        for b in r.sample(range(256), r.choice([0, 5, 50, 60, 62, 63, 70])):
+            whole ^= 1 << b
+        near.append((i, [whole >> 64 * k & (2**64 - 1) for k in range(4)]))
+    signed = lambda p: [x - (1 << 64) if x >> 63 else x for x in p]
+    items = spark.createDataFrame([(i, 30 + i % 2, signed(p)) for i, p in enumerate(prints)], "i_id long, length int, i_print array<long>")
+    unique = spark.createDataFrame([(i, 30 + i % 2, signed(p)) for i, p in near], "u_id long, length int, w_print array<long>")
+    got = {(x["u_id"], x["i_id"], x["distance"]) for x in d.fingerprint_pairs(unique, items, 62).collect()}
+    gap = lambda p, q: sum((x ^ y).bit_count() for x, y in zip(p, q, strict=True))
+    want = {(i, j, gap(p, q)) for i, p in near for j, q in enumerate(prints) if i % 2 == j % 2 and gap(p, q) <= 62}
+    assert got == want and len(want) > 20
+    keys = [set(unique.where(F.col("u_id") == i).select(F.explode(F.expr(d._block_keys("w_print", "length", 3)))).toPandas()["col"]) for i in range(0, 10, 2)]
+    far = [set(items.where(F.col("i_id") == j).select(F.explode(F.expr(d._block_keys("i_print", "length", 0)))).toPandas()["col"]) for j in range(10, 60, 2)]
+    met = [bool(a & b) for a in keys for b in far]
+    assert sum(met) < 0.35 * len(met)
+
+
+def test_fingerprints_and_bags(spark):
+    row = spark.sql(f"SELECT {d._print('a')} AS p, {d._print('b')} AS q, {d._bag('a')} AS x, {d._bag('c')} AS y FROM (SELECT array(1L, 2L, 2L, 3L) AS a, array(3L, 2L, 1L, 2L) AS b, array(2L, 2L, 2L, 3L) AS c)").first()
+    assert row["p"] == row["q"] and len(set(row["p"])) == 4 and len(set(row["x"])) == 4 and len(set(row["x"]) & set(row["y"])) == 3
+
+
+def test_rows_that_share_an_id(spark):
+    """Null and repeated ids: only the rows go whose text is contaminated."""
+    bench = spark.createDataFrame(ITEMS, "item_id long, text string")
+    dirty = prose(1, 30) + " " + ITEMS[0][1]
+    df = docs(spark, [(None, dirty), (None, prose(2, 60)), (None, None), (1, prose(3, 60)), (1, dirty), (1, dirty), (2, prose(4, 10))]).selectExpr("*", "1 AS mark", "2 AS bad_doc")
+    left = d.drop_contaminated(df, bench)
+    assert left.columns == df.columns and sorted(str((r["doc_id"], r["text"] == dirty)) for r in left.collect()) == sorted(map(str, [(None, False), (None, False), (1, False), (2, False)]))
+    assert sorted((str(r["doc_id"]), r["item_id"]) for r in d.contaminated(df, bench).collect()) == [("1", 1), ("1", 6), ("None", 1), ("None", 6)]
