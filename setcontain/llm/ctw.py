@@ -49,13 +49,42 @@ def grams(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     """One gram for each coded byte of the texts, and where each text's begin; before a text stand line ends."""
     start = b"\n" * DEPTH
     data = np.frombuffer(b"".join(x for t in texts for x in (start, t, bytes([END]))), np.uint8).astype(np.int64)
-    sizes = np.array([len(t) + 1 for t in texts], np.int64)
-    skip = np.repeat(np.arange(1, len(texts) + 1) * DEPTH, sizes)
-    at = np.arange(len(skip)) + skip
-    out = data[at - 1]
+    n = len(data) - DEPTH
+    out = data[DEPTH - 1 : DEPTH - 1 + n].copy()
     for back in range(2, DEPTH + 1):
-        out = out << 8 | data[at - back]
-    return out << 8 | data[at], np.cumsum(sizes) - sizes
+        out <<= 8
+        out |= data[DEPTH - back : DEPTH - back + n]
+    out <<= 8
+    out |= data[DEPTH:]
+    sizes = np.array([len(t) + 1 for t in texts], np.int64)
+    begins = np.cumsum(sizes) - sizes
+    # What lies at the line ends before the second and later texts is none of theirs.
+    keep = np.ones(n, bool)
+    for back in range(1, DEPTH + 1):
+        keep[begins[1:] + np.arange(1, len(texts)) * DEPTH - back] = False
+    return out[keep], begins
+
+
+class Lookup:
+    """Numbers of keys that are all known: keys in the order of a hash, and where each hash begins."""
+
+    def __init__(self, keys: np.ndarray, values: np.ndarray):
+        self.shift = np.uint64(64 - min(24, max(1, len(keys).bit_length() + 2)))
+        hashed = self._hash(keys)
+        order = np.argsort(hashed, kind="stable")
+        self.keys, self.values = keys[order], values[order]
+        self.begin = np.searchsorted(hashed[order], np.arange(1 << (64 - int(self.shift))))
+
+    def _hash(self, keys: np.ndarray) -> np.ndarray:
+        return ((keys.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> self.shift).astype(np.int64)
+
+    def __getitem__(self, keys: np.ndarray) -> np.ndarray:
+        at = self.begin[self._hash(keys)]
+        far = np.flatnonzero(self.keys[at] != keys)
+        while len(far):
+            at[far] += 1
+            far = far[self.keys[at[far]] != keys[far]]
+        return self.values[at]
 
 
 def _pieces(texts: list[bytes]) -> Iterator[list[bytes]]:
@@ -330,16 +359,14 @@ def score_documents(docs: DataFrame, held_remainder: int = 2, folds: int = 7) ->
 
     def solve(mine: pa.Table, known: pa.Table) -> pa.Table:
         """All rows of one chunk."""
-        keys, logs = known.column("gram").to_numpy(), known.column("score").to_numpy()
-        order = np.argsort(keys)
-        keys, logs = keys[order], logs[order]
+        logs = Lookup(known.column("gram").to_numpy(), known.column("score").to_numpy())
         scale = {w: math.log10(c + 1) for w, c in shared.value.items()}
         out = []
         for b in slices(iter(mine.select(["doc_id", "text"]).to_batches()), max_bytes=PIECE):
             texts = b.column(1).to_pylist()
             here, starts = grams(texts)
             cols: tuple[list, ...] = ([], [], [], [], [], [])
-            for text, score in zip(texts, np.add.reduceat(logs[np.searchsorted(keys, here)], starts).tolist(), strict=True):
+            for text, score in zip(texts, np.add.reduceat(logs[here], starts).tolist(), strict=True):
                 words = text.split()
                 tokens = Counter(words)
                 tokens[END_TOKEN] += 1
@@ -358,7 +385,9 @@ def score_documents(docs: DataFrame, held_remainder: int = 2, folds: int = 7) ->
         return pa.Table.from_batches(out, schema)
 
     asked = found.select("chunk", "gram").join(scores, "gram").select(F.col("chunk").alias("g_chunk"), "gram", "score")
-    numbered = texts.groupBy("chunk").cogroup(asked.groupBy("g_chunk")).applyInArrow(solve, _ROWS).withColumn("row", F.monotonically_increasing_id())
+    # Twice as many partitions as chunks, so that few hold more than one or two.
+    parts = 2 * chunks.select("chunk").distinct().count() + 1
+    numbered = texts.repartition(parts, "chunk").groupBy("chunk").cogroup(asked.groupBy("g_chunk")).applyInArrow(solve, _ROWS).withColumn("row", F.monotonically_increasing_id())
     rows = staged(numbered, "ctw-rows")
     discard(chunks, scores)
     tail = vocabulary.where(F.col("c") <= least).select(F.col("word").alias("t_word"), "c")
