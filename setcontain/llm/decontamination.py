@@ -8,8 +8,8 @@ item has one window, its whole text.
    (a broadcast of checked size, else a shuffled join).  Of the windows of an item's length those are taken in which enough shingles
    belong to any item of that length for the similarity to be possible: a bound that loses no window.  Equal windows are one from here on.
 2. Fingerprints.  Item and window get a SimHash of `BITS` bits of their shingles, cut into blocks of `BLOCK` bits.  Two fingerprints within the
-   radius differ in at most ``radius // number of blocks`` bits of some block, so the multi-index holds each block under all values within so
-   many flips; the flips are shared out between items and windows so that the fewest rows meet.  Pairs beyond the radius go.
+   radius differ in at most ``radius // number of blocks`` bits of some block, so the multi-index holds each block of the items under all values within so
+   many flips, and a window looks up its own blocks; a pair meets once a block at most.  Pairs beyond the radius go.
 3. Candidates are verified by their exact weighted similarity.
 
 The radius follows from the similarity: the expected share of differing bits is the angle between the shingle vectors, and the radius lies
@@ -91,12 +91,6 @@ def _block_keys(print_: str, length: str, most: int) -> str:
     return f"flatten(transform(array({', '.join(blocks)}), v -> transform(array({masks}), m -> v ^ m)))"
 
 
-def shared_flips(radius: int, n_items: int, n_windows: int) -> tuple[int, int]:
-    """Flips on the items' and on the windows' side: any split finds the same pairs, this one makes the fewest rows."""
-    most = radius // (BITS // BLOCK)
-    return min(((k, most - k) for k in range(most + 1)), key=lambda x: n_items * len(flips(x[0])) + n_windows * len(flips(x[1])))
-
-
 def _marked(docs: DataFrame) -> DataFrame:
     """doc_id, mark (hash of the text), text: what tells documents apart, also where ids are null or repeat."""
     return docs.select("doc_id", F.xxhash64("text").alias("mark"), "text")
@@ -154,12 +148,11 @@ def item_windows(docs: DataFrame, items: DataFrame, similarity: float) -> DataFr
 
 def fingerprint_pairs(unique: DataFrame, items: DataFrame, radius: int) -> DataFrame:
     """u_id, i_id, distance: windows and items of one length within the radius, by the multi-index."""
-    of_item, of_window = shared_flips(radius, items.count(), unique.count())
-    index = items.select("i_id", F.explode(F.expr(_block_keys("i_print", "length", of_item))).alias("i_key"))
-    asked = unique.select("u_id", "w_print", F.explode(F.expr(_block_keys("w_print", "length", of_window))).alias("key"))
+    index = items.select("i_id", F.explode(F.expr(_block_keys("i_print", "length", radius // (BITS // BLOCK)))).alias("i_key"))
+    asked = unique.select("u_id", "w_print", F.explode(F.expr(_block_keys("w_print", "length", 0))).alias("key"))
     prints = checked_broadcast(items.select(F.col("i_id").alias("p_id"), "i_print"), BROADCAST_ROWS // 10)
     gap = F.expr(" + ".join(f"bit_count(w_print[{k}] ^ i_print[{k}])" for k in range(BITS // 64)))
-    met = asked.join(index, F.col("key") == F.col("i_key")).select("u_id", "w_print", "i_id").join(prints, F.col("i_id") == F.col("p_id"))
+    met = asked.join(index.hint("merge"), F.col("key") == F.col("i_key")).select("u_id", "w_print", "i_id").join(prints, F.col("i_id") == F.col("p_id"))
     return met.select("u_id", "i_id", gap.alias("distance")).where(F.col("distance") <= radius).distinct()
 
 

@@ -104,14 +104,12 @@ def test_documents_shorter_than_the_item(spark):
     assert _got(spark, rows, small) == want
 
 
-@pytest.mark.parametrize("split", [(3, 0), (2, 1), (0, 3)])
-def test_index_finds_all_within_the_radius(spark, monkeypatch, split):
+def test_index_finds_all_within_the_radius(spark):
     """Against all pairs of one length, and far fewer pairs meet than there are."""
     import random
 
     from pyspark.sql import functions as F
 
-    monkeypatch.setattr(d, "shared_flips", lambda *_: split)
     r = random.Random(4)
     prints = [[r.getrandbits(64) for _ in range(4)] for _ in range(60)]
     near = []
