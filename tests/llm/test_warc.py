@@ -1,6 +1,7 @@
 import base64
 import gzip
 import hashlib
+import io
 import json
 import os
 
@@ -45,18 +46,24 @@ def test_archives_have_members_and_sidecars(spark):
     data = open(made[0]["archive"], "rb").read()
     index = [json.loads(x) for x in open(made[0]["sidecar"])]
     assert made[0]["n_bytes"] == len(data) == index[-1]["offset"] + index[-1]["length"]
+    types = []
     for entry in index:
         member = data[entry["offset"] : entry["offset"] + entry["length"]]
-        (fields, _, payload), = warc.records(iter([gzip.decompress(member)]))
-        assert fields["warc-record-id"] == entry["record_id"] and int(fields["content-length"]) == len(payload)
+        (fields, _, content), = warc.records(warc.inflate(io.BytesIO(member)))
+        assert fields["warc-record-id"] == entry["record_id"] and int(fields["content-length"]) == len(content)
+        types.append((fields["warc-type"], entry["type"], "warc-refers-to" in fields, content.endswith(b"\r\n\r\n")))
+    ids = {e["page_id"]: e["record_id"] for e in index}
+    first = warc._fields(next(warc.records(warc.inflate(io.BytesIO(data))))[1])
+    assert {("revisit", "revisit", True, True), ("response", "response", False, False)} <= set(types) and len(set(ids.values())) == len(PAGES)
+    assert first["warc-payload-digest"].startswith("sha1:") and first.get("warc-refers-to", ids["2"]) == ids["2"]
     # An archive read as one stream holds the same records as the raw one.
     plain = gzip.decompress(open(os.path.join(raw.removeprefix("file://"), whole[0]), "rb").read())
-    assert gzip.decompress(data) == plain and b"".join(warc.inflate(data)) == plain
+    assert gzip.decompress(data) == plain and b"".join(warc.inflate(io.BytesIO(data), 1000)) == plain
 
 
 def test_broken_streams_are_refused():
     with pytest.raises(ValueError):
-        list(warc.inflate(gzip.compress(b"x" * 1000)[:-9]))
+        list(warc.inflate(io.BytesIO(gzip.compress(b"x" * 1000)[:-9])))
     with pytest.raises(ValueError):
         list(warc.records(iter([b"WARC/1.0\r\nContent-Length: 5\r\n\r\nab"])))
     with pytest.raises(ValueError):
@@ -64,6 +71,11 @@ def test_broken_streams_are_refused():
 
 
 def test_small_payloads_stay_responses(spark):
-    found = spark.createDataFrame([(1, 3, "A"), (2, 3, "A"), (3, 9, "B"), (4, 9, "B")], "page_id long, payload_bytes long, payload_digest string")
-    got = {r["page_id"]: (r["record_type"], r["refers_to"]) for r in warc.with_revisits(found, 5).collect()}
-    assert got == {1: ("response", None), 2: ("response", None), 3: ("revisit", 4), 4: ("response", None)}
+    rows = [(1, "u", "abc"), (2, "u", "abc"), (3, "u", "x" * 9), (4, "u", "x" * 9), (4, "v", "x" * 9), (None, "w", "x" * 9)]
+    got = [(r["page_id"], r["record_type"], r["refers_to"]) for r in warc.round_trip(_pages(spark, rows), 5).collect()]
+    assert sorted(got, key=str) == sorted([(1, "response", None), (2, "response", None), (3, "revisit", 4), (4, "response", None), (4, "response", None), (None, "revisit", 4)], key=str)
+
+
+def test_repeated_rows_and_null_ids_alone(spark):
+    rows = [(1, "u", "a")] * 3 + [(None, "u", "b"), (None, "v", "b"), (2, "w", "a")]
+    assert sorted((tuple(r) for r in warc.round_trip(_pages(spark, rows)).collect()), key=str) == brute(rows)
