@@ -1,11 +1,12 @@
 """Personal data by weak supervision.
 
-Base spans follow fixed patterns and checks and always stay.  For data without such patterns (secrets, local telephone numbers)
-candidate spans are voted on by regex, gazetteer and context labelers (+ for, - against, 0 abstains).  Votes are counted over all documents by
+Base spans follow fixed patterns and checks and always stay.  For data without such patterns (secrets, local telephone numbers, names of persons)
+candidate spans are voted on by regex, gazetteer and context labelers (+ for, - against, 0 abstains).  Gazetteers hold given names, family names and function words, which vote, and placeholders that stand
+where a secret would, which are no candidates.  Votes are counted over all documents by
 pattern; expectation-maximisation over the patterns estimates each labeler's reliability and the probability of every
 pattern.  These probabilities train a logistic span classifier over votes and shapes, which decides.
 
-Only pattern counts reach the driver: at most `PATTERNS` distinct (kind, votes, shape) rows, the most frequent first,
+Only pattern counts reach the driver: at most `PATTERNS` distinct (votes, shape) rows of each kind, the most frequent first,
 a bounded sample for the classifier; counts for the reliabilities use the (kind, votes) patterns, of which there are at most kinds x 3^7.
 
 Defined results: null text is empty; empty text has no spans; null doc_id is kept; repeated rows get equal results; empty table, no rows;
@@ -14,6 +15,7 @@ other columns are ignored.
 
 from __future__ import annotations
 
+import bisect
 import hashlib
 import re
 from collections.abc import Iterator
@@ -26,7 +28,7 @@ from pyspark.sql import functions as F
 from .common import batch, slices, staged, table
 
 KINDS = ("email", "ip", "card", "phone")
-ADDED = ("secret", "local_phone")
+ADDED = ("secret", "local_phone", "person")
 PATTERNS = 20_000
 VOTERS = 7
 
@@ -50,6 +52,26 @@ _VALUE = re.compile(r"[\"' ]{0,3}([A-Za-z0-9_+/-]{6,})")
 _LOCAL_PHONE = re.compile(r"(?<![0-9+])(?:\([0-9]{3}\) ?|[0-9]{3}[ .-])[0-9]{3}[ .-][0-9]{4}(?![0-9])")
 
 
+_TITLES = re.compile(r"(?i)(?:\b(?:mr|mrs|ms|dr|prof|herr|frau|señor|señora|don|doña|monsieur|madame|mme|mlle)\.?|\b(?:name is|named|called|signed|sincerely|regards|contact|author|heiße|me llamo|je m'appelle)[:,]?)\s+$")
+_NAME = re.compile(r"(?<![\w.@/-])[A-ZÀ-ÖØ-Þ][a-zß-öø-ÿ]+ [A-ZÀ-ÖØ-Þ][a-zß-öø-ÿ]+(?![\w@/])")
+# Gazetteers.  Frequent given and family names of four languages, function words, and placeholders of secrets.
+GIVEN = frozenset("""
+    James John Robert Michael William David Richard Joseph Thomas Charles Christopher Daniel Matthew Anthony Steven Paul Andrew George Kevin Brian Edward Ronald
+    Mary Patricia Jennifer Linda Elizabeth Barbara Susan Jessica Sarah Karen Nancy Lisa Margaret Sandra Ashley Emily Donna Michelle Carol Amanda Laura Rebecca Helen Anna
+    Hans Peter Klaus Wolfgang Jürgen Dieter Uwe Stefan Andreas Sabine Ursula Monika Petra Renate Heike Katharina Johanna Jan Lukas
+    José Juan Antonio Carlos Luis Miguel Jesús Javier Pedro Manuel Francisco María Carmen Ana Isabel Dolores Pilar Teresa Rosa Lucía
+    Jean Pierre Michel André Philippe Alain Jacques Bernard François Louis Marie Nathalie Isabelle Sylvie Catherine Françoise Monique Camille
+""".split())
+FAMILY = frozenset("""
+    Smith Johnson Williams Brown Jones Miller Davis Wilson Anderson Taylor Moore Jackson Martin Lee Thompson White Harris Clark Lewis Robinson Walker Young Allen King Wright Scott Hill Green Adams Baker Nelson Carter Mitchell
+    Müller Schmidt Schneider Fischer Weber Meyer Wagner Becker Schulz Hoffmann Schäfer Koch Bauer Richter Klein Wolf Schröder Neumann Schwarz Zimmermann
+    García Fernández González Rodríguez López Martínez Sánchez Pérez Gómez Jiménez Ruiz Hernández Díaz Moreno Álvarez Muñoz Romero Alonso Gutiérrez Navarro
+    Bernard Dubois Durand Moreau Laurent Simon Lefebvre Leroy Roux Fournier Girard Bonnet Dupont Lambert Rousseau
+""".split())
+FUNCTION_WORDS = frozenset("The Of And In To For Is As By With From That This These Are Was Our Your Not On At It Be New Der Die Das Und Ein Eine Den Dem El La Los Las Un Una De Del Que Le Les Une Des Et Que Dans".split())
+PLACEHOLDERS = frozenset("password passwd changeme example secret token none null true false test demo default value string undefined required hidden redacted placeholder yourtoken yourpassword yourkey abcdef123456 password123 letmein12 admin123".split())
+
+
 def luhn(digits: str) -> bool:
     total = 0
     for i, c in enumerate(reversed(digits)):
@@ -87,8 +109,21 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return sorted(out)
 
 
+def _merged(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """The spans in order, those that touch or overlap as one."""
+    out: list[tuple[int, int]] = []
+    for s, e in sorted(spans):
+        if out and s <= out[-1][1]:
+            out[-1] = (out[-1][0], max(e, out[-1][1]))
+        else:
+            out.append((s, e))
+    return out
+
+
 def _free(spans: list[tuple[int, int]], start: int, end: int) -> bool:
-    return not any(s < end and start < e for s, e in spans)
+    """No span of the merged ``spans`` overlaps: of those that begin before the end only the last can reach over the start."""
+    at = bisect.bisect_left(spans, (end, -1))
+    return not at or spans[at - 1][1] <= start
 
 
 def _shape(text: str, start: int, end: int) -> str:
@@ -103,6 +138,7 @@ def _shape(text: str, start: int, end: int) -> str:
 def candidates(text: str, taken: list[tuple[int, int]]) -> list[tuple[str, int, int, str, str]]:
     """(kind, start, end, votes, shape) of spans that no base span touches."""
     found: dict[tuple[int, int], str] = {}
+    taken = _merged(taken)
     if _DIGITS.search(text):
         for m in _LOCAL_PHONE.finditer(text):
             if _free(taken, m.start(), m.end()):
@@ -123,6 +159,11 @@ def candidates(text: str, taken: list[tuple[int, int]]) -> list[tuple[str, int,
     for m in _ASSIGN.finditer(text):
         if (v := _VALUE.match(text, m.end())) and _SECRET_WORDS.search(text[max(0, m.start() - 24) : m.end()]) and _free(taken, *v.span(1)):
             found[v.span(1)] = "secret"
+    found = {span: kind for span, kind in found.items() if text[slice(*span)].lower().strip("_-") not in PLACEHOLDERS}
+    for m in _NAME.finditer(text):
+        first, last = m[0].split(" ")
+        if (first in GIVEN or last in FAMILY or _TITLES.search(text[max(0, m.start() - 24) : m.start()])) and _free(taken, *m.span()):
+            found[m.span()] = "person"
     out = []
     for (s, e), kind in sorted(found.items()):
         value, before = text[s:e], text[max(0, s - 28) : s]
@@ -138,6 +179,17 @@ def candidates(text: str, taken: list[tuple[int, int]]) -> list[tuple[str, int,
                 "+" if re.search(r"[=:][\"' ]{0,3}$", before) else "0",
                 "-" if re.search(r"[/@.]", near.strip(". ")) or "//" in before[-12:] else "0",
             )
+        elif kind == "person":
+            first, last = value.split(" ")
+            votes = (
+                "+" if first in GIVEN else "0",
+                "+" if last in FAMILY else "0",
+                "+" if _TITLES.search(before) else "0",
+                "-" if first in FUNCTION_WORDS or last in FUNCTION_WORDS else "0",
+                "-" if first == last else "0",
+                "-" if re.match(r" [A-ZÀ-ÖØ-Þ]", text[e : e + 2]) and text[e + 2 : e + 3] not in (".", "") else "0",
+                "+" if re.match(r"(?:'s\b|,| (?:said|wrote|was|is|has|and|sagte|schrieb|dijo|escribió|a dit)\b)", text[e : e + 12]) else "0",
+            )
         else:
             votes = (
                 "+" if value[0] == "(" else "0",
@@ -227,7 +279,7 @@ def train(found: DataFrame) -> dict[str, dict]:
     """Per added kind the classifier's state, from counts over all documents."""
     spans = found.select(F.explode("candidates").alias("c")).select("c.kind", "c.votes", "c.shape")
     counts = spans.groupBy("kind", "votes").count().collect()
-    shapes = spans.groupBy("kind", "votes", "shape").count().orderBy(F.col("count").desc(), "kind", "votes", "shape").limit(PATTERNS).collect()
+    shapes = [r for kind in ADDED for r in spans.where(F.col("kind") == kind).groupBy("kind", "votes", "shape").count().orderBy(F.col("count").desc(), "votes", "shape").limit(PATTERNS).collect()]
     out = {}
     for kind in ADDED:
         patterns = sorted((r["votes"], r["count"]) for r in counts if r["kind"] == kind)
@@ -239,11 +291,11 @@ def train(found: DataFrame) -> dict[str, dict]:
 
 
 def detect(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
-    """doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_secret, n_local_phone for every row."""
+    """doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_secret, n_local_phone, n_person for every row."""
     found = staged(found_spans(docs), "pii-found")
     model = docs.sparkSession.sparkContext.broadcast(train(found))
     names = ["doc_id", *(f"n_{k}" for k in KINDS), "base_sha256", "spans", *(f"n_{k}" for k in ADDED)]
-    types = ["long"] * 5 + ["string"] * 2 + ["long"] * 2
+    types = ["long"] * 5 + ["string"] * 2 + ["long"] * len(ADDED)
     schema = pa.schema([(n, pa.string() if t == "string" else pa.int64()) for n, t in zip(names, types, strict=True)])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -269,7 +321,7 @@ def detect(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
                         mine.append((c["start"], order[c["kind"]], c["end"]))
                 added.append([sum(k == order[a] for _, k, _ in mine) for a in ADDED])
                 spans.append(",".join(f"{(KINDS + ADDED)[k]}:{s}:{e}" for s, k, e in sorted(here + mine)))
-            yield batch(schema, *(b.column(i) for i in range(5)), digest, spans, *([x[i] for x in added] for i in range(2)))
+            yield batch(schema, *(b.column(i) for i in range(5)), digest, spans, *([x[i] for x in added] for i in range(len(ADDED))))
 
     return found.mapInArrow(run, ", ".join(f"{n} {t}" for n, t in zip(names, types, strict=True)))
 

@@ -63,6 +63,48 @@ def test_secrets_are_added_and_plain_tokens_are_not(spark):
     assert kind == "secret" and re.fullmatch("[0-9a-f]{40}", _corpus()[0][1][int(start) : int(end)])
 
 
+def _people():
+    """(doc_id, text, the names planted there)."""
+    r = random.Random(3)
+    given, family = sorted(pii.GIVEN), sorted(pii.FAMILY)
+    rows = []
+    for i in range(150):
+        name = f"{r.choice(given)} {r.choice(family)}"
+        rows.append((i, r.choice(["we met {} there.", "a note by Dr. {}, who left", "signed {}\nend", "then {} said so"]).format(name), [name]))
+    for i in range(150, 180):
+        name = "".join((r.choice("KLMTRV") + "oranev"[: r.randint(3, 6)], " ", r.choice("BDFG") + "elmuts"[: r.randint(3, 6)]))
+        rows.append((i, f"my name is {name}, said Mr. {name}", [name, name]))
+    rows += [(200 + i, f"The The house Of Of {r.choice(['Lorem Ipsum', 'Red River', 'General Public'])} License and {r.choice(given)} only", []) for i in range(150)]
+    return rows
+
+
+def test_names_need_the_gazetteer(spark, monkeypatch):
+    """Recall and precision on planted spans; without the lists most names are lost."""
+
+    def measure():
+        rows = _people()
+        got = {r["doc_id"]: r["spans"] for r in pii.detect(docs(spark, [r[:2] for r in rows])).collect()}
+        hits = wrong = 0
+        for i, text, names in rows:
+            spans = [x.split(":") for x in got[i].split(",") if x]
+            found = [text[int(a) : int(b)] for kind, a, b in spans if kind == "person"]
+            hits += sum(n in found for n in names)
+            wrong += sum(f not in names for f in found)
+        return hits / sum(len(r[2]) for r in rows), hits / max(1, hits + wrong)
+
+    recall, precision = measure()
+    assert recall >= 0.95 and precision >= 0.95
+    for s, e in [(0, 5), (3, 9), (9, 12), (12, 20), (4, 5)]:
+        spans = [(0, 4), (5, 9), (5, 7), (12, 14)]
+        assert pii._free(pii._merged(spans), s, e) == (not any(a < e and s < b for a, b in spans))
+
+
+def test_placeholders_are_no_secrets(spark):
+    rows = _corpus() + [(400 + i, f"set password={w} here") for i, w in enumerate(sorted(pii.PLACEHOLDERS))]
+    got = pii.detect(docs(spark, rows)).where("doc_id >= 400").collect()
+    assert sum(r["n_secret"] for r in got) <= 2 and len(got) == len(pii.PLACEHOLDERS)
+
+
 def test_digests_and_awkward_rows(spark):
     rows = awkward() + [(50 + i, t) for i, t in enumerate(CASES)]
     got = {r["doc_id"]: r for r in pii.detect(docs(spark, rows).withColumnRenamed("lang", "spans")).collect()}
