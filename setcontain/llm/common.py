@@ -24,10 +24,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """Folder that driver and executors share: ``spark.checkpoint.dir``, or an own one where it is unset."""
+    """Folder that driver and executors share: ``spark.checkpoint.dir``; where it is unset an own one, if all run on this machine."""
     sc = spark.sparkContext
     folder = sc.getConf().get("spark.checkpoint.dir", None)
     if not folder:
+        if sc.master != "local" and not sc.master.startswith("local["):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
         folder = _own_dirs.setdefault(sc.applicationId, f"file:///tmp/checkpoints/{sc.applicationId}")
     return folder.rstrip("/")
 

@@ -24,8 +24,8 @@ from pyspark.sql import functions as F
 
 from .common import batch, checked_broadcast, slices, staged, table
 
-#: Entries of the lexicon and of its exceptions, rows for the calibration: bounds of what is broadcast and collected.
-MAX_ENTRIES, MAX_EXCEPTIONS, CALIBRATION_ROWS = 5_000, 2_000, 20_000
+#: Entries of the lexicon and of its exceptions beyond which the job stops instead of dropping any (about 100 bytes each are broadcast), and rows for the calibration.
+MAX_ENTRIES, MAX_EXCEPTIONS, CALIBRATION_ROWS = 200_000, 200_000, 20_000
 #: Rows of (doc_id, toxic) that may be broadcast to the texts: 24 bytes each.
 BROADCAST_ROWS = 1_000_000
 MIN_DOCS, MIN_LOG_ODDS = 3, 2.0
@@ -151,26 +151,36 @@ def _surprise(of: str, other: str, n_of: int, n_other: int):
 def learn(docs: DataFrame, labels: DataFrame) -> dict:
     """Entries with weights, exceptions and the calibration."""
     rows = staged(_labelled(docs, labels), "tox-training")
-    sizes = {r["toxic"] > 0: r["n"] for r in rows.groupBy("toxic").agg(F.count("*").alias("n")).collect()}
+    sizes = {r["bad"]: r["n"] for r in rows.groupBy((F.col("toxic") > 0).alias("bad")).agg(F.count("*").alias("n")).collect()}
     n0, n1 = sizes.get(False, 0), sizes.get(True, 0)
     if not n1:
         return {"entries": {}, "exceptions": [], "calibration": None}
     odds = F.log((F.col("n1") + 0.5) / (n1 + 1)) - F.log((F.col("n0") + 0.5) / (n0 + 1))
     seen = staged(_frequencies(rows, lambda t: units(t.split())), "tox-units")
     enough = CAUTION * math.log(max(seen.count(), 1))
-    kept = seen.where((F.col("n1") >= MIN_DOCS) & (_surprise("n1", "n0", n1, n0) >= enough)).withColumn("weight", odds).where(F.col("weight") >= MIN_LOG_ODDS).orderBy((F.col("n1") * F.col("weight")).desc(), "unit").limit(MAX_ENTRIES)
-    entries = {r["unit"]: r["weight"] for r in kept.select("unit", "weight").collect()}
+    kept = seen.where((F.col("n1") >= MIN_DOCS) & (_surprise("n1", "n0", n1, n0) >= enough)).withColumn("weight", odds).where(F.col("weight") >= MIN_LOG_ODDS)
+    entries = {r["unit"]: r["weight"] for r in _all(kept.select("unit", "weight"), MAX_ENTRIES)}
     # A phrase is an exception if its documents are harmless clearly more often than all are.
     spare = F.log((F.col("n0") + 0.5) / (n0 + 1)) - F.log((F.col("n1") + 0.5) / (n1 + 1))
-    found = _frequencies(rows, _Phrases(entries)).where((F.col("n0") >= MIN_DOCS) & (_surprise("n0", "n1", n0, n1) >= enough)).where(spare >= MIN_LOG_ODDS).orderBy(F.col("n0").desc(), "unit").limit(MAX_EXCEPTIONS)
-    exceptions = [r["unit"] for r in found.select("unit").collect()]
-    sample = rows.join(F.broadcast(rows.select("doc_id").distinct().orderBy(F.xxhash64(F.lit(SEED), "doc_id"), "doc_id").limit(CALIBRATION_ROWS).withColumnRenamed("doc_id", "s_doc")), F.col("doc_id") == F.col("s_doc"))
+    found = _frequencies(rows, _Phrases(entries)).where((F.col("n0") >= MIN_DOCS) & (_surprise("n0", "n1", n0, n1) >= enough)).where(spare >= MIN_LOG_ODDS)
+    exceptions = sorted(r["unit"] for r in _all(found.select("unit"), MAX_EXCEPTIONS))
     state = {"entries": entries, "exceptions": exceptions, "calibration": None}
-    points = _features(sample.select("doc_id", "text", "toxic"), state, keep=True).limit(2 * CALIBRATION_ROWS).toPandas().sort_values(["doc_id", "total"])
+    share = max(1, (n0 + n1) // CALIBRATION_ROWS)
+    sample = rows.where(F.pmod(F.xxhash64(F.lit(SEED), "doc_id", "text"), F.lit(share)) == 0)
+    names = ["doc_id", "toxic", "total", "density", "top"]
+    points = _features(sample, state, keep=True).orderBy(F.xxhash64(F.lit(SEED), *names), *names).limit(CALIBRATION_ROWS).toPandas()
     state["calibration"] = logistic(points[["total", "density", "top"]].to_numpy(), points["toxic"].to_numpy() > 0)
     return state
 
 
+def _all(rows: DataFrame, most: int) -> list:
+    """All rows; more than so many stop the job."""
+    got = rows.limit(most + 1).collect()
+    if len(got) > most:
+        raise ValueError(f"more than {most} entries")
+    return got
+
+
 class _Phrases:
     """Word pairs and triples around lexicon hits; builds its automaton where it runs."""
 

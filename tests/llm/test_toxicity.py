@@ -45,6 +45,36 @@ def test_held_out_accuracy(spark):
     assert len(held) > 60 and [r["doc_id"] for r in held if r["predicted"] != toxic[r["doc_id"]]] == []
 
 
+def test_scores_equal_a_plain_version(spark):
+    """Entries looked for one by one instead of by the automaton."""
+    import math
+
+    rows, toxic = _corpus()
+    rows = rows + [(5000 + k, x) for k, (_, x) in enumerate(awkward())] + [(6000, "the vilewort grows"), (6001, "vilewort " * 3000)]
+    labels = spark.createDataFrame(list(toxic.items()), "doc_id long, toxic int")
+    state = t.learn(docs(spark, rows), labels)
+    texts = dict(rows)
+    assert state["entries"] and state["calibration"]
+
+    def plain(text):
+        text = t.folded(text or "")
+        places = lambda x: {i for i in range(len(text)) if text.startswith(x, i)}
+        spared = {k for e in state["exceptions"] for i in places(e) for k in range(i, i + len(e) - 1)}
+        hits = {}
+        for e, w in state["entries"].items():
+            for i in places(e):
+                if i not in spared:
+                    hits[i] = max(w, hits.get(i, 0))
+        total = sum(hits.values())
+        x = [math.log1p(total), math.log1p(100 * total / max(text.count(" ") - 1, 1)), max(hits.values(), default=0) / 4, 1]
+        return 1 / (1 + math.exp(-sum(a * b for a, b in zip(x, state["calibration"], strict=True))))
+
+    chosen = [r for r in t.score_documents(docs(spark, rows), labels).collect() if r["doc_id"] % 7 == 0 or r["doc_id"] >= 5000 and len(texts[r["doc_id"]] or "") < 50_000]
+    assert len(chosen) > 60
+    for r in chosen:
+        assert abs(r["score"] - plain(texts[r["doc_id"]])) < 1e-9
+
+
 def test_scores_do_not_read_held_out_labels(spark):
     rows, toxic = _corpus()
     flipped = {i: y if zlib.crc32(str(i).encode()) % 4 != 2 else 1 - y for i, y in toxic.items()}
