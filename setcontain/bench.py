@@ -12,15 +12,15 @@ from pyspark.sql import functions as F
 
 from .functions import compare, signature, submasks
 from .operators.nested import nested_loop
-from .operators.sighash import candidates, signature_hash
-from .operators.signed import ready
+from .operators.sighash import by_address, candidates, signature_hash
+from .operators.signed import ready, side, sign
 from .plans import metrics, tuning
 from .sources.generate import planted_subsets, uniform_sets
 
 #: Registered queries that the benchmark times.
 HEADLINE = [
-    "sighash_direct_flagship", "sighash_auto_tuned_flagship", "sighash_masks_grouped_flagship", "auto_flagship", "nl_signature_flagship500", "nl_naive_flagship500",
-    "nl_sorted_flagship500", "sighash_direct_contam", "division_contam", "auto_jobmatch", "division_jobmatch", "equal_customer_brands", "op_overlap_suppliers", "tune_bits_by_b", "tune_chain_by_b",
+    "sighash_direct_flagship", "sighash_auto_tuned_flagship", "sighash_masks_grouped_flagship", "auto_flagship", "nl_signature_flagship", "grid_r10", "grid_r10_nested",
+    "grid_r100", "grid_r100_nested", "sighash_direct_contam", "division_contam", "rarest_element_contam", "auto_jobmatch", "division_jobmatch", "equal_customer_brands", "op_overlap_suppliers", "tune_bits_by_b", "tune_chain_by_b",
     "sets_from_text", "rank_covering_suppliers", "window_sets_tumbling", "stream_tumbling_rules",
 ]
 #: Relation sizes and cardinalities of the grid; elements are uniform below the universe.
@@ -92,25 +92,52 @@ def comparisons(spark: SparkSession, sizes=(500, 1000, 2000, 4000)) -> dict:
     return {"rows": seen, "slope_hash": round(slope, 2), "slope_nested": 2.0}
 
 
-def ratios(spark: SparkSession, n: int = 10_000) -> dict:
-    """The published comparisons at their largest size: hash over signature nested loop, that over the naive one, and slopes of comparisons."""
-    out = {}
-    for low, high in ((10, 10), (100, 100)):
-        r1, r2 = cell(spark, n, low, high)
-        o = tuned(n, low, high)
-        slow = timed(lambda: nested_loop(r1, r2, "signature", b=round(tuning.b_opt((low + high) / 2)), verify="indexed", max_pairs=None))
-        timed(lambda: signature_hash(r1, r2, **o))
-        fast = timed(lambda: signature_hash(r1, r2, **o), 3)
-        out[f"hash_over_nested_r{low}_n{n}"] = round(slow / fast, 2)
-        r1.unpersist(), r2.unpersist()
-    r1, r2 = cell(spark, 1000, 100, 100)
+def ratios(spark: SparkSession) -> dict:
+    """The published comparisons: hash over signature nested loop by relation size and where it begins to win, that over the naive one, static signatures, seconds by d, slopes of comparisons."""
+    out: dict = {}
+    for low, high, sizes in ((10, 10, (1000, 10_000, 100_000)), (100, 100, (1000, 10_000)), (5, 15, (10_000,)), (50, 150, (10_000,))):
+        rows = grid(spark, sizes, ((low, high),), 1)
+        for row in rows:
+            out[f"hash_over_nested_r{low}_{high}_n{row['n']}"] = round(row["speedup"], 2)
+        out[f"break_even_r{low}_{high}"] = break_even(rows)[low, high]
+    r1, r2 = cell(spark, 2000, 100, 100)
     naive = timed(lambda: nested_loop(r1, r2, "naive", max_pairs=None))
     signed = timed(lambda: nested_loop(r1, r2, "signature", b=145, max_pairs=None))
-    out["signature_over_naive_nested_r100_n1000"] = round(naive / signed, 2)
+    out["signature_over_naive_nested_r100_n2000"] = round(naive / signed, 2)
+    out["static_signatures_r100_n10000"] = round(static_gain(spark), 2)
+    out["seconds_by_d"] = {row["d"]: round(row["seconds"], 3) for row in sweep_d(spark, depths=(4, 8, 12))}
+    out["generators"] = generators(spark)
     out["comparison_slope_hash"] = comparisons(spark)["slope_hash"]
     return out
 
 
+def static_gain(spark: SparkSession, n: int = 10_000, r: int = 100) -> float:
+    """Seconds of the join of signatures with signing over seconds of the same join of relations signed before; sets are verified in neither."""
+    r1, r2 = cell(spark, n, r, r)
+    o = tuned(n, r, r)
+    part = lambda rel, k: side(sign(ready(rel), o["b"]).drop("elems"), k).withColumn(f"part{k}", signature.partial(F.col(f"sig{k}"), o["d"]))
+    join = lambda a, b: by_address(a, b, o["d"], None).where(signature.contained(F.col("sig1"), F.col("sig2"), o["b"]))
+    kept = [part(rel, k).cache() for k, rel in ((1, r1), (2, r2))]
+    for x in kept:
+        x.count()
+    slow, fast = timed(lambda: join(part(r1, 1), part(r2, 2)), 3), timed(lambda: join(*kept), 3)
+    for x in (*kept, r1, r2):
+        x.unpersist()
+    return slow / fast
+
+
+def generators(spark: SparkSession, n: int = 20_000, r: int = 100, b: int = 64, d: int = 10) -> dict:
+    """Of each bit generator the longest chain at 2^d addresses and the seconds to sign."""
+    rel = uniform_sets(spark, n, r, r, UNIVERSE, 1).cache()
+    rel.count()
+    out = {}
+    for msig in ("mod", "lcg", "mix", "md5"):
+        chain = metrics.chains(metrics.partial_signatures(rel, [(b, d)], msig)).first()["longest_chain"]
+        out[msig] = {"longest_chain": chain, "seconds": round(timed(lambda m=msig: sign(rel, b, m).select("sig"), 3), 3)}
+    rel.unpersist()
+    return out
+
+
 def unit_costs(spark: SparkSession, n: int = 200_000) -> dict[str, float]:
     """Microseconds to create a signature, test two, compare two sets, and make one probe row; on sets of ten."""
     rel = uniform_sets(spark, n, 10, 10, UNIVERSE, 1).withColumn("other", F.reverse("elems")).cache()

@@ -20,6 +20,6 @@ def addresses(mask: Column, d: int, slots: int | None = None) -> Column:
 
 
 def pair_table(subs: DataFrame, sups: DataFrame, d: int) -> DataFrame:
-    """sub, sup: pairs of distinct masks with sub contained in sup; at most 3^d rows whatever the relations' sizes."""
-    wide = sups.toDF("sup").distinct().select("sup", F.explode(expand(F.col("sup"), d)).alias("sub"))
-    return wide.join(subs.toDF("sub").distinct(), "sub").select("sub", "sup")
+    """sub, sup, n_sub, n_sup: pairs of distinct masks with sub contained in sup and the rows of either; at most 3^d rows whatever the relations' sizes."""
+    wide = sups.toDF("sup").groupBy("sup").agg(F.count("*").alias("n_sup")).select("sup", "n_sup", F.explode(expand(F.col("sup"), d)).alias("sub"))
+    return wide.join(subs.toDF("sub").groupBy("sub").agg(F.count("*").alias("n_sub")), "sub").select("sub", "sup", "n_sub", "n_sup")

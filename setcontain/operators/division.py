@@ -5,25 +5,45 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions import compare
 from .signed import ready, side
 
 
 def _matches(r1: DataFrame, r2: DataFrame) -> DataFrame:
     left = r1.select(F.col("id").alias("id1"), F.size("elems").alias("card1"), F.explode("elems").alias("elem"))
-    right = r2.select(F.col("id").alias("id2"), F.explode("elems").alias("elem"))
-    return left.join(right, "elem").groupBy("id1", "id2").agg(F.count("*").alias("common"), F.first("card1").alias("card1"))
+    right = r2.select(F.col("id").alias("id2"), F.size("elems").alias("card2"), F.explode("elems").alias("elem"))
+    return left.join(right, "elem").groupBy("id1", "id2").agg(F.count("*").alias("common"), F.first("card1").alias("card1"), F.first("card2").alias("card2"))
 
 
-def empties(r1: DataFrame, r2: DataFrame) -> DataFrame:
-    """The pairs of empty sets: each with every row of R2."""
-    return side(r1.where(F.size("elems") == 0).select("id"), 1).crossJoin(side(r2.select("id"), 2))
+def empties(r1: DataFrame, r2: DataFrame, strict: bool = False) -> DataFrame:
+    """The pairs of empty sets: each with every row of R2 (with ``strict`` every one that isn't empty)."""
+    others = r2.where(F.size("elems") > 0) if strict else r2
+    return side(r1.where(F.size("elems") == 0).select("id"), 1).crossJoin(side(others.select("id"), 2))
 
 
-def division(r1: DataFrame, r2: DataFrame, with_empty: bool = True) -> DataFrame:
-    """(id1, id2) with set 1 contained in set 2."""
+def division(r1: DataFrame, r2: DataFrame, with_empty: bool = True, strict: bool = False) -> DataFrame:
+    """(id1, id2) with set 1 contained in set 2, and smaller with ``strict``."""
     r1, r2 = ready(r1), ready(r2)
-    pairs = _matches(r1, r2).where("common = card1").select("id1", "id2")
-    return pairs.unionByName(empties(r1, r2)) if with_empty else pairs
+    pairs = _matches(r1, r2).where("common = card1 and card1 < card2" if strict else "common = card1").select("id1", "id2")
+    return pairs.unionByName(empties(r1, r2, strict)) if with_empty else pairs
+
+
+def rarest_element(r1: DataFrame, r2: DataFrame, strict: bool = False) -> DataFrame:
+    """(id1, id2) as :func:`division`, for vocabularies with very common elements.
+
+    A containing set has the contained set's rarest element too, so rows meet there only and whole sets are compared then; common elements,
+    of which every pair shares some, bring no rows together.  Sets with an element that R2 lacks go before the join.
+    """
+    r1, r2 = ready(r1), ready(r2)
+    rows1, rows2 = (r.select("id", F.explode("elems").alias("elem")) for r in (r1, r2))
+    often = rows2.groupBy("elem").agg(F.count("*").alias("n"))
+    rare = rows1.join(often, "elem", "left").groupBy("id").agg(F.min(F.struct(F.coalesce("n", F.lit(0)).alias("n"), "elem")).alias("least"))
+    keys = rare.where("least.n > 0").select(F.col("id").alias("id1"), F.col("least.elem").alias("elem"))
+    met = keys.join(rows2.select(F.col("id").alias("id2"), "elem"), "elem").select("id1", "id2")
+    sets = met.join(side(r1, 1), "id1").join(side(r2, 2), "id2")
+    sizes = F.size("elems1") < F.size("elems2") if strict else F.size("elems1") <= F.size("elems2")
+    pairs = sets.where(sizes & compare.indexed(F.col("elems1"), F.col("elems2"))).select("id1", "id2")
+    return pairs.unionByName(empties(r1, r2, strict))
 
 
 def overlap(r1: DataFrame, r2: DataFrame, min_common: int = 1) -> DataFrame:

@@ -16,8 +16,8 @@ PREDICATES = ("naive", "sorted", "signature")
 MAX_PAIRS = 10**12
 
 
-def nested_loop(r1: DataFrame, r2: DataFrame, pred: str = "signature", b: int = 64, msig: str = "mod", k: int = 1, verify: str = "naive", code: str | None = None, max_pairs: int | None = MAX_PAIRS) -> DataFrame:
-    """(id1, id2) with set 1 contained in set 2."""
+def nested_loop(r1: DataFrame, r2: DataFrame, pred: str = "signature", b: int = 64, msig: str = "mod", k: int = 1, verify: str = "naive", code: str | None = None, max_pairs: int | None = MAX_PAIRS, strict: bool = False) -> DataFrame:
+    """(id1, id2) with set 1 contained in set 2, and smaller with ``strict``."""
     r1, r2 = ready(r1), ready(r2)
     if max_pairs is not None and (n := r1.count() * r2.count()) > max_pairs:
         raise ValueError(f"{n} pairs are more than max_pairs")
@@ -27,4 +27,6 @@ def nested_loop(r1: DataFrame, r2: DataFrame, pred: str = "signature", b: int =
     else:
         left, right = side(r1, 1), side(r2, 2)
         test = compare.CHECKS[pred](F.col("elems1"), F.col("elems2"))
+    if strict:
+        test = (F.size("elems1") < F.size("elems2")) & test
     return left.crossJoin(right).where(test).select("id1", "id2")

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from .signed import ready, side
 
 
-def powerset_hash(r1: DataFrame, r2: DataFrame, max_card: int = 12) -> DataFrame:
+def powerset_hash(r1: DataFrame, r2: DataFrame, max_card: int = 12, strict: bool = False) -> DataFrame:
     """(id1, id2): all subsets of R2's sets meet R1's sets by equality.  Raises where R2 has a set larger than ``max_card``."""
     r1, r2 = ready(r1), ready(r2)
     largest = r2.agg(F.max(F.size("elems"))).first()[0]
@@ -17,6 +17,6 @@ def powerset_hash(r1: DataFrame, r2: DataFrame, max_card: int = 12) -> DataFrame
     kind = r2.schema["elems"].dataType
     none = F.array(F.array().cast(kind))
     subsets = F.aggregate(F.array_sort("elems"), none, lambda acc, x: F.concat(acc, F.transform(acc, lambda s: F.concat(s, F.array(x)))))
-    right = side(r2.select("id", F.explode(subsets).alias("key")), 2)
+    right = side(r2.select("id", F.explode(F.filter(subsets, lambda s: F.size(s) < F.size("elems")) if strict else subsets).alias("key")), 2)
     left = side(r1.select("id", F.array_sort("elems").alias("key")), 1)
     return left.join(right, F.col("key1") == F.col("key2")).select("id1", "id2")

@@ -19,6 +19,7 @@ METHODS = {
     "nested_signature": lambda a, b, **o: nested_loop(a, b, "signature", **o),
     "signature_hash": signature_hash,
     "division": _division.division,
+    "rarest_element": _division.rarest_element,
     "powerset": powerset_hash,
 }
 
@@ -44,10 +45,7 @@ def set_join(r1: DataFrame, r2: DataFrame, op: str = "subset", method: str = "au
 
             method, found = pick(ready(r1), ready(r2))
             options = found | options
-        pairs = METHODS[method](r1, r2, **options)
-        if op == "proper_subset":
-            card = lambda r, n: ready(r).select(F.col("id").alias(f"id{n}"), F.size("elems").alias(f"card{n}"))
-            pairs = pairs.join(card(r1, 1), "id1").join(card(r2, 2), "id2").where("card1 < card2").select("id1", "id2")
+        pairs = METHODS[method](r1, r2, strict=op == "proper_subset", **options)
     return shaped(pairs, r1, how)
 
 

@@ -7,13 +7,16 @@ from pyspark.sql import functions as F
 
 from ..functions import compare, signature
 from ..operators.division import division
+from ..operators.nested import MAX_PAIRS
 from ..operators.sighash import candidates
 from ..operators.signed import ready, side, sign
 
 
-def drops(r1: DataFrame, r2: DataFrame, b: int, k: int = 1, msig: str = "mod", code: str | None = None) -> DataFrame:
-    """pairs, drops, right_drops: all pairs, those whose signatures pass, those contained."""
+def drops(r1: DataFrame, r2: DataFrame, b: int, k: int = 1, msig: str = "mod", code: str | None = None, max_pairs: int = MAX_PAIRS) -> DataFrame:
+    """pairs, drops, right_drops: all pairs, those whose signatures pass, those contained.  A count over all pairs: refused beyond ``max_pairs``."""
     r1, r2 = ready(r1), ready(r2)
+    if (n := r1.count() * r2.count()) > max_pairs:
+        raise ValueError(f"{n} pairs are more than max_pairs")
     met = side(sign(r1, b, msig, k, code), 1).crossJoin(side(sign(r2, b, msig, k, code), 2))
     passed = signature.contained(F.col("sig1"), F.col("sig2"), b)
     right = passed & compare.indexed(F.col("elems1"), F.col("elems2"))

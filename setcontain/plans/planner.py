@@ -21,10 +21,10 @@ REFUSE_COST = 1e18
 
 def stats(rel: DataFrame) -> dict:
     """n, mean and largest cardinality, empty sets, distinct elements (approximate): one job."""
-    rows = rel.select(F.size("elems").alias("c"), "elems")
-    row = rows.agg(F.count("*").alias("n"), F.avg("c").alias("r"), F.max("c").alias("most"), F.sum((F.col("c") == 0).cast("long")).alias("empty")).first()
-    universe = rel.select(F.explode("elems").alias("e")).agg(F.approx_count_distinct("e")).first()[0]
-    return {"n": row["n"], "r": row["r"] or 0.0, "most": row["most"] or 0, "empty": row["empty"] or 0, "universe": max(universe, 1)}
+    each = rel.select(F.size("elems").alias("c"), F.posexplode_outer("elems").alias("pos", "e"))
+    first = F.coalesce(F.col("pos"), F.lit(0)) == 0  # one row of every set
+    row = each.agg(F.count_if(first).alias("n"), F.count("e").alias("elements"), F.max("c").alias("most"), F.count_if(F.col("c") == 0).alias("empty"), F.approx_count_distinct("e").alias("universe")).first()
+    return {"n": row["n"], "r": row["elements"] / max(row["n"], 1), "most": row["most"] or 0, "empty": row["empty"], "universe": max(row["universe"], 1)}
 
 
 def modelled(s1: dict, s2: dict) -> dict[str, dict]:
@@ -38,7 +38,7 @@ def modelled(s1: dict, s2: dict) -> dict[str, dict]:
     return {
         "signature_hash": {"cost": signing + tuning.cost_hash(s1["n"], s2["n"], got["d"], got["hit"], prices, got["f1"], got["f2"])["total"], "options": {"b": got["b"], "d": got["d"], "carry": s2["r"] <= 64}},
         "division": {"cost": DIVISION_ROW * (shared + elements), "options": {}},
-        "nested_signature": {"cost": signing + tuning.cost_nl(s1["n"], s2["n"], got["hit"], prices)["total"] if pairs > NESTED_PAIRS else 0.0, "options": {"verify": "indexed", "max_pairs": None}},
+        "nested_signature": {"cost": signing + tuning.cost_nl(s1["n"], s2["n"], got["hit"], prices)["total"] if pairs > NESTED_PAIRS else 0.0, "options": {"verify": "indexed"}},
     }
 
 

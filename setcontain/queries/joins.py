@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from ..operators import equality, nested, powerset, sighash
-from ..operators.division import division, overlap
+from ..operators.division import division, overlap, rarest_element
 from ..operators.setjoin import lookup, set_join
 from ..plans import planner
 from ..workloads import ELEMENTS, grid, grid_sql, relation
@@ -32,7 +32,10 @@ WORK = {
     "jobmatch": (_named("order_parts", "supplier_parts"), oracles.named("order_parts", "supplier_parts")),
     "contam": (_named("bench_words", "doc_words"), oracles.named("bench_words", "doc_words")),
     "flagship": (_halves("grid_r5_15"), oracles.contained(grid_sql("grid_r5_15", None, 0), grid_sql("grid_r5_15", None, 1))),
-    "flagship500": (_halves("grid_r5_15", 500), oracles.contained(grid_sql("grid_r5_15", 500, 0), grid_sql("grid_r5_15", 500, 1))),
+    "grid_r10": (_halves("grid_r10"), oracles.contained(grid_sql("grid_r10", None, 0), grid_sql("grid_r10", None, 1))),
+    # Sets of 100 and of 50 to 150 elements with planted parts of them: the first elements of each in the same order.
+    "grid_r100": (lambda s, d: (grid(s, d, "grid_r20"), grid(s, d, "grid_r100")), oracles.contained(grid_sql("grid_r20"), grid_sql("grid_r100"))),
+    "grid_r50_150": (lambda s, d: (grid(s, d, "grid_r20"), grid(s, d, "grid_r50_150")), oracles.contained(grid_sql("grid_r20"), grid_sql("grid_r50_150"))),
 }
 
 
@@ -50,18 +53,19 @@ def _work(name: str, work: str, join) -> None:
 _hash = sighash.signature_hash
 for work in ("flagship", "contam"):
     wide = {"flagship": {"b": 30, "d": 6}, "contam": {"b": 1024, "d": 4, "carry": False}}[work]
-    _work(f"sighash_direct_{work}", work, lambda a, b, o=wide: _hash(a, b, **o))
+    _work(f"sighash_direct_{work}", work, lambda a, b, o=wide: _hash(a, b, group_masks=False, **o))
     _work(f"sighash_auto_tuned_{work}", work, lambda a, b, c=work: _hash(a, b, carry=c != "contam"))
     _work(f"sighash_masks_grouped_{work}", work, lambda a, b, o=wide: _hash(a, b, group_masks=True, **o))
     for slots in (97, 1009, 256):
         _work(f"sighash_mod_slots_{slots}_{work}", work, lambda a, b, o=wide, n=slots: _hash(a, b, addressing="mod", slots=n, **o))
-    for msig in ("mod", "lcg", "mix", "md5"):
+    for msig in ("lcg", "mix", "md5"):
         _work(f"sighash_msig_{msig}_{work}", work, lambda a, b, o=wide, m=msig: _hash(a, b, msig=m, **o))
     for k in (2, 3):
         _work(f"sighash_k{k}_{work}", work, lambda a, b, o=wide, k=k: _hash(a, b, k=k, msig="mix", **o))
-    for verify in ("naive", "sorted", "indexed"):
+    for verify in ("naive", "sorted"):
         _work(f"sighash_verify_{verify}_{work}", work, lambda a, b, o=wide, v=verify: _hash(a, b, verify=v, **o))
     _work(f"division_{work}", work, division)
+    _work(f"rarest_element_{work}", work, rarest_element)
     _work(f"auto_{work}", work, lambda a, b: set_join(a, b))
 _work("sighash_paper_tuned_flagship", "flagship", lambda a, b: _hash(a, b, b=15, d=9))
 _work("sighash_compressed_flagship", "flagship", lambda a, b: planner.compressed(a, b, lambda x, y: _hash(x, y, b=30, d=6)))
@@ -73,8 +77,8 @@ _work("sighash_direct_jobmatch", "jobmatch", lambda a, b: _hash(a, b, b=747, d=3
 _work("sighash_mod_slots_jobmatch", "jobmatch", lambda a, b: _hash(a, b, b=747, d=3, addressing="mod", slots=7))
 for pred in nested.PREDICATES:
     _work(f"nl_{pred}_contam", "contam", lambda a, b, p=pred: nested.nested_loop(a, b, p, b=512))
-    _work(f"nl_{pred}_flagship500", "flagship500", lambda a, b, p=pred: nested.nested_loop(a, b, p, b=60))
-_work("nl_signature_verify_sorted_flagship500", "flagship500", lambda a, b: nested.nested_loop(a, b, "signature", b=60, verify="sorted"))
+    _work(f"nl_{pred}_flagship", "flagship", lambda a, b, p=pred: nested.nested_loop(a, b, p, b=60))
+_work("nl_signature_verify_sorted_flagship", "flagship", lambda a, b: nested.nested_loop(a, b, "signature", b=60, verify="sorted"))
 _work("nl_signature_jobmatch", "jobmatch", lambda a, b: nested.nested_loop(a, b, "signature", b=747, verify="indexed"))
 
 # The empty sets of orders without lines are contained in every catalogue.
@@ -89,18 +93,15 @@ SQL["sighash_jobmatch_with_empty"] = SQL["jobmatch_with_empty"]
 _add("turn_in_document", lambda s, d: _hash(relation(s, d, "turn_words"), relation(s, d, "doc_words"), b=1024, d=8, carry=False), oracles.named("turn_words", "doc_words"))
 _add("pages_in_document", lambda s, d: set_join(relation(s, d, "page_words"), relation(s, d, "doc_words"), method="division"), oracles.named("page_words", "doc_words"))
 
-# The grid: fixed and varying cardinalities, rising numbers of rows, nested loop and hash join side by side.
-for n in (100, 500, 1000):
-    for name, b, dd in (("grid_r10", 25, 6), ("grid_r5_15", 60, 6)):
-        sql = oracles.contained(grid_sql(name, n, 0), grid_sql(name, n, 1))
-        _add(f"{name}_n{n}", lambda s, d, w=name, n=n, b=b, k=dd: _hash(*_halves(w, n)(s, d), b=b, d=k), sql)
-        if n < 1000:
-            _add(f"{name}_n{n}_nested", lambda s, d, w=name, n=n, b=b: nested.nested_loop(*_halves(w, n)(s, d), "signature", b=b), sql)
+# The grid: fixed and varying cardinalities, nested loop and hash join side by side; bench.py has the fixed relation sizes.
+for name, b, dd in (("grid_r10", 25, 6), ("grid_r100", 290, 10), ("grid_r50_150", 290, 10)):
+    _work(name, name, lambda a, c, b=b, k=dd: _hash(a, c, b=b, d=k, carry=b < 64))
+    _work(f"{name}_nested", name, lambda a, c, b=b: nested.nested_loop(a, c, "signature", b=b, verify="indexed"))
 _add("grid_r5_15_sparse", lambda s, d: _hash(*_halves("grid_r5_15_sparse")(s, d), b=60, d=6), oracles.contained(grid_sql("grid_r5_15_sparse", None, 0), grid_sql("grid_r5_15_sparse", None, 1)))
 _add("grid_r10_zero", lambda s, d: _hash(*_halves("grid_r10_zero")(s, d), b=60, d=6), oracles.contained(grid_sql("grid_r10_zero", None, 0), grid_sql("grid_r10_zero", None, 1)))
 for name, b in (("grid_r100", 1450), ("grid_r50_150", 1450)):
-    _add(f"{name}_n100", lambda s, d, w=name, b=b: _hash(grid(s, d, w), relation(s, d, "supplier_parts"), b=b, d=6, carry=False), oracles.contained(grid_sql(name), ELEMENTS["supplier_parts"]))
-    _add(f"{name}_n100_self", lambda s, d, w=name: _hash(grid(s, d, w), grid(s, d, w), b=290, d=6, carry=False), oracles.contained(grid_sql(name), grid_sql(name)))
+    _add(f"{name}_catalogue", lambda s, d, w=name, b=b: _hash(grid(s, d, w), relation(s, d, "supplier_parts"), b=b, d=6, carry=False), oracles.contained(grid_sql(name), ELEMENTS["supplier_parts"]))
+    _add(f"{name}_self", lambda s, d, w=name: _hash(grid(s, d, w), grid(s, d, w), b=290, d=6, carry=False), oracles.contained(grid_sql(name), grid_sql(name)))
 
 # Equality.
 for name in ("order_brands", "customer_brands", "part_words", "doc_words"):
@@ -114,7 +115,7 @@ _add(
 
 # The other operators.
 _types, _ks = ("userday_types", "user_k")
-_add("op_subset_flagship", lambda s, d: set_join(*_halves("grid_r5_15")(s, d), op="subset", method="signature_hash", b=30, d=6), WORK["flagship"][1])
+_add("op_subset_flagship", lambda s, d: set_join(*_halves("grid_r5_15")(s, d), op="subset", method="signature_hash", b=45, d=8), WORK["flagship"][1])
 _add("op_superset_flagship", lambda s, d: set_join(*reversed(_halves("grid_r5_15")(s, d)), op="superset", method="signature_hash", b=30, d=6), f"SELECT id2 AS id1, id1 AS id2 FROM ({WORK['flagship'][1]})")
 _strict = oracles.contained(grid_sql("grid_r5_15", None, 0), grid_sql("grid_r5_15", None, 1), strict=True)
 _add("op_proper_subset_flagship", lambda s, d: set_join(*_halves("grid_r5_15")(s, d), op="proper_subset", method="signature_hash", b=30, d=6), _strict)
@@ -122,13 +123,14 @@ _add("op_proper_superset_flagship", lambda s, d: set_join(*reversed(_halves("gri
 _add("op_equal_part_words", lambda s, d: set_join(relation(s, d, "part_words"), relation(s, d, "part_words"), op="equal").where("id1 < id2"), oracles.equal_pairs("part_words"))
 _add("op_overlap_suppliers", lambda s, d: overlap(relation(s, d, "supplier_parts"), relation(s, d, "supplier_parts"), 150).where("id1 < id2"), oracles.overlap(ELEMENTS["supplier_parts"], ELEMENTS["supplier_parts"], 150, True))
 _add("overlap_order_brands", lambda s, d: overlap(relation(s, d, "customer_brands"), relation(s, d, "customer_brands"), 22).where("id1 < id2"), oracles.overlap(ELEMENTS["customer_brands"], ELEMENTS["customer_brands"], 22, True))
-_add("proper_subset_documents", lambda s, d: set_join(relation(s, d, "doc_words"), relation(s, d, "doc_words"), op="proper_subset", method="division"), oracles.contained(ELEMENTS["doc_words"], ELEMENTS["doc_words"], strict=True))
+_add("proper_subset_documents", lambda s, d: set_join(relation(s, d, "doc_words"), relation(s, d, "doc_words"), op="proper_subset", method="rarest_element"), oracles.contained(ELEMENTS["doc_words"], ELEMENTS["doc_words"], strict=True))
 _add("superset_user_k", lambda s, d: set_join(relation(s, d, "user_k"), relation(s, d, "userday_k"), op="superset", method="division"), f"SELECT id2 AS id1, id1 AS id2 FROM ({oracles.named('userday_k', 'user_k')})")
 _add("proper_superset_part_suppliers", lambda s, d: set_join(relation(s, d, "part_suppliers"), relation(s, d, "part_suppliers"), op="proper_superset", method="division"), f"SELECT id2 AS id1, id1 AS id2 FROM ({oracles.contained(ELEMENTS['part_suppliers'], ELEMENTS['part_suppliers'], strict=True)})")
+_classes = f"SELECT min(id) FROM ({oracles.sets(ELEMENTS['userday_types'])}) GROUP BY members"
 _add(
     "powerset_user_events",
-    lambda s, d: powerset.powerset_hash(relation(s, d, "userday_types").where("id % 1000 < 8"), relation(s, d, "userday_types").where("id % 1000 < 8"), 12),
-    oracles.contained(f"SELECT * FROM ({ELEMENTS['userday_types']}) WHERE id % 1000 < 8", f"SELECT * FROM ({ELEMENTS['userday_types']}) WHERE id % 1000 < 8"),
+    lambda s, d: powerset.powerset_hash(equality.groups(relation(s, d, "userday_types")).select(F.array_min("ids").alias("id"), F.col("key").alias("elems")), relation(s, d, "userday_types"), 12),
+    oracles.contained(f"SELECT * FROM ({ELEMENTS['userday_types']}) WHERE id IN ({_classes})", ELEMENTS["userday_types"]),
 )
 
 # Outer forms.

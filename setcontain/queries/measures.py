@@ -41,7 +41,7 @@ for msig, bit in {"mod": "elem % b", "lcg": _LCG, "md5": _MD5}.items():
 
 def _msig_quality(s, d):
     out = None
-    for msig in ("mod", "lcg", "md5"):
+    for msig in ("mod", "lcg", "md5"):  # the mixing hash has no twin in SQL; bench.py times all four
         one = metrics.chains(metrics.partial_signatures(relation(s, d, "customer_parts"), [(64, 10)], msig)).select(F.lit(msig).alias("msig"), "slots_used", "longest_chain")
         out = one if out is None else out.unionByName(one)
     return out
@@ -76,8 +76,6 @@ _even, _odd = grid_sql("grid_r5_15", None, 0), grid_sql("grid_r5_15", None, 1)
 _depths = ", ".join(f"({d})" for d in FLAG_D)
 QUERIES["tune_lookups_by_d"] = lambda s, d: metrics.lookups(grid(s, d, "grid_r5_15", None, 1), FLAG_B, list(FLAG_D))
 SQL["tune_lookups_by_d"] = f"SELECT CAST(d AS BIGINT) AS d, count(*) AS probes, CAST(sum(1::BIGINT << CAST(bit_count(sig & ((1::BIGINT << d) - 1)) AS INT)) AS BIGINT) AS lookups_total FROM ({_sig_sql(_odd, FLAG_B)}) CROSS JOIN (VALUES {_depths}) t(d) GROUP BY d"
-QUERIES["lookup_stats"] = QUERIES["tune_lookups_by_d"]
-SQL["lookup_stats"] = SQL["tune_lookups_by_d"]
 QUERIES["tune_visited_by_d"] = lambda s, d: metrics.visited(grid(s, d, "grid_r5_15", None, 0), grid(s, d, "grid_r5_15", None, 1), FLAG_B, list(FLAG_D))
 SQL["tune_visited_by_d"] = f"""WITH s AS ({_sig_sql(_even, FLAG_B)}), t AS ({_sig_sql(_odd, FLAG_B)}),
 n AS (SELECT count(*) AS right_drops FROM ({oracles.contained(_even, _odd)}))
@@ -117,12 +115,19 @@ def _drops_k(s, d):
     a, b = grid(s, d, "grid_r5_15", None, 0), grid(s, d, "grid_r5_15", None, 1)
     out = None
     for k in (1, 2, 3):
-        one = metrics.drops(a, b, 60, k, "mix").select(F.lit(k).cast("long").alias("k"), "*")
+        one = metrics.drops(a, b, 60, k, "md5").select(F.lit(k).cast("long").alias("k"), "*")
         out = one if out is None else out.unionByName(one)
     return out
 
 
 QUERIES["false_drops_by_k"] = _drops_k
+_code = lambda text: f"CAST(('0x' || substr(md5({text}), 1, 15)) AS BIGINT) % 60"
+_kbits = lambda rows: " UNION ALL ".join(
+    f"SELECT CAST({k} AS BIGINT) AS k, id, bit_or({' | '.join('(1::BIGINT << CAST(' + _code('CAST(elem AS VARCHAR)' if not i else f'{chr(39)}{i}:{chr(39)} || CAST(elem AS VARCHAR)') + ' AS INT))' for i in range(k))}) AS sig FROM ({rows}) GROUP BY id"
+    for k in (1, 2, 3)
+)
+SQL["false_drops_by_k"] = f"""WITH s AS ({_kbits(_even)}), t AS ({_kbits(_odd)}), r AS (SELECT count(*) AS right_drops FROM ({oracles.contained(_even, _odd)}))
+SELECT s.k AS k, count(*) AS pairs, count(*) FILTER ((s.sig & ~ t.sig) = 0) AS drops, any_value(right_drops) AS right_drops FROM s JOIN t ON s.k = t.k CROSS JOIN r GROUP BY s.k"""
 QUERIES["selectivity_flagship"] = lambda s, d: metrics.selectivity(grid(s, d, "grid_r5_15", None, 0), grid(s, d, "grid_r5_15", None, 1))
 SQL["selectivity_flagship"] = f"""WITH n AS (SELECT (SELECT count(DISTINCT id) FROM ({_even})) * (SELECT count(DISTINCT id) FROM ({_odd})) AS pairs), m AS (SELECT count(*) AS matches FROM ({oracles.contained(_even, _odd)}))
 SELECT pairs, matches, CAST(matches * 1000000 // pairs AS BIGINT) AS per_million FROM n, m"""

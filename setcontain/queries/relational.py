@@ -6,6 +6,7 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from .. import sql as sql_surface
+from ..functions import signature
 from ..operators import relational as ops
 from ..operators.division import division
 from ..sources.io import load
@@ -136,10 +137,12 @@ _add("sql_rewrite_contains", _rewritten, oracles.contained(grid_sql("grid_r5_15"
 
 def _udtf(s, d):
     sql_surface.register(s)
-    return s.sql("SELECT m.id AS id, t.mask FROM (SELECT id, (id * 37) % 64 AS mask FROM range(50)) m, LATERAL submasks(m.mask) t")
+    relation(s, d, "customer_parts").select("id", signature.partial(signature.of_array(F.col("elems"), 60), 6).alias("part")).createOrReplaceTempView("udtf_parts")
+    return s.sql("SELECT m.part AS part, t.mask, count(*) AS rows FROM udtf_parts m, LATERAL submasks(m.part) t GROUP BY m.part, t.mask")
 
 
-_add("udtf_submasks", _udtf, "SELECT id, mask FROM (SELECT range AS id, (range * 37) % 64 AS whole FROM range(50)) CROSS JOIN (SELECT range AS mask FROM range(64)) WHERE (mask & ~ whole) = 0")
+_add("udtf_submasks", _udtf, f"""SELECT part, mask, count(*) AS rows FROM (SELECT id, bit_or(1::BIGINT << CAST(elem % 60 AS INT)) & 63 AS part FROM ({ELEMENTS['customer_parts']}) GROUP BY id)
+CROSS JOIN (SELECT range AS mask FROM range(64)) WHERE (mask & ~ part) = 0 GROUP BY part, mask""")
 
 
 def _udaf(s, d):
@@ -153,13 +156,14 @@ _add("udaf_signature", _udaf, f"SELECT id, bit_or(1::BIGINT << CAST(elem % 60 AS
 
 
 def _arrow_merge(s, d):
-    from ..operators.signed import side
+    """The Arrow check verifies what the signatures let pass."""
+    from ..operators.sighash import candidates
+    from ..operators.signed import ready
     from ..udfs import sorted_merge_arrow
     from ..workloads import grid
 
-    a, b = side(grid(s, d, "grid_r5_15", 500, 0), 1), side(grid(s, d, "grid_r5_15", 500, 1), 2)
-    met = a.crossJoin(b).where((F.col("id1") + F.col("id2")) % 5 == 0)
+    met = candidates(ready(grid(s, d, "grid_r5_15", None, 0)), ready(grid(s, d, "grid_r5_15", None, 1)), 30, 6, group_masks=True)
     return met.where(sorted_merge_arrow("elems1", "elems2")).select("id1", "id2")
 
 
-_add("udf_sorted_merge_arrow", _arrow_merge, f"SELECT * FROM ({oracles.contained(grid_sql('grid_r5_15', 500, 0), grid_sql('grid_r5_15', 500, 1))}) WHERE (id1 + id2) % 5 = 0")
+_add("udf_sorted_merge_arrow", _arrow_merge, oracles.contained(grid_sql("grid_r5_15", None, 0), grid_sql("grid_r5_15", None, 1)))

@@ -81,6 +81,7 @@ GRID = {
     "grid_r5_15": ("customer_parts", 60, (5, 11)),
     "grid_r5_15_sparse": ("customer_parts", 97, (5, 11)),
     "grid_r10_zero": ("customer_parts", 97, (10, 1)),
+    "grid_r20": ("supplier_parts", None, (20, 1)),
     "grid_r100": ("supplier_parts", None, (100, 1)),
     "grid_r50_150": ("supplier_parts", None, (50, 101)),
 }

@@ -21,11 +21,14 @@ JOINS = {
     "hash_slots1": lambda a, b: sighash.signature_hash(a, b, b=8, d=6, addressing="mod", slots=1),
     "hash_slots2": lambda a, b: sighash.signature_hash(a, b, b=8, d=6, addressing="mod", slots=2),
     "hash_slots97": lambda a, b: sighash.signature_hash(a, b, b=8, d=6, addressing="mod", slots=97),
+    "hash_ungrouped": lambda a, b: sighash.signature_hash(a, b, b=8, d=6, group_masks=False),
     "hash_grouped": lambda a, b: sighash.signature_hash(a, b, b=8, d=6, group_masks=True),
     "hash_lcg": lambda a, b: sighash.signature_hash(a, b, b=8, d=6, msig="lcg"),
     "hash_mix_k3": lambda a, b: sighash.signature_hash(a, b, b=20, d=6, msig="mix", k=3),
     "hash_mod_k2": lambda a, b: sighash.signature_hash(a, b, b=20, d=6, k=2, verify="naive"),
+    "hash_far": lambda a, b: sighash.signature_hash(a, b, b=60, d=20),
     "division": division.division,
+    "rarest_element": division.rarest_element,
     "powerset": lambda a, b: powerset.powerset_hash(a, b, 12),
     "auto": lambda a, b: set_join(a, b),
     "compressed": lambda a, b: planner.compressed(a, b, division.division),
@@ -47,7 +50,7 @@ def test_random(spark, name):
     assert {tuple(r) for r in got} == brute(a, b) and len(got) == len(brute(a, b))
 
 
-@pytest.mark.parametrize("name", ["nested_naive", "nested_signature", "hash_direct", "hash_grouped", "division", "auto"])
+@pytest.mark.parametrize("name", ["nested_naive", "nested_signature", "hash_direct", "hash_ungrouped", "hash_grouped", "division", "rarest_element", "auto"])
 def test_nulls_duplicates_and_empty_relations(spark, name):
     a = {1: None, 2: [None, 1, 1], 3: [], 4: [None], 5: [-1, 64]}
     b = {10: [1, None, 2, 2], 20: None, 30: [], 40: [-1, 64, 63, 127]}
@@ -56,6 +59,29 @@ def test_nulls_duplicates_and_empty_relations(spark, name):
     assert rows(JOINS[name](rel(spark, a), rel(spark, {}))) == set()
 
 
+@pytest.mark.parametrize("method", ["nested_naive", "nested_signature", "signature_hash", "division", "rarest_element", "powerset"])
+def test_strict_forms(spark, method):
+    a, b = random_sets(25, 5, 12, 1), random_sets(25, 9, 12, 2, 100)
+    b |= {200 + i: x for i, x in a.items()}
+    got = set_join(rel(spark, a), rel(spark, b), op="proper_subset", method=method).collect()
+    want = {(i, j) for i, j in brute(a, b) if len(set(a[i])) < len(set(b[j]))}
+    assert {tuple(r) for r in got} == want and len(got) == len(want)
+
+
+@pytest.mark.parametrize("o", [{"group_masks": True}, {"group_masks": False}, {"addressing": "mod", "slots": 7}])
+def test_busy_addresses_are_salted(spark, monkeypatch, o):
+    """The same pairs under many salts, and no key of the join with more than a small part of the visits."""
+    monkeypatch.setattr(sighash, "LEAST_VISITS", 20)
+    a, b = random_sets(60, 3, 20, 1), random_sets(120, 12, 20, 2, 1000)
+    got = sighash.signature_hash(rel(spark, a), rel(spark, b), b=16, d=6, **o).collect()
+    assert {tuple(r) for r in got} == brute(a, b) and len(got) == len(brute(a, b))
+    left, right = (spark.createDataFrame([(i, 0) for i in range(200)], f"id{n} long, part{n} long") for n in (1, 2))
+    dealt = sighash._salted(spark.createDataFrame([(0, 40_000.0)], "addr long, visits double")).first()["salts"]
+    assert dealt >= 8
+    pairs = sighash.by_address(left, right.withColumn("task", F.lit(0)), 6, None)
+    assert pairs.count() == 40_000
+
+
 def test_strings(spark):
     a, b = {1: ["x"], 2: ["x", "y"], 3: ["é"]}, {10: ["x", "z"], 20: ["y", "x", "é"]}
     for join in (lambda p, q: sighash.signature_hash(p, q, b=32, d=5), lambda p, q: nested.nested_loop(p, q, "signature"), division.division):

@@ -65,7 +65,7 @@ def test_addresses_are_distinct(spark, slots):
 def test_pair_table(spark):
     masks = spark.createDataFrame([(x,) for x in (0, 1, 3, 6, 6)], "m long")
     got = {tuple(r) for r in submasks.pair_table(masks, masks, 3).collect()}
-    assert got == {(a, b) for a in (0, 1, 3, 6) for b in (0, 1, 3, 6) if a & ~b == 0}
+    assert got == {(a, b, 1 + (a == 6), 1 + (b == 6)) for a in (0, 1, 3, 6) for b in (0, 1, 3, 6) if a & ~b == 0}
 
 
 def test_partial_bounds():
