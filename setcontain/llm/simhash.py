@@ -273,7 +273,8 @@ def _open_rows(rows: DataFrame, roots: DataFrame, turn: int) -> DataFrame:
     """The rows of keys whose texts aren't all of one component, with ``comp``, rows of the key ``k_n``, and a ``pivot`` that changes with the turn."""
     named = rows.join(roots, F.col("rep") == F.col("node"), "left").select("key", "rep", "size", "pos", F.coalesce("root", "rep").alias("comp"))
     named = staged(named, "near-named")
-    chosen = F.min(F.struct(F.xxhash64("rep", F.lit(turn)).alias("h"), "rep", "size", "pos", "comp")).alias("pivot")
+    # The first shared shingle stands early in a text that has few of its own: what lies in the middle of a group has most links.
+    chosen = F.min(F.struct(F.col("pos").alias("at"), F.xxhash64("rep", F.lit(turn)).alias("h"), "rep", "size", "pos", "comp")).alias("pivot")
     keys = named.groupBy(F.col("key").alias("k_key")).agg(F.count("*").alias("k_n"), chosen, F.min("comp").alias("lo"), F.max("comp").alias("hi"))
     keys = staged(keys.where("lo < hi").drop("lo", "hi"), "near-keys")
     out = staged(hot_split_join(named, keys, [("key", "k_key")], "k_n", named.count()).drop("k_key"), "near-open")
