@@ -25,8 +25,8 @@ CARRY_CARD = 32
 MAX_GROUPED_BITS, GROUPED_BITS = 16, 8
 #: Largest d at which a table by mask, of up to 2^d rows of 24 bytes, or by pair of masks, of up to 3^d, is broadcast.
 BROADCAST_BITS, BROADCAST_PAIR_BITS = 18, 12
-#: Pairs that a salt is worth.
-LEAST_VISITS = 250_000
+#: Pairs that a salt is worth, and estimated bytes of the larger relation up to which addresses aren't salted: their counts would cost more than the join.
+LEAST_VISITS, SMALL_BYTES = 250_000, 64 << 20
 
 
 def _sized(r1: DataFrame, r2: DataFrame, b: int | None, d: int | None) -> tuple[int, int]:
@@ -40,6 +40,11 @@ def _sized(r1: DataFrame, r2: DataFrame, b: int | None, d: int | None) -> tuple[
     return b, d
 
 
+def _small(*rels: DataFrame) -> bool:
+    """Whether the optimizer's estimates, which need no job, are all small."""
+    return all(int(r._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()) <= SMALL_BYTES for r in rels)
+
+
 def _salted(load: DataFrame) -> DataFrame:
     """``load`` with ``visits`` replaced by ``salts``: a key gets as many as its visits exceed an even share of all."""
     parts = int(load.sparkSession.conf.get("spark.sql.shuffle.partitions"))
@@ -75,7 +80,7 @@ def by_address(left: DataFrame, right: DataFrame, d: int, slots: int | None) ->
     """Pairs that meet at an address, from (id1, part1, ...) and (id2, part2, ...)."""
     left = left.withColumn("addr1", signature.address(F.col("part1"), slots))
     probes = right.withColumn("addr2", F.explode(submasks.addresses(F.col("part2"), d, slots)))
-    if d > BROADCAST_BITS:
+    if d > BROADCAST_BITS or _small(left, right):
         return left.join(probes, F.col("addr1") == F.col("addr2")).drop("addr1", "addr2", "part1", "part2")
     chains = F.broadcast(_chains(left, right, d, slots))
     a = _copied(left.join(chains, F.col("addr1") == F.col("addr")).drop("addr"))
@@ -88,6 +93,9 @@ def _by_mask(left: DataFrame, right: DataFrame, d: int) -> DataFrame:
     if d > MAX_GROUPED_BITS:
         raise ValueError(f"group_masks needs d <= {MAX_GROUPED_BITS}")
     pairs = submasks.pair_table(left.select("part1"), right.select("part2"), d)
+    if _small(left, right):
+        met = left.join(pairs.select("sub", "sup"), F.col("part1") == F.col("sub")).join(right, F.col("sup") == F.col("part2"))
+        return met.drop("sub", "sup", "part1", "part2")
     salts = _salted(pairs.groupBy("sup").agg((F.sum("n_sub") * F.first("n_sup")).alias("visits")))
     rows = pairs.select("sub", "sup").join(F.broadcast(salts), "sup")
     met = left.join(F.broadcast(rows) if d <= BROADCAST_PAIR_BITS else rows, F.col("part1") == F.col("sub"))

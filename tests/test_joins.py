@@ -72,6 +72,7 @@ def test_strict_forms(spark, method):
 def test_busy_addresses_are_salted(spark, monkeypatch, o):
     """The same pairs under many salts, and no key of the join with more than a small part of the visits."""
     monkeypatch.setattr(sighash, "LEAST_VISITS", 20)
+    monkeypatch.setattr(sighash, "SMALL_BYTES", -1)
     a, b = random_sets(60, 3, 20, 1), random_sets(120, 12, 20, 2, 1000)
     got = sighash.signature_hash(rel(spark, a), rel(spark, b), b=16, d=6, **o).collect()
     assert {tuple(r) for r in got} == brute(a, b) and len(got) == len(brute(a, b))
