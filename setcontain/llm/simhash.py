@@ -218,6 +218,8 @@ def op8_simhash(spark, sf_dir: str) -> DataFrame:
 SAMPLE_DOCS, COMMON_DOCS, COMMON_SHINGLES = 20_000, 3, 200_000
 #: Pairs for each row at which keys are compared in full, and rounds of stars before that is done in any case.
 PAIRS_PER_ROW, STAR_ROUNDS = 4, 6
+#: Bits of a set's parity bitmap.
+BITMAP = 1024
 
 
 def near_duplicate_links(docs: DataFrame, n: int = 5, similarity: float = 0.8) -> DataFrame:
@@ -249,24 +251,38 @@ def _common_shingles(texts: DataFrame, n: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _prefixes(texts: DataFrame, n: int, similarity: float) -> DataFrame:
-    """rep, size, keys: number of distinct shingles and the first of them, common ones last, of which similar sets share one."""
+    """rep, size, keys, bits: number of distinct shingles, the first of them, common ones last, of which similar sets share one, and their parity bitmap."""
     known = texts.sparkSession.sparkContext.broadcast(_common_shingles(texts, n))
-    schema = pa.schema([("rep", pa.int64()), ("size", pa.int32()), ("keys", pa.list_(pa.int64()))])
+    schema = pa.schema([("rep", pa.int64()), ("size", pa.int32()), ("keys", pa.list_(pa.int64())), ("bits", pa.list_(pa.int64()))])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes, counts = known.value
         for b in slices(batches):
-            sizes, keys = [], []
+            sizes, keys, bits = [], [], []
             for text in bytes_of(b.column(1)):
                 own = _shingle_set(text, n)
+                odd = np.bincount(own >> 20 & (BITMAP - 1), minlength=BITMAP) & 1
+                bits.append(np.packbits(odd.astype(np.uint8)).view(np.int64))
                 if len(hashes):
                     at = np.minimum(np.searchsorted(hashes, own), len(hashes) - 1)
                     own = own[np.argsort(np.where(hashes[at] == own, counts[at], 0), kind="stable")]
                 sizes.append(len(own))
                 keys.append(own[: len(own) - math.ceil(similarity * len(own) - 1e-9) + 1])
-            yield batch(schema, b.column(0).cast(pa.int64()), sizes, pa.array(keys, type=pa.list_(pa.int64())))
+            yield batch(schema, b.column(0).cast(pa.int64()), sizes, *(pa.array(x, type=pa.list_(pa.int64())) for x in (keys, bits)))
 
-    return texts.select("doc_id", "text").mapInArrow(run, "rep long, size int, keys array<long>")
+    return texts.select("doc_id", "text").mapInArrow(run, "rep long, size int, keys array<long>, bits array<long>")
+
+
+def _near_by_bits(found: DataFrame, lists: DataFrame, similarity: float) -> DataFrame:
+    """The pairs (a, b) whose parity bitmaps allow the similarity.
+
+    A shingle that only one of two sets has flips one bit, so they differ in at least as many shingles as their bitmaps differ in bits: no similar pair is lost.
+    """
+    a, b = (lists.select(F.col("rep").alias(x), F.col("size").alias(f"size_{x}"), F.col("bits").alias(f"bits_{x}")) for x in "ab")
+    whole = F.col("size_a") + F.col("size_b")
+    most = whole - 2 * F.ceil(whole * (similarity / (1 + similarity)) - 1e-9)
+    gap = F.expr(" + ".join(f"bit_count(bits_a[{i}] ^ bits_b[{i}])" for i in range(BITMAP // 64)))
+    return found.join(a, "a").join(b, "b").where(gap <= most).select("a", "b")
 
 
 def _open_rows(rows: DataFrame, roots: DataFrame, turn: int) -> DataFrame:
@@ -299,7 +315,7 @@ def _verified_links(texts: DataFrame, reps: DataFrame, n: int, similarity: float
     rows = lists.select("rep", "size", F.posexplode("keys").alias("pos", "key"))
     twice = staged(rows.groupBy(F.col("key").alias("k_key")).agg(F.count("*").alias("k_n")).where("k_n > 1"), "near-shared")
     rows = staged(hot_split_join(rows, twice, [("key", "k_key")], "k_n", rows.count()).select("key", "rep", "size", "pos"), "near-rows")
-    discard(lists, twice)
+    discard(twice)
     verified = spark.createDataFrame([], "a long, b long, similarity double")
     roots = spark.createDataFrame([], "node long, root long")
     for turn in range(STAR_ROUNDS + 1):
@@ -314,7 +330,8 @@ def _verified_links(texts: DataFrame, reps: DataFrame, n: int, similarity: float
         else:
             met = rows.where("rep <> pivot.rep").select(*(F.col(c).alias(f"x_{c}") for c in ("rep", "size", "pos", "comp")), *(F.col(f"pivot.{c}").alias(f"y_{c}") for c in ("rep", "size", "pos", "comp")))
         met = met.where((F.col("x_comp") != F.col("y_comp")) & _may_be_similar("x_", "y_", similarity))
-        found = staged(met.select(F.least("x_rep", "y_rep").alias("a"), F.greatest("x_rep", "y_rep").alias("b")).distinct(), "near-candidates")
+        met = met.select(F.least("x_rep", "y_rep").alias("a"), F.greatest("x_rep", "y_rep").alias("b")).distinct()
+        found = staged(_near_by_bits(met, lists, similarity), "near-candidates")
         verified = staged(verified.unionByName(_similar(found, texts, n, similarity)), "near-verified")
         if last:
             break
