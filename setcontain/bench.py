@@ -92,23 +92,45 @@ def comparisons(spark: SparkSession, sizes=(500, 1000, 2000, 4000)) -> dict:
     return {"rows": seen, "slope_hash": round(slope, 2), "slope_nested": 2.0}
 
 
-def ratios(spark: SparkSession) -> dict:
-    """The published comparisons: hash over signature nested loop by relation size and where it begins to win, that over the naive one, static signatures, seconds by d, slopes of comparisons."""
+def ratios(spark: SparkSession, seconds: float = float("inf")) -> dict:
+    """The published comparisons: hash over signature nested loop by relation size and where it begins to win, that over the naive one, static signatures, seconds by d, slopes of comparisons.
+
+    Parts that would begin after ``seconds`` are left out and named under ``not_run``.
+    """
     out: dict = {}
-    for low, high, sizes in ((10, 10, (1000, 10_000, 100_000)), (100, 100, (1000, 10_000)), (5, 15, (10_000,)), (50, 150, (10_000,))):
-        rows = grid(spark, sizes, ((low, high),), 1)
-        for row in rows:
-            out[f"hash_over_nested_r{low}_{high}_n{row['n']}"] = round(row["speedup"], 2)
-        out[f"break_even_r{low}_{high}"] = break_even(rows)[low, high]
-    r1, r2 = cell(spark, 2000, 100, 100)
-    naive = timed(lambda: nested_loop(r1, r2, "naive", max_pairs=None))
-    signed = timed(lambda: nested_loop(r1, r2, "signature", b=145, max_pairs=None))
-    out["signature_over_naive_nested_r100_n2000"] = round(naive / signed, 2)
-    out["static_signatures_r100_n10000"] = round(static_gain(spark), 2)
-    out["seconds_by_d"] = {row["d"]: round(row["seconds"], 3) for row in sweep_d(spark, depths=(4, 8, 12))}
-    out["generators"] = generators(spark)
-    out["comparison_slope_hash"] = comparisons(spark)["slope_hash"]
-    return out
+    began, cells = time.perf_counter(), {}
+
+    def cell_ratio(low: int, high: int, n: int) -> None:
+        row = grid(spark, (n,), ((low, high),), 3 if n <= 10_000 else 1)[0]
+        cells.setdefault((low, high), []).append(row)
+        out[f"hash_over_nested_r{low}_{high}_n{n}"] = round(row["speedup"], 2)
+        out[f"break_even_r{low}_{high}"] = break_even(cells[low, high])[low, high]
+
+    def over_naive() -> None:
+        r1, r2 = cell(spark, 2000, 100, 100)
+        naive = timed(lambda: nested_loop(r1, r2, "naive", max_pairs=None))
+        signed = timed(lambda: nested_loop(r1, r2, "signature", b=145, max_pairs=None))
+        out["signature_over_naive_nested_r100_n2000"] = round(naive / signed, 2)
+        r1.unpersist(), r2.unpersist()
+
+    grids = ((10, 10, (1000, 10_000)), (100, 100, (1000, 10_000)), (5, 15, (10_000,)), (50, 150, (10_000,)), (10, 10, (100_000,)))
+    parts = {f"hash_over_nested_r{low}_{high}_n{n}": lambda low=low, high=high, n=n: cell_ratio(low, high, n) for low, high, sizes in grids for n in sizes}
+    parts |= {
+        "signature_over_naive_nested_r100_n2000": over_naive,
+        "static_signatures_r100_n10000": lambda: out.update(static_signatures_r100_n10000=round(static_gain(spark), 2)),
+        "seconds_by_d": lambda: out.update(seconds_by_d={row["d"]: round(row["seconds"], 3) for row in sweep_d(spark, depths=(4, 8, 12))}),
+        "generators": lambda: out.update(generators=generators(spark)),
+        "comparison_slope_hash": lambda: out.update(comparison_slope_hash=comparisons(spark)["slope_hash"]),
+    }
+    late = []
+    for name, run in parts.items():
+        spent = time.perf_counter() - began
+        if spent > seconds:
+            late.append(name)
+            continue
+        run()
+        print(f"{name}: {time.perf_counter() - began - spent:.1f} s", file=sys.stderr, flush=True)
+    return out | {"not_run": late} if late else out
 
 
 def static_gain(spark: SparkSession, n: int = 10_000, r: int = 100) -> float:

@@ -21,3 +21,8 @@ def test_break_even():
 def test_sweep_by_d(spark):
     rows = bench.sweep_d(spark, n=200, depths=(2, 6))
     assert rows[0]["lookups"] < rows[1]["lookups"] and rows[0]["visited"] > rows[1]["visited"]
+
+
+def test_ratios_name_what_time_left_out(spark):
+    late = bench.ratios(spark, -1.0)["not_run"]
+    assert {"hash_over_nested_r10_10_n100000", "generators", "comparison_slope_hash"} <= set(late) and len(late) == len(set(late)) == 12
