@@ -30,3 +30,17 @@ def nested_loop(r1: DataFrame, r2: DataFrame, pred: str = "signature", b: int =
     if strict:
         test = (F.size("elems1") < F.size("elems2")) & test
     return left.crossJoin(right).where(test).select("id1", "id2")
+
+
+def nested_overlap(r1: DataFrame, r2: DataFrame, pred: str = "signature", b: int = 64, msig: str = "mod", code: str | None = None, max_pairs: int | None = MAX_PAIRS) -> DataFrame:
+    """(id1, id2) of sets that share an element; with ``signature`` only sets whose signatures share a bit are compared."""
+    r1, r2 = ready(r1), ready(r2)
+    if max_pairs is not None and (n := r1.count() * r2.count()) > max_pairs:
+        raise ValueError(f"{n} pairs are more than max_pairs")
+    test = compare.overlaps(F.col("elems1"), F.col("elems2"))
+    if pred == "signature":
+        left, right = side(sign(r1, b, msig, 1, code), 1), side(sign(r2, b, msig, 1, code), 2)
+        test = signature.meets(F.col("sig1"), F.col("sig2"), b) & test
+    else:
+        left, right = side(r1, 1), side(r2, 2)
+    return left.crossJoin(right).where(test).select("id1", "id2")

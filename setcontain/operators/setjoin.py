@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from . import division as _division
 from .equality import set_equal
-from .nested import nested_loop
+from .nested import nested_loop, nested_overlap
 from .powerset import powerset_hash
 from .sighash import signature_hash
 from .signed import ready
@@ -33,7 +33,10 @@ def set_join(r1: DataFrame, r2: DataFrame, op: str = "subset", method: str = "au
     if op not in OPS:
         raise ValueError(op)
     if op == "overlap":
-        pairs = _division.overlap(r1, r2, options.pop("min_common", 1)).select("id1", "id2")
+        if method in ("nested_naive", "nested_signature"):
+            pairs = nested_overlap(r1, r2, method.removeprefix("nested_"), **options)
+        else:
+            pairs = _division.overlap(r1, r2, options.pop("min_common", 1)).select("id1", "id2")
     elif op == "equal":
         pairs = set_equal(r1, r2, **options)
     elif op.endswith("superset"):

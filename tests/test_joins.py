@@ -95,6 +95,16 @@ def test_operators(spark, op, test):
     assert rows(set_join(rel(spark, a), rel(spark, b), op=op)) == brute(a, b, test)
 
 
+def test_overlap_by_nested_loops(spark):
+    a, b = {**random_sets(20, 3, 40, 3), 90: []}, {**random_sets(20, 3, 40, 4, 100), 190: []}
+    want = brute(a, b, lambda x, y: bool(x & y))
+    assert 0 < len(want) < 400
+    for method, options in (("nested_naive", {}), ("nested_signature", {"b": 7}), ("nested_signature", {"b": 70, "msig": "md5"})):
+        assert rows(set_join(rel(spark, a), rel(spark, b), op="overlap", method=method, **options)) == want
+    with pytest.raises(ValueError, match="max_pairs"):
+        nested.nested_overlap(rel(spark, a), rel(spark, b), max_pairs=10)
+
+
 def test_equality_forms(spark):
     a = random_sets(40, 3, 4, 5)
     want = brute(a, a, lambda x, y: x == y)
