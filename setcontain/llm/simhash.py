@@ -218,15 +218,16 @@ def op8_simhash(spark, sf_dir: str) -> DataFrame:
 SAMPLE_DOCS, COMMON_DOCS, COMMON_SHINGLES = 20_000, 3, 200_000
 #: Pairs for each row at which keys are compared in full, and rounds of stars before that is done in any case.
 PAIRS_PER_ROW, STAR_ROUNDS = 4, 6
-#: Bits of a set's parity bitmap.
-BITMAP = 1024
+#: Bits of a set's parity bitmap, of a key, and of the part of it by which keys are dealt out.  Keys that agree by chance only add pairs to verify.
+BITMAP, KEY_BITS, DEAL_BITS = 1024, 40, 10
 
 
 def near_duplicate_links(docs: DataFrame, n: int = 5, similarity: float = 0.8) -> DataFrame:
     """a, b, similarity: verified links between different texts, named by their smallest doc_id, that keep all components.
 
-    Candidates come from an exact prefix filter: of two sets of shingles in one global order, rare ones first, that are similar
-    enough, the first few meet in at least one.  They are verified by the exact Jaccard similarity of the sets of n-word shingles.
+    Candidates come from SimHash fingerprints, as in :func:`simhash_components`, and for what these don't connect from an exact
+    prefix filter: of two sets of shingles in one global order, rare ones first, that are similar enough, the first few meet in at
+    least one.  All are verified by the exact Jaccard similarity of the sets of n-word shingles.
     """
     texts = docs.select("doc_id", "text").where("doc_id is not null")
     return _verified_links(texts, _text_groups(texts).select(F.col("group_rep").alias("rep")).distinct(), n, similarity)
@@ -251,9 +252,9 @@ def _common_shingles(texts: DataFrame, n: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _prefixes(texts: DataFrame, n: int, similarity: float) -> DataFrame:
-    """rep, size, keys, bits: number of distinct shingles, the first of them, common ones last, of which similar sets share one, and their parity bitmap."""
+    """rep, size, keys, bits: number of distinct shingles, the first of them (their low bits, packed), common ones last, of which similar sets share one, and their parity bitmap."""
     known = texts.sparkSession.sparkContext.broadcast(_common_shingles(texts, n))
-    schema = pa.schema([("rep", pa.int64()), ("size", pa.int32()), ("keys", pa.list_(pa.int64())), ("bits", pa.list_(pa.int64()))])
+    schema = pa.schema([("rep", pa.int64()), ("size", pa.int32()), ("keys", pa.binary()), ("bits", pa.list_(pa.int64()))])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes, counts = known.value
@@ -267,10 +268,84 @@ def _prefixes(texts: DataFrame, n: int, similarity: float) -> DataFrame:
                     at = np.minimum(np.searchsorted(hashes, own), len(hashes) - 1)
                     own = own[np.argsort(np.where(hashes[at] == own, counts[at], 0), kind="stable")]
                 sizes.append(len(own))
-                keys.append(own[: len(own) - math.ceil(similarity * len(own) - 1e-9) + 1])
-            yield batch(schema, b.column(0).cast(pa.int64()), sizes, *(pa.array(x, type=pa.list_(pa.int64())) for x in (keys, bits)))
+                first = own[: len(own) - math.ceil(similarity * len(own) - 1e-9) + 1]
+                keys.append(first.view(np.uint8).reshape(-1, 8)[:, : KEY_BITS // 8].tobytes())
+            yield batch(schema, b.column(0).cast(pa.int64()), sizes, keys, pa.array(bits, type=pa.list_(pa.int64())))
 
-    return texts.select("doc_id", "text").mapInArrow(run, "rep long, size int, keys array<long>, bits array<long>")
+    return texts.select("doc_id", "text").mapInArrow(run, "rep long, size int, keys binary, bits array<long>")
+
+
+def _planes(values: np.ndarray) -> bytes:
+    """Differences of integers, byte by byte of their places: mostly zeros, which the shuffle's compression takes out."""
+    return np.diff(values.astype(np.int64), prepend=0).view(np.uint8).reshape(-1, 8).T.tobytes()
+
+
+def _from_planes(data: bytes) -> np.ndarray:
+    return np.cumsum(np.frombuffer(data, np.uint8).reshape(8, -1).T.copy().view(np.int64).ravel())
+
+
+def _shared_rows(lists: DataFrame) -> DataFrame:
+    """key, rep, size, pos of the keys that two lists or more hold.
+
+    Keys cross the shuffle once, many in a row: each batch of lists makes a row for each part of the keys' range, and a task counts the keys of whole parts.
+    """
+    dealt_schema = pa.schema([("part", pa.int32()), *((c, pa.binary()) for c in ("keys", "reps", "sizes", "places"))])
+    schema = pa.schema([("key", pa.int64()), ("rep", pa.int64()), ("size", pa.int32()), ("pos", pa.int32())])
+    width, low = KEY_BITS // 8, KEY_BITS - DEAL_BITS
+
+    def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            if not b.num_rows:
+                continue
+            blobs = b.column(2).to_pylist()
+            n = np.array([len(x) // width for x in blobs], np.int64)
+            wide = np.zeros((int(n.sum()), 8), np.uint8)
+            wide[:, :width] = np.frombuffer(b"".join(blobs), np.uint8).reshape(-1, width)
+            keys = wide.view(np.int64).ravel()
+            rep, size = (np.repeat(b.column(i).to_numpy(zero_copy_only=False), n) for i in range(2))
+            pos = np.arange(len(keys)) - np.repeat(np.cumsum(n) - n, n)
+            part = keys >> low
+            order = np.lexsort((pos, rep, part))
+            keys, rep, size, pos, part = (x[order] for x in (keys, rep, size, pos, part))
+            cut = np.flatnonzero(np.r_[True, part[1:] != part[:-1]])
+            runs = list(zip(cut, np.r_[cut[1:], len(part)], strict=True))
+            short = (keys & ((1 << low) - 1)).astype(np.uint32)
+            yield batch(dealt_schema, part[cut].astype(np.int32), [short[s:e].tobytes() for s, e in runs], *([_planes(x[s:e]) for s, e in runs] for x in (rep, size, pos)))
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def solve(part: int, held: list[tuple]) -> Iterator[pa.RecordBatch]:
+            keys = np.concatenate([np.frombuffer(h[0], np.uint32) for h in held])
+            order = np.argsort(keys, kind="stable")
+            ranked = keys[order]
+            same = ranked[1:] == ranked[:-1]
+            order = order[np.r_[False, same] | np.r_[same, False]]
+            rows = [(keys.astype(np.int64) | part << low)[order], *(np.concatenate([_from_planes(h[i]) for h in held])[order] for i in (1, 2, 3))]
+            for at in range(0, len(order), 100_000):
+                key, rep, size, pos = (x[at : at + 100_000] for x in rows)
+                yield batch(schema, key, rep, size.astype(np.int32), pos.astype(np.int32))
+
+        part, held = None, []
+        for b in batches:
+            for at, *blobs in zip(*(b.column(i).to_pylist() for i in range(5)), strict=True):
+                if at != part:
+                    if held:
+                        yield from solve(part, held)
+                    part, held = at, []
+                held.append(blobs)
+        if held:
+            yield from solve(part, held)
+
+    dealt = lists.select("rep", "size", "keys").mapInArrow(deal, "part int, keys binary, reps binary, sizes binary, places binary")
+    return dealt.repartition("part").sortWithinPartitions("part").mapInArrow(count, "key long, rep long, size int, pos int")
+
+
+def _fingerprint_pairs(texts: DataFrame, reps: DataFrame, n: int = 3, radius: int = 3) -> DataFrame:
+    """a, b (a < b): texts that SimHash links, as in :func:`simhash_components`; those of one fingerprint with its smallest, and a forest between fingerprints."""
+    prints = fingerprints(texts, n).join(reps.toDF("only"), F.col("fp_doc") == F.col("only"), "left_semi").dropDuplicates(["fp_doc"])
+    prints = staged(prints, "near-prints")
+    points = staged(prints.groupBy("lane0").agg(F.min("fp_doc").alias("rep"), F.count("*").alias("p_n")), "near-points")
+    twins = hot_split_join(prints, points.where("p_n > 1").select(F.col("lane0").alias("p_lane"), "rep", "p_n"), [("lane0", "p_lane")], "p_n", prints.count())
+    return twins.where("fp_doc <> rep").select(F.col("rep").alias("a"), F.col("fp_doc").alias("b")).unionByName(links(points, 1, radius))
 
 
 def _near_by_bits(found: DataFrame, lists: DataFrame, similarity: float) -> DataFrame:
@@ -305,19 +380,17 @@ def _may_be_similar(a: str, b: str, similarity: float):
 
 
 def _verified_links(texts: DataFrame, reps: DataFrame, n: int, similarity: float) -> DataFrame:
-    """Every pair that shares a key is verified unless verified links connect it already.
+    """SimHash's pairs are verified first; then every pair that shares a key, unless verified links connect it already.
 
     While keys hold too many texts to compare them all with each other, one of each key's is compared with the others and leaves
     the key; what that connects needs no further comparison.
     """
-    spark = texts.sparkSession
     lists = staged(_prefixes(texts, n, similarity).join(reps.toDF("only"), F.col("rep") == F.col("only"), "left_semi").dropDuplicates(["rep"]), "near-prefixes")
-    rows = lists.select("rep", "size", F.posexplode("keys").alias("pos", "key"))
-    twice = staged(rows.groupBy(F.col("key").alias("k_key")).agg(F.count("*").alias("k_n")).where("k_n > 1"), "near-shared")
-    rows = staged(hot_split_join(rows, twice, [("key", "k_key")], "k_n", rows.count()).select("key", "rep", "size", "pos"), "near-rows")
-    discard(twice)
-    verified = spark.createDataFrame([], "a long, b long, similarity double")
-    roots = spark.createDataFrame([], "node long, root long")
+    rows = staged(_shared_rows(lists), "near-rows")
+    lists = lists.drop("keys")
+    found = staged(_near_by_bits(_fingerprint_pairs(texts, reps), lists, similarity), "near-candidates")
+    verified = staged(_similar(found, texts, n, similarity), "near-verified")
+    roots = components(verified.select("a", "b"))
     for turn in range(STAR_ROUNDS + 1):
         rows = _open_rows(rows, roots, turn)
         held, pairs = rows.agg(F.count("*"), F.sum(F.col("k_n") - 1) / 2).first()

@@ -140,3 +140,36 @@ def test_reordered_words_hide_no_pair(spark, monkeypatch, pairs_per_row):
     rows = [(1, order(1) + " " + shared), (2, order(2) + " " + shared), (3, " ".join(base + base[-1:])), (4, " ".join(base))]
     assert _kept(rows)[0] == [1, 2, 3]
     assert sorted(r["doc_id"] for r in s.drop_near_duplicates(docs(spark, rows)).collect()) == [1, 2, 3]
+
+
+def test_fingerprints_give_near_duplicates_their_first_links(spark):
+    """SimHash connects near copies by itself; the prefix filter is for what it misses."""
+    base = prose(3, 400).split()
+    rows = [(i, " ".join(base[: 9 * i] + ["zz"] + base[9 * i + 1 :])) for i in range(12)] + [(50 + i, prose(60 + i, 100)) for i in range(20)]
+    reps = docs(spark, rows).select("doc_id")
+    got = {(r["a"], r["b"]) for r in s._fingerprint_pairs(docs(spark, rows).select("doc_id", "text"), reps).collect()}
+    prints = {i: brute_print(t) for i, t in rows}
+    want, have = Groups(prints), Groups(prints)
+    for i in prints:
+        for j in prints:
+            if i < j and (prints[i] ^ prints[j]).bit_count() <= 3:
+                want.join(i, j)
+    for a, b in got:
+        assert a < b and (prints[a] ^ prints[b]).bit_count() <= 3
+        have.join(a, b)
+    assert {i: have.find(i) for i in prints} == {i: want.find(i) for i in prints} and got
+
+
+def test_keys_cross_the_shuffle_once(spark):
+    """Shared keys by packed parts are those that a count of every key finds, with rows of many batches."""
+    r = random.Random(5)
+    vocabulary = [r.randrange(1 << s.KEY_BITS) for _ in range(300)]
+    lists = {i: r.sample(vocabulary, r.randint(1, 8)) + [r.randrange(1 << s.KEY_BITS)] for i in range(-20, 400)}
+    packed = [(i, 10 + i % 7, b"".join(k.to_bytes(s.KEY_BITS // 8, "little") for k in keys)) for i, keys in lists.items()]
+    df = spark.createDataFrame(packed, "rep long, size int, keys binary").repartition(5)
+    count = {}
+    for keys in lists.values():
+        for k in keys:
+            count[k] = count.get(k, 0) + 1
+    want = sorted((k, i, 10 + i % 7, at) for i, keys in lists.items() for at, k in enumerate(keys) if count[k] > 1)
+    assert sorted(tuple(x) for x in s._shared_rows(df).collect()) == want and len(want) > 500
