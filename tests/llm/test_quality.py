@@ -121,3 +121,19 @@ def test_awkward_rows(spark):
 def test_query(spark, small):
     got = q.op1_quality(spark, small).toPandas()
     assert list(got.columns[:8]) == ["doc_id", *q.COUNTS, "base_failed", "kept"] and len(got) == 200
+
+
+def test_every_document_and_label_counts(spark, monkeypatch):
+    """Trees draw from the whole table, and each labelled row moves the threshold: no bounded sample stands before either."""
+    r = np.random.default_rng(3)
+    stats = [(i, 50, 200, 0, 0, 0, [float(x) for x in r.random(3)]) for i in range(3000)]
+    rows = spark.createDataFrame(stats, "doc_id long, " + ", ".join(f"{c} long" for c in q.COUNTS) + ", rates array<double>").repartition(7)
+    samples = q._samples(rows)
+    assert len(samples) == q.TREES and {len(x) for x in samples} == {q.SAMPLE}
+    drawn = {tuple(x) for s in samples for x in s}
+    assert drawn <= {tuple(x[-1]) for x in stats} and len(drawn) > 2500  # 8,192 draws leave about 65 in 1,000 undrawn
+    assert all(np.array_equal(a, b) for a, b in zip(samples, q._samples(rows.repartition(3)), strict=True))
+    seen = []
+    monkeypatch.setattr(q, "calibrate", lambda scores, good, keep, n: seen.append((n[good].sum(), n[~good].sum())) or 1.0)
+    q._fit(rows, spark.createDataFrame([(i, int(i % 3 > 0)) for i in range(2400)], "doc_id long, quality int"), 0.99)
+    assert seen == [(1600, 800)]
