@@ -41,3 +41,15 @@ def test_sliding_windows_count_whole_seconds(spark, made):
     rows = [(i, t, i, "click", 1.0, "{}") for i, t in enumerate(at)]
     folder, con = made(events=(rows, "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"))
     same(spark, con, QUERIES["window_sets_sliding"], SQL["window_sets_sliding"], folder)
+
+
+def test_signatures_call_python_by_batch(spark):
+    """The Arrow twin equals the native signature, negative codes too, and has no grouped Python aggregate, which costs a call for each group."""
+    from setcontain.functions import signature
+    from setcontain.udfs import signatures
+
+    rows = spark.range(5000).selectExpr("id % 700 id", "pmod(xxhash64(id), 4000) - 500 elem").repartition(5)
+    want = {r["id"]: r["sig"]["w0"] for r in signature.of_rows(rows, "id", "elem", 60).collect()}
+    assert {r["id"]: r["sig"] for r in signatures(rows, 60).collect()} == want
+    plan = QUERIES["udaf_signature"](spark, "/root/testdata/sf0.001")._jdf.queryExecution().toString()
+    assert "MapInArrow" in plan and "AggregateInPandas" not in plan and "ArrowAggregate" not in plan
