@@ -34,3 +34,15 @@ WITH s1 AS (SELECT id AS id1, elems AS elems1, signature_of(elems) AS sig1 FROM
 s2 AS (SELECT id AS id2, elems AS elems2, signature_of(elems) AS sig2 FROM {r2}),
 probes AS (SELECT *, explode(aggregate(filter(array({bits}), w -> (sig2 & w) <> 0), array(0L), (acc, w) -> concat(acc, transform(acc, x -> x | w)))) AS mask FROM s2)
 SELECT id1, id2 FROM s1 JOIN probes ON (sig1 & {mask}L) = mask WHERE sig_contains(sig2, sig1) AND subset_of(elems1, elems2)"""
+
+
+def rewrite_subset(r1: str, r2: str) -> str:
+    """SQL of ``r1 JOIN r2 ON subset_of(r1.elems, r2.elems)`` as an equi-join of elements: pairs that share as many as set 1 has.
+
+    A function as the join's condition leaves Spark a nested loop.  Empty sets have their own branch.
+    """
+    return f"""
+WITH a AS (SELECT id AS id1, size(array_distinct(elems)) AS n, explode(array_distinct(elems)) AS elem FROM {r1}),
+b AS (SELECT id AS id2, explode(array_distinct(elems)) AS elem FROM {r2})
+SELECT id1, id2 FROM (SELECT id1, id2, count(*) AS shared, first(n) AS n FROM a JOIN b USING (elem) GROUP BY id1, id2) WHERE shared = n
+UNION ALL SELECT x.id AS id1, y.id AS id2 FROM (SELECT id FROM {r1} WHERE size(elems) = 0) x CROSS JOIN (SELECT id FROM {r2} WHERE elems IS NOT NULL) y"""

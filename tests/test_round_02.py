@@ -53,3 +53,16 @@ def test_signatures_call_python_by_batch(spark):
     assert {r["id"]: r["sig"] for r in signatures(rows, 60).collect()} == want
     plan = QUERIES["udaf_signature"](spark, "/root/testdata/sf0.001")._jdf.queryExecution().toString()
     assert "MapInArrow" in plan and "AggregateInPandas" not in plan and "ArrowAggregate" not in plan
+
+
+def test_sql_subset_is_an_equi_join(spark):
+    """As the function itself says, empty sets too, and without a nested loop over the filled ones."""
+    from setcontain import sql
+
+    from .fixtures import PAIRS, R1, R2, rel, rows
+
+    sql.register(spark, {"rs_r1": rel(spark, R1), "rs_r2": rel(spark, R2)})
+    assert rows(spark.sql(sql.rewrite_subset("rs_r1", "rs_r2"))) == PAIRS
+    assert rows(spark.sql("SELECT a.id, b.id FROM rs_r1 a JOIN rs_r2 b ON subset_of(a.elems, b.elems)")) == PAIRS
+    plan = QUERIES["sql_surface_subset"](spark, "/root/testdata/sf0.001")._jdf.queryExecution().optimizedPlan().toString()
+    assert "shared" in plan and "array_except" not in plan
