@@ -386,13 +386,15 @@ def _verified_links(texts: DataFrame, reps: DataFrame, n: int, similarity: float
     the key; what that connects needs no further comparison.
     """
     lists = staged(_prefixes(texts, n, similarity).join(reps.toDF("only"), F.col("rep") == F.col("only"), "left_semi").dropDuplicates(["rep"]), "near-prefixes")
-    rows = staged(_shared_rows(lists), "near-rows")
+    rows = shared = staged(_shared_rows(lists), "near-rows")
     lists = lists.drop("keys")
     found = staged(_near_by_bits(_fingerprint_pairs(texts, reps), lists, similarity), "near-candidates")
-    verified = staged(_similar(found, texts, n, similarity), "near-verified")
+    verified = _similar(found, texts, n, similarity)
     roots = components(verified.select("a", "b"))
     for turn in range(STAR_ROUNDS + 1):
         rows = _open_rows(rows, roots, turn)
+        if not turn:
+            discard(shared)
         held, pairs = rows.agg(F.count("*"), F.sum(F.col("k_n") - 1) / 2).first()
         if not held:
             break
@@ -420,7 +422,9 @@ def _similar(found: DataFrame, texts: DataFrame, n: int, similarity: float) -> D
     left, right = sets.toDF("a", "set_a"), sets.toDF("b", "set_b")
     common = F.size(F.array_intersect("set_a", "set_b"))
     score = common / (F.size("set_a") + F.size("set_b") - common)
-    return found.join(left, "a").join(right, "b").select("a", "b", score.alias("similarity")).where(F.col("similarity") >= similarity)
+    out = staged(found.join(left, "a").join(right, "b").select("a", "b", score.alias("similarity")).where(F.col("similarity") >= similarity), "near-similar")
+    discard(sets)
+    return out
 
 
 def _shingle_set(text: bytes, n: int) -> np.ndarray:
