@@ -220,6 +220,8 @@ SAMPLE_DOCS, COMMON_DOCS, COMMON_SHINGLES = 20_000, 3, 200_000
 PAIRS_PER_ROW, STAR_ROUNDS = 4, 6
 #: Bits of a set's parity bitmap, of a key, and of the part of it by which keys are dealt out.  Keys that agree by chance only add pairs to verify.
 BITMAP, KEY_BITS, DEAL_BITS = 1024, 40, 10
+#: Bytes of keys that are dealt out at once, at about ten times that in memory, and keys that a task counts unless one part of the range holds more.
+DEAL_BYTES, DEAL_KEYS = 2 << 20, 1_000_000
 
 
 def near_duplicate_links(docs: DataFrame, n: int = 5, similarity: float = 0.8) -> DataFrame:
@@ -276,67 +278,101 @@ def _prefixes(texts: DataFrame, n: int, similarity: float) -> DataFrame:
 
 
 def _planes(values: np.ndarray) -> bytes:
-    """Differences of integers, byte by byte of their places: mostly zeros, which the shuffle's compression takes out."""
-    return np.diff(values.astype(np.int64), prepend=0).view(np.uint8).reshape(-1, 8).T.tobytes()
+    """First integer and the signed differences to the next ones, byte by byte of their places, as many bytes as the largest needs."""
+    step = np.diff(values.astype(np.int64))
+    folded = (step << 1 ^ step >> 63).view(np.uint64)
+    width = (int(folded.max()).bit_length() + 7) // 8 if len(folded) else 0
+    return int(values[0]).to_bytes(8, "little", signed=True) + folded.view(np.uint8).reshape(-1, 8).T[:width].tobytes()
+
+
+def _from_planes(data: bytes | memoryview, n: int) -> np.ndarray:
+    """The ``n`` integers of :func:`_planes`."""
+    out = np.empty(n, np.int64)
+    out[0] = np.frombuffer(data, np.int64, 1)[0]
+    if n > 1:
+        wide = np.zeros((n - 1, 8), np.uint8)
+        planes = np.frombuffer(data, np.uint8, offset=8).reshape(-1, n - 1)
+        wide[:, : len(planes)] = planes.T
+        folded = wide.view(np.uint64).ravel()
+        out[1:] = (folded >> np.uint64(1)).view(np.int64) ^ -(folded & np.uint64(1)).view(np.int64)
+    return np.cumsum(out)
+
+
+def _dealt_keys(lists: DataFrame) -> DataFrame:
+    """part, keys, reps, sizes, places: a row for each part of the keys' range and each slice of the lists, about 12 bytes a key."""
+    schema = pa.schema([("part", pa.int32()), *((c, pa.binary()) for c in ("keys", "reps", "sizes", "places"))])
+    width, low = KEY_BITS // 8, KEY_BITS - DEAL_BITS
 
+    def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in slices(batches, 2, DEAL_BYTES):
+            b = b.take(pa.compute.sort_indices(b.column(0)))
+            reps, sizes = (b.column(i).to_numpy(zero_copy_only=False) for i in range(2))
+            blobs = b.column(2).to_pylist()
+            n = np.array([len(x) // width for x in blobs], np.int64)
+            data = np.frombuffer(b"".join(blobs), np.uint8).reshape(-1, width)
+            del blobs
+            if not len(data):
+                continue
+            part = (data[:, -1].astype(np.uint16) << 8 | data[:, -2]) >> 16 - DEAL_BITS
+            order = np.argsort(part, kind="stable")  # lists come by rep, keys by place
+            part = part[order]
+            cut = np.flatnonzero(np.r_[True, part[1:] != part[:-1]])
+            ends = np.r_[cut[1:], len(part)]
+            short = np.ascontiguousarray(data[:, :4]).view(np.uint32).ravel() & np.uint32((1 << low) - 1)
+            owner = np.repeat(np.arange(len(n), dtype=np.int32), n)
+            starts = np.cumsum(n) - n
+            columns = [[], [], [], []]
+            for s, e in zip(cut, ends, strict=True):
+                at = order[s:e]
+                own = owner[at]
+                for column, blob in zip(columns, (short[at].tobytes(), _planes(reps[own]), _planes(sizes[own]), _planes(at - starts[own])), strict=True):
+                    column.append(blob)
+            yield batch(schema, part[cut].astype(np.int32), *columns)
+
+    return lists.select("rep", "size", "keys").mapInArrow(deal, "part int, keys binary, reps binary, sizes binary, places binary")
 
-def _from_planes(data: bytes) -> np.ndarray:
-    return np.cumsum(np.frombuffer(data, np.uint8).reshape(8, -1).T.copy().view(np.int64).ravel())
+
+def _deal_tasks(lists: DataFrame) -> int:
+    """Tasks that count keys: a task's rows may come to Python as one Arrow batch, so their bytes are bounded, not their number."""
+    held = (lists.agg(F.sum(F.length("keys"))).first()[0] or 0) // (KEY_BITS // 8)
+    return max(1, min(1 << DEAL_BITS, -(-held // DEAL_KEYS)))
 
 
 def _shared_rows(lists: DataFrame) -> DataFrame:
     """key, rep, size, pos of the keys that two lists or more hold.
 
-    Keys cross the shuffle once, many in a row: each batch of lists makes a row for each part of the keys' range, and a task counts the keys of whole parts.
+    Keys cross the shuffle once, many in a row: each slice of the lists makes a row for each part of the keys' range, and a task counts the keys of whole parts.
     """
-    dealt_schema = pa.schema([("part", pa.int32()), *((c, pa.binary()) for c in ("keys", "reps", "sizes", "places"))])
     schema = pa.schema([("key", pa.int64()), ("rep", pa.int64()), ("size", pa.int32()), ("pos", pa.int32())])
-    width, low = KEY_BITS // 8, KEY_BITS - DEAL_BITS
-
-    def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            if not b.num_rows:
-                continue
-            blobs = b.column(2).to_pylist()
-            n = np.array([len(x) // width for x in blobs], np.int64)
-            wide = np.zeros((int(n.sum()), 8), np.uint8)
-            wide[:, :width] = np.frombuffer(b"".join(blobs), np.uint8).reshape(-1, width)
-            keys = wide.view(np.int64).ravel()
-            rep, size = (np.repeat(b.column(i).to_numpy(zero_copy_only=False), n) for i in range(2))
-            pos = np.arange(len(keys)) - np.repeat(np.cumsum(n) - n, n)
-            part = keys >> low
-            order = np.lexsort((pos, rep, part))
-            keys, rep, size, pos, part = (x[order] for x in (keys, rep, size, pos, part))
-            cut = np.flatnonzero(np.r_[True, part[1:] != part[:-1]])
-            runs = list(zip(cut, np.r_[cut[1:], len(part)], strict=True))
-            short = (keys & ((1 << low) - 1)).astype(np.uint32)
-            yield batch(dealt_schema, part[cut].astype(np.int32), [short[s:e].tobytes() for s, e in runs], *([_planes(x[s:e]) for s, e in runs] for x in (rep, size, pos)))
+    low = KEY_BITS - DEAL_BITS
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def solve(part: int, held: list[tuple]) -> Iterator[pa.RecordBatch]:
-            keys = np.concatenate([np.frombuffer(h[0], np.uint32) for h in held])
+        def solve(part: int, held: list[list]) -> Iterator[pa.RecordBatch]:
+            runs = [np.frombuffer(h[0], np.uint32) for h in held]
+            keys = np.concatenate(runs)
             order = np.argsort(keys, kind="stable")
             ranked = keys[order]
             same = ranked[1:] == ranked[:-1]
             order = order[np.r_[False, same] | np.r_[same, False]]
-            rows = [(keys.astype(np.int64) | part << low)[order], *(np.concatenate([_from_planes(h[i]) for h in held])[order] for i in (1, 2, 3))]
+            rows = [keys[order].astype(np.int64) | part << low, *(np.concatenate([_from_planes(h[i], len(r)) for h, r in zip(held, runs, strict=True)])[order] for i in (1, 2, 3))]
             for at in range(0, len(order), 100_000):
                 key, rep, size, pos = (x[at : at + 100_000] for x in rows)
                 yield batch(schema, key, rep, size.astype(np.int32), pos.astype(np.int32))
 
         part, held = None, []
         for b in batches:
-            for at, *blobs in zip(*(b.column(i).to_pylist() for i in range(5)), strict=True):
+            columns = [b.column(i) for i in range(1, 5)]
+            for row, at in enumerate(b.column(0).to_pylist()):
                 if at != part:
                     if held:
                         yield from solve(part, held)
                     part, held = at, []
-                held.append(blobs)
+                held.append([c[row].as_buffer() for c in columns])
         if held:
             yield from solve(part, held)
 
-    dealt = lists.select("rep", "size", "keys").mapInArrow(deal, "part int, keys binary, reps binary, sizes binary, places binary")
-    return dealt.repartition("part").sortWithinPartitions("part").mapInArrow(count, "key long, rep long, size int, pos int")
+    dealt = _dealt_keys(lists).repartition(_deal_tasks(lists), "part").sortWithinPartitions("part")
+    return dealt.mapInArrow(count, "key long, rep long, size int, pos int")
 
 
 def _fingerprint_pairs(texts: DataFrame, reps: DataFrame, n: int = 3, radius: int = 3) -> DataFrame:

@@ -173,3 +173,20 @@ def test_keys_cross_the_shuffle_once(spark):
             count[k] = count.get(k, 0) + 1
     want = sorted((k, i, 10 + i % 7, at) for i, keys in lists.items() for at, k in enumerate(keys) if count[k] > 1)
     assert sorted(tuple(x) for x in s._shared_rows(df).collect()) == want and len(want) > 500
+
+
+def test_dealt_keys_are_small_and_bounded_by_task(spark, monkeypatch):
+    """What a task gets of the keys may come as one Arrow batch: few bytes a key, and more tasks for more keys."""
+    r = np.random.default_rng(2)
+    lists = [(int(rep), int(n), r.integers(0, 256, 5 * (n // 5 + 1)).astype(np.uint8).tobytes()) for rep, n in zip(r.permutation(3000) * 1000 + 7, r.integers(100, 900, 3000), strict=True)]
+    df = spark.createDataFrame(lists, "rep long, size int, keys binary").coalesce(1)
+    held = sum(len(x[2]) for x in lists) // 5
+    size = s._dealt_keys(df).selectExpr("sum(length(keys) + length(reps) + length(sizes) + length(places))").first()[0]
+    assert size < 18 * held
+    monkeypatch.setattr(s, "DEAL_KEYS", 10_000)
+    assert s._deal_tasks(df) == -(-held // 10_000) == s._shared_rows(df).rdd.getNumPartitions()
+
+
+def test_planes_keep_all_integers():
+    for values in ([5], [0, 0, 0], [-(1 << 62), 1 << 61, -3, 7], list(range(1000)), [1 << 40, 3, 1 << 39]):
+        assert s._from_planes(s._planes(np.array(values)), len(values)).tolist() == values
