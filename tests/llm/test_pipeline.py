@@ -78,3 +78,24 @@ def test_hot_keys_meet_like_others(spark, monkeypatch):
 def test_operators_do_not_swallow_imports():
     for module in (decontamination, line_dedup, mixing, quality, simhash):
         assert "except ImportError" not in open(module.__file__).read()
+
+
+def test_stages_batch_texts_by_bytes(spark, small):
+    """Whole texts go to Python in batches of a few MB, not in batches of 10,000 rows."""
+    before = {k: spark.conf.get(k) for k in p.BATCHES}
+    texts = spark.range(0, 400, 1, 1).selectExpr("id AS doc_id", "repeat(concat('w', id, ' '), 12000) AS text")
+
+    def run(batches):
+        import pyarrow as pa
+
+        for b in batches:
+            yield pa.RecordBatch.from_pydict({"n": pa.array([b.nbytes], pa.int64())})
+
+    try:
+        p.small_batches(lambda spark, docs, sf_dir: docs)(spark, texts, small)
+        sizes = [r["n"] for r in texts.mapInArrow(run, "n long").collect()]
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
+    assert sum(sizes) > 16 << 20 and max(sizes) < 6 << 20
+    assert all(hasattr(stage, "__wrapped__") for _, stage in p.STAGES)
