@@ -2,21 +2,94 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import compare, signature
-from ..operators.division import division
+from ..operators import nested
+from ..operators.division import _few, division
 from ..operators.nested import MAX_PAIRS
 from ..operators.sighash import candidates
-from ..operators.signed import ready, side, sign
+from ..operators.signed import code_of, ready, side, sign
+
+#: Sets whose signatures are compared at once, of R1 and of R2.
+CHUNKS = (8192, 65536)
+
+
+def contained_pairs(sig1: list[np.ndarray], sig2: list[np.ndarray], set1: list[np.ndarray], set2: list[np.ndarray]) -> tuple[int, int]:
+    """Pairs whose signatures pass, and those whose sets do: each a list of words, arrays by set.
+
+    A signature is compared only with those that have the one of its bits that fewest of ``sig2`` have.
+    """
+    n2, found, right = len(sig2[0]), 0, 0
+    todo, by_bit = np.ones(len(sig1[0]), bool), []
+    for w, word in enumerate(sig2):
+        by_bit += [(np.count_nonzero(word & bit), w, bit) for bit in (np.int64(1) << np.arange(64, dtype=np.int64))]
+    for _, w, bit in sorted(by_bit, key=lambda x: x[0]):
+        rows = np.flatnonzero(todo & (sig1[w] & bit != 0))
+        if not rows.size:
+            continue
+        todo[rows] = False
+        at = np.flatnonzero(sig2[w] & bit)
+        lack, lack_set = [~x[at] for x in sig2], [~x[at] for x in set2]
+        left, passed = np.empty(len(at), np.int64), np.empty(len(at), bool)
+        for i in rows:
+            np.bitwise_and(lack[0], sig1[0][i], out=left)
+            for x, y in zip(lack[1:], sig1[1:], strict=True):
+                left |= x & y[i]
+            np.equal(left, 0, out=passed)
+            hits = np.flatnonzero(passed)
+            if hits.size:
+                found += hits.size
+                right += hits.size - np.count_nonzero(np.bitwise_or.reduce([x[hits] & y[i] for x, y in zip(lack_set, set1, strict=True)]))
+    none = np.count_nonzero(todo)  # of empty sets
+    return int(found + none * n2), int(right + none * n2)
+
+
+def _drops_by_chunks(r1: DataFrame, r2: DataFrame, n1: int, n2: int, known: list, b: int, k: int, msig: str, code: str | None) -> DataFrame:
+    """As :func:`drops`, by chunks of sets whose elements are bits, too: one for each of ``known``, R1's elements, bit 0 for all others."""
+    values, size = F.array(*(F.lit(x) for x in known)).cast(r1.schema["elems"].dataType), len(known) + 1
+    words, exact = signature.n_words(b), signature.n_words(size)
+
+    def chunked(rel: DataFrame, n: int, rows: int) -> DataFrame:
+        sig = signature.of_array(F.col("elems"), b, msig, k, code_of(rel, code))
+        bits = signature.of_array(F.col("elems"), size, "mod", 1, lambda x: F.array_position(values, x))
+        signed = rel.select("id", sig.alias("sig"), bits.alias("bits"))
+        flat = signed.select("id", *(F.col("sig")[f"w{w}"].alias(f"s{w}_{n}") for w in range(words)), *(F.col("bits")[f"w{w}"].alias(f"x{w}_{n}") for w in range(exact)))
+        names = flat.columns[1:]
+        deal = F.pmod(F.xxhash64("id", *names), F.lit(-(-rows // CHUNKS[n - 1]))).alias(f"chunk{n}")
+        return flat.groupBy(deal).agg(F.collect_list(F.struct(*names)).alias("sets")).select(f"chunk{n}", *(F.col(f"sets.{c}").alias(c) for c in names))
+
+    def count(batches):
+        for batch in batches:
+            sides = [[batch.column(f"{c}{w}_{n}") for c, of in (("s", words), ("x", exact)) for w in range(of)] for n in (1, 2)]
+            out = []
+            for row in range(batch.num_rows):
+                one, two = ([c[row].values.to_numpy() for c in side] for side in sides)
+                out.append((len(one[0]) * len(two[0]), *contained_pairs(one[:words], two[:words], one[words:], two[words:])))
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*out, strict=True)] if out else [pa.array([], pa.int64())] * 3, ["pairs", "drops", "right_drops"])
+
+    left, right = chunked(r1, 1, n1), chunked(r2, 2, n2)
+    # The smaller side, which max_pairs keeps below its square root, is broadcast; of the other, a task has a chunk or a few.
+    parts = int(r1.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    if n1 <= n2:
+        met = right.repartition(max(parts, -(-n2 // CHUNKS[1])), "chunk2").crossJoin(F.broadcast(left))
+    else:
+        met = left.repartition(max(parts, -(-n1 // CHUNKS[0])), "chunk1").crossJoin(F.broadcast(right))
+    counted = met.drop("chunk1", "chunk2").mapInArrow(count, "pairs long, drops long, right_drops long")
+    return counted.agg(*(F.sum(c).alias(c) for c in ("pairs", "drops", "right_drops")))
 
 
 def drops(r1: DataFrame, r2: DataFrame, b: int, k: int = 1, msig: str = "mod", code: str | None = None, max_pairs: int = MAX_PAIRS) -> DataFrame:
     """pairs, drops, right_drops: all pairs, those whose signatures pass, those contained.  A count over all pairs: refused beyond ``max_pairs``."""
     r1, r2 = ready(r1), ready(r2)
-    if (n := r1.count() * r2.count()) > max_pairs:
-        raise ValueError(f"{n} pairs are more than max_pairs")
+    n1, n2 = r1.count(), r2.count()
+    if n1 * n2 > max_pairs:
+        raise ValueError(f"{n1 * n2} pairs are more than max_pairs")
+    if n1 * n2 > nested.BIT_PAIRS and (known := _few(r1.select(F.explode("elems").alias("elem")), r1)):
+        return _drops_by_chunks(r1, r2, n1, n2, known, b, k, msig, code)
     met = side(sign(r1, b, msig, k, code), 1).crossJoin(side(sign(r2, b, msig, k, code), 2))
     passed = signature.contained(F.col("sig1"), F.col("sig2"), b)
     right = passed & compare.indexed(F.col("elems1"), F.col("elems2"))

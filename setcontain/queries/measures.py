@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 from ..functions import signature
 from ..operators.division import division
 from ..plans import metrics
+from ..sources.io import kept
 from ..workloads import ELEMENTS, grid, grid_sql, relation
 from . import oracles
 
@@ -112,7 +113,7 @@ SELECT CAST(b AS BIGINT) AS b, drops, right_drops, CAST((drops - right_drops) *
 
 
 def _drops_k(s, d):
-    a, b = grid(s, d, "grid_r5_15", None, 0), grid(s, d, "grid_r5_15", None, 1)
+    a, b = (kept(grid(s, d, "grid_r5_15", None, parity), "drops") for parity in (0, 1))
     out = None
     for k in (1, 2, 3):
         one = metrics.drops(a, b, 60, k, "md5").select(F.lit(k).cast("long").alias("k"), "*")
